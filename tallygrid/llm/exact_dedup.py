@@ -58,7 +58,8 @@ def exact_duplicates(docs: DataFrame, fan_in: int = 16) -> DataFrame:
     """Per row of ``docs``: doc_id, keep_id, group_size, kept, text_sha256, tag."""
     rows = materialize(digest_rows(docs), "digests")
     runs = (rows.agg(F.max("run")).first()[0] or 0) + 1
-    groups = merge_runs(rows, runs, fan_in).where("n > 1").select(*KEY, "best", "n")
+    # written, so that the join has exchanges of its own, which AQE can split at a hot digest
+    groups = materialize(merge_runs(rows, runs, fan_in).where("n > 1").select(*KEY, "best", "n"), "digest-groups")
     return rows.join(groups, list(KEY), "left").select(
         "doc_id",
         F.when(F.col("n").isNull(), F.col("doc_id")).otherwise(F.col("best.doc_id")).alias("keep_id"),

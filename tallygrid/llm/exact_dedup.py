@@ -23,17 +23,18 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tallygrid.llm.shared import SPACE, materialize, plain_text
+from tallygrid.llm.shared import ROW_TAG, SPACE, materialize, plain_text, with_row_tags
 
 KEY = ("digest", "proof", "length")
 
 
-def digest_rows(docs: DataFrame) -> DataFrame:
-    """One narrow row per document: order (doc_id nulls last, row tag), digest, proof, run."""
+def digest_rows(docs: DataFrame, tag: str | None = None) -> DataFrame:
+    """One narrow row per document: doc_id, tag (its place in the input, if no column says), digest, proof, run."""
     text = F.regexp_replace(plain_text(), SPACE, " ")
-    return docs.select("doc_id", text.alias("t")).select(
+    place = F.col(tag) if tag else F.monotonically_increasing_id()
+    return docs.select("doc_id", place.alias("tag"), text.alias("t")).select(
         "doc_id",
-        F.monotonically_increasing_id().alias("tag"),
+        "tag",
         F.spark_partition_id().alias("run"),
         F.unhex(F.sha2("t", 256)).alias("digest"),
         F.xxhash64("t").alias("proof"),
@@ -54,9 +55,9 @@ def merge_runs(rows: DataFrame, runs: int, fan_in: int = 16) -> DataFrame:
     return merged.groupBy(*KEY).agg(F.min("best").alias("best"), F.sum("n").alias("n")) if runs > fan_in else merged.drop("run")
 
 
-def exact_duplicates(docs: DataFrame, fan_in: int = 16) -> DataFrame:
+def exact_duplicates(docs: DataFrame, fan_in: int = 16, tag: str | None = None) -> DataFrame:
     """Per row of ``docs``: doc_id, keep_id, group_size, kept, text_sha256, tag."""
-    rows = materialize(digest_rows(docs), "digests")
+    rows = materialize(digest_rows(docs, tag), "digests")
     runs = (rows.agg(F.max("run")).first()[0] or 0) + 1
     # written, so that the join has exchanges of its own, which AQE can split at a hot digest
     groups = materialize(merge_runs(rows, runs, fan_in).where("n > 1").select(*KEY, "best", "n"), "digest-groups")
@@ -72,9 +73,9 @@ def exact_duplicates(docs: DataFrame, fan_in: int = 16) -> DataFrame:
 
 def drop_exact_duplicates(docs: DataFrame, fan_in: int = 16) -> DataFrame:
     """The documents that stay, with all their columns, each text once."""
-    stay = exact_duplicates(docs, fan_in).where("kept").select(F.col("tag").alias("_row_tag"))
-    tagged = docs.withColumn("_row_tag", F.monotonically_increasing_id())
-    return tagged.join(stay, "_row_tag", "left_semi").drop("_row_tag")
+    tagged = with_row_tags(docs)
+    stay = exact_duplicates(tagged, fan_in, ROW_TAG).where("kept").select(F.col("tag").alias(ROW_TAG))
+    return tagged.join(stay, ROW_TAG, "left_semi").drop(ROW_TAG)
 
 
 ORACLE = r"""

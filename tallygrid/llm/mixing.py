@@ -24,7 +24,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tallygrid.llm.shared import NOT_SPACE, materialize
+from tallygrid.llm.shared import NOT_SPACE, ROW_TAG, materialize, with_row_tags
 
 #: Fixed values of the mix: weights by source order, share of all words, most copies.
 WEIGHTS = (5, 2, 1)
@@ -186,11 +186,11 @@ def mixed_sizes(docs: DataFrame) -> DataFrame:
 
 def mixed_documents(docs: DataFrame) -> DataFrame:
     """The mix itself: each document as often as it is taken, with the columns of ``docs``."""
-    tagged = docs.withColumn("_tag", F.monotonically_increasing_id())
-    rows = materialize(sized_rows(tagged, ["_tag"]), "mix-rows")
-    copies = mix(rows).where("copies > 0").select("_tag", "copies")
+    tagged = with_row_tags(docs)
+    rows = materialize(sized_rows(tagged, [ROW_TAG]), "mix-rows")
+    copies = mix(rows).where("copies > 0").select(ROW_TAG, "copies")
     return (
-        tagged.join(copies, "_tag")
+        tagged.join(copies, ROW_TAG)
         .withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
         .select(*docs.columns)
     )

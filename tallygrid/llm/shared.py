@@ -63,6 +63,14 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+ROW_TAG = "_row_tag"
+
+
+def with_row_tags(docs: DataFrame) -> DataFrame:
+    """``docs`` written with a number per row: repeated rows can be told apart, also after a task is run anew."""
+    return materialize(docs.withColumn(ROW_TAG, F.monotonically_increasing_id()), "tagged")
+
+
 def plain_text(text: str | Column = "text") -> Column:
     """The text, null as empty."""
     return F.coalesce(F.col(text) if isinstance(text, str) else text, F.lit(""))

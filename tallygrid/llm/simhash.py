@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tallygrid.llm.components import components
-from tallygrid.llm.shared import materialize
+from tallygrid.llm.shared import ROW_TAG, materialize, with_row_tags
 
 SEED = 42
 RADIUS = 3
@@ -63,7 +63,7 @@ def fingerprint(text: str, width: int = SHINGLE) -> int:
     return int.from_bytes(np.packbits(2 * bits > len(hashes)).tobytes(), "big")
 
 
-def fingerprint_rows(docs: DataFrame) -> DataFrame:
+def fingerprint_rows(docs: DataFrame, tag: str | None = None) -> DataFrame:
     """doc_id, tag (place in the input) and signed fingerprint per row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -73,7 +73,8 @@ def fingerprint_rows(docs: DataFrame) -> DataFrame:
                 [batch.column(0).cast(pa.int64()), batch.column(1), pa.array(prints.view(np.int64))], names=["doc_id", "tag", "fp"]
             )
 
-    rows = docs.select("doc_id", F.monotonically_increasing_id().alias("tag"), "text")
+    place = F.col(tag) if tag else F.monotonically_increasing_id()
+    rows = docs.select("doc_id", place.alias("tag"), "text")
     return rows.mapInArrow(run, "doc_id long, tag long, fp long")
 
 
@@ -207,9 +208,9 @@ def near_edges(fps: DataFrame, radius: int = RADIUS, tile: int = TILE) -> DataFr
     return work.repartition(max(1, min(pairs.count(), 10_000))).mapInArrow(run, "u long, v long")
 
 
-def near_duplicates(docs: DataFrame, radius: int = RADIUS, tile: int = TILE) -> DataFrame:
+def near_duplicates(docs: DataFrame, radius: int = RADIUS, tile: int = TILE, tag: str | None = None) -> DataFrame:
     """doc_id, tag, fp, best (the row of the component that stays) per row of ``docs``."""
-    rows = materialize(fingerprint_rows(docs), "fingerprints")
+    rows = materialize(fingerprint_rows(docs, tag), "fingerprints")
     best = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "tag")).alias("best")
     fps = materialize(rows.groupBy("fp").agg(best), "distinct-fingerprints")
     found = components(near_edges(fps, radius, tile))
@@ -230,5 +231,6 @@ def component_rows(docs: DataFrame, radius: int = RADIUS, tile: int = TILE) -> D
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:
     """One document of each component, with all columns of ``docs``."""
-    stay = near_duplicates(docs).where("tag = best.tag").select(F.col("tag").alias("_row_tag"))
-    return docs.withColumn("_row_tag", F.monotonically_increasing_id()).join(stay, "_row_tag", "left_semi").drop("_row_tag")
+    tagged = with_row_tags(docs)
+    stay = near_duplicates(tagged, tag=ROW_TAG).where("tag = best.tag").select(F.col("tag").alias(ROW_TAG))
+    return tagged.join(stay, ROW_TAG, "left_semi").drop(ROW_TAG)

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tallygrid.llm import bpe, exact_dedup, language, licences, media, mixing, sharding, simhash, token_files
+from tallygrid.llm import bpe, exact_dedup, language, licences, lines, media, mixing, sharding, simhash, token_files
 from tallygrid.llm.shared import documents
 
 #: Where the public tokenizers' files are; a path may stand for either name.
@@ -26,6 +26,10 @@ def vocabulary(name: str) -> str:
     return name if "/" in name else _tokenizer_assets.path(name)
 
 
+def op2_fuzzy_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lines.removed_lines(documents(spark, sf_dir)).drop("tag")
+
+
 def op3_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.text_media(documents(spark, sf_dir))
 
@@ -60,6 +64,7 @@ def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Query] = {
     "op1_mix_pareto": op1_mix_pareto,
+    "op2_fuzzy_lines": op2_fuzzy_lines,
     "op3_media_columns": op3_media_columns,
     "op5_licence_scan": op5_licence_scan,
     "op4_simhash_components": op4_simhash_components,

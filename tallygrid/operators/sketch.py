@@ -12,7 +12,7 @@ from __future__ import annotations
 
 import json
 from collections.abc import Sequence
-from dataclasses import asdict, dataclass, fields
+from dataclasses import asdict, dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -20,6 +20,10 @@ from pyspark.sql import functions as F
 from tallygrid.functions.hashing import canonical_id
 
 
+#: Columns of states.
+RESERVED = frozenset("copy word bits slot h rank top level trail kept estimate ones n".split())
+
+
 class Method:
     """Base of the estimators; subclasses are frozen dataclasses."""
 
@@ -83,6 +87,8 @@ def load(spark: SparkSession, path: str, method: Method) -> Sketch:
 def sketch(df: DataFrame, ids: str | Sequence[str], method: Method, by: Sequence[str] = ()) -> Sketch:
     """Build: one scan of the id and group columns; null ids do not count."""
     ids = [ids] if isinstance(ids, str) else list(ids)
+    if taken := RESERVED.intersection(c.lower() for c in by):
+        raise ValueError(f"group columns may not be named {sorted(taken)}: states have columns of these names")
     rows = df.select(*by, canonical_id(*ids, how=method.id_how).alias("_e")).where("_e IS NOT NULL")
     return Sketch(method.fold(method.updates(rows, F.col("_e"), by), by), tuple(by), method)
 
@@ -90,11 +96,3 @@ def sketch(df: DataFrame, ids: str | Sequence[str], method: Method, by: Sequence
 def distinct_estimate(df: DataFrame, ids: str | Sequence[str], method: Method, by: Sequence[str] = ()) -> DataFrame:
     return sketch(df, ids, method, by).estimate()
 
-
-def method_fields(method: Method) -> dict[str, object]:
-    return {f.name: getattr(method, f.name) for f in fields(method)}
-
-
-def grouped(df: DataFrame, by: Sequence[str]):
-    """groupBy that gives one row for an empty table when there is no group."""
-    return df.groupBy(*by)

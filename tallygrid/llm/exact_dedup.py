@@ -23,7 +23,7 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tallygrid.llm.shared import ROW_TAG, SPACE, materialize, plain_text, with_row_tags
+from tallygrid.llm.shared import SPACE, materialize, plain_text, with_row_tags
 
 KEY = ("digest", "proof", "length")
 
@@ -73,9 +73,9 @@ def exact_duplicates(docs: DataFrame, fan_in: int = 16, tag: str | None = None)
 
 def drop_exact_duplicates(docs: DataFrame, fan_in: int = 16) -> DataFrame:
     """The documents that stay, with all their columns, each text once."""
-    tagged = with_row_tags(docs)
-    stay = exact_duplicates(tagged, fan_in, ROW_TAG).where("kept").select(F.col("tag").alias(ROW_TAG))
-    return tagged.join(stay, ROW_TAG, "left_semi").drop(ROW_TAG)
+    tagged, tag = with_row_tags(docs)
+    stay = exact_duplicates(tagged, fan_in, tag).where("kept").select(F.col("tag").alias(tag))
+    return tagged.join(stay, tag, "left_semi").select(*docs.columns)
 
 
 ORACLE = r"""

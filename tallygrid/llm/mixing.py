@@ -24,7 +24,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tallygrid.llm.shared import NOT_SPACE, ROW_TAG, materialize, with_row_tags
+from tallygrid.llm.shared import NOT_SPACE, free_name, materialize, with_row_tags
 
 #: Fixed values of the mix: weights by source order, share of all words, most copies.
 WEIGHTS = (5, 2, 1)
@@ -39,11 +39,11 @@ def word_count(text: str = "text") -> Column:
     return F.coalesce(F.regexp_count(F.col(text), F.lit(NOT_SPACE)), F.lit(0)).cast("long")
 
 
-def sized_rows(docs: DataFrame, keep: list[str] | None = None) -> DataFrame:
+def sized_rows(docs: DataFrame, *keep: Column) -> DataFrame:
     """doc_id, source, size and u (60 bits of the id's md5), with ``keep`` columns beside."""
     u = F.conv(F.substring(F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")), 1, 15), 16, 10)
     return docs.select(
-        "doc_id", "source", word_count().alias("size"), u.cast("long").alias("u"), *(keep or [])
+        "doc_id", "source", word_count().alias("size"), u.cast("long").alias("u"), *keep
     ).withColumn("skey", F.when(F.col("source").isNull(), "-").otherwise(F.concat(F.lit("+"), "source")))
 
 
@@ -186,14 +186,11 @@ def mixed_sizes(docs: DataFrame) -> DataFrame:
 
 def mixed_documents(docs: DataFrame) -> DataFrame:
     """The mix itself: each document as often as it is taken, with the columns of ``docs``."""
-    tagged = with_row_tags(docs)
-    rows = materialize(sized_rows(tagged, [ROW_TAG]), "mix-rows")
-    copies = mix(rows).where("copies > 0").select(ROW_TAG, "copies")
-    return (
-        tagged.join(copies, ROW_TAG)
-        .withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
-        .select(*docs.columns)
-    )
+    tagged, tag = with_row_tags(docs)
+    rows = materialize(sized_rows(tagged, F.col(tag).alias("tag")), "mix-rows")
+    times = free_name(tagged, "times")
+    taken = mix(rows).where("copies > 0").select(F.col("tag").alias(tag), F.array_repeat(F.lit(0), F.col("copies").cast("int")).alias(times))
+    return tagged.join(taken, tag).select(*docs.columns, F.explode(times).alias(times)).drop(times)
 
 
 ORACLE = r"""

@@ -63,12 +63,18 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-ROW_TAG = "_row_tag"
-
-
-def with_row_tags(docs: DataFrame) -> DataFrame:
-    """``docs`` written with a number per row: repeated rows can be told apart, also after a task is run anew."""
-    return materialize(docs.withColumn(ROW_TAG, F.monotonically_increasing_id()), "tagged")
+def free_name(docs: DataFrame, name: str) -> str:
+    """A column name that ``docs`` does not have."""
+    taken = {c.lower() for c in docs.columns}
+    while name in taken:
+        name = f"_{name}"
+    return name
+
+
+def with_row_tags(docs: DataFrame) -> tuple[DataFrame, str]:
+    """``docs`` written with a number per row, and that column's name: repeated rows can be told apart, also after a task is run anew."""
+    tag = free_name(docs, "row_tag")
+    return materialize(docs.withColumn(tag, F.monotonically_increasing_id()), "tagged"), tag
 
 
 def plain_text(text: str | Column = "text") -> Column:

@@ -30,12 +30,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tallygrid.llm.components import components
-from tallygrid.llm.shared import ROW_TAG, materialize, with_row_tags
+from tallygrid.llm.shared import materialize, with_row_tags
 
 SEED = 42
 RADIUS = 3
 SHINGLE = 3
-TILE = 32_768
+#: Fingerprints of a tile: a thirty-second part of all, within these bounds.
+LEAST_TILE, TILE = 1_024, 32_768
 #: The quarters' masks, as signed 64-bit numbers.
 QUARTERS = tuple(np.array([0xFFFF << (16 * k)], np.uint64).view(np.int64)[0].item() for k in range(4))
 #: Comparisons held in memory at once.
@@ -83,9 +84,16 @@ def _counts(fps: np.ndarray) -> np.ndarray:
     return np.stack([np.bitwise_count((fps >> np.uint64(16 * k)) & np.uint64(0xFFFF)) for k in range(4)], axis=1).astype(np.int16)
 
 
-def cut_tiles(fps: DataFrame, tile: int = TILE) -> DataFrame:
+def tile_size(count: int, most: int = TILE) -> int:
+    return min(most, max(LEAST_TILE, -(-count // 32)))
+
+
+def cut_tiles(fps: DataFrame, most: int = TILE) -> DataFrame:
     """(tile, lo, hi, lows, highs, fps): sorted tiles with the ranges of their population counts."""
 
+    count = fps.count()
+    tile = tile_size(count, most)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
@@ -119,8 +127,9 @@ def cut_tiles(fps: DataFrame, tile: int = TILE) -> DataFrame:
     order = [F.bit_count("fp"), *(F.bit_count(F.col("fp").bitwiseAND(F.lit(m))) for m in QUARTERS)]
     keyed = fps.select("fp", *(x.alias(f"k{i}") for i, x in enumerate(order)))
     keys = ["k0", "k1", "k2", "k3", "k4", "fp"]
-    parts = max(1, -(-fps.count() // tile))
-    ranged = keyed.repartitionByRange(parts, *keys).sortWithinPartitions(*keys).select("fp")
+    parts = max(1, -(-count // tile))
+    # neighbouring ranges in one task where there are more ranges than tiles
+    ranged = keyed.repartitionByRange(parts, *keys).sortWithinPartitions(*keys).select("fp").coalesce(parts)
     return ranged.mapInArrow(run, "tile long, lo int, hi int, lows array<int>, highs array<int>, fps binary")
 
 
@@ -204,8 +213,11 @@ def near_edges(fps: DataFrame, radius: int = RADIUS, tile: int = TILE) -> DataFr
     left = tiles.select(F.col("tile").alias("a"), F.col("fps").alias("left"))
     right = tiles.select(F.col("tile").alias("b"), F.col("fps").alias("right"))
     work = pairs.join(left, "a").join(right, "b").select("left", F.when(F.col("a") != F.col("b"), F.col("right")).alias("right"))
-    # a row is a second of work and few bytes: dealt by number, not by size
-    return work.repartition(max(1, min(pairs.count(), 10_000))).mapInArrow(run, "u long, v long")
+    # rows are few bytes and much work: dealt by comparisons, not by size, and a pair of full tiles to a task
+    n = pairs.count()
+    size = tile_size(fps.count(), tile)
+    tasks = max(1, min(n, max(32, n * size * size // (TILE * TILE // 4))))
+    return work.repartition(tasks).mapInArrow(run, "u long, v long")
 
 
 def near_duplicates(docs: DataFrame, radius: int = RADIUS, tile: int = TILE, tag: str | None = None) -> DataFrame:
@@ -231,6 +243,6 @@ def component_rows(docs: DataFrame, radius: int = RADIUS, tile: int = TILE) -> D
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:
     """One document of each component, with all columns of ``docs``."""
-    tagged = with_row_tags(docs)
-    stay = near_duplicates(tagged, tag=ROW_TAG).where("tag = best.tag").select(F.col("tag").alias(ROW_TAG))
-    return tagged.join(stay, ROW_TAG, "left_semi").drop(ROW_TAG)
+    tagged, tag = with_row_tags(docs)
+    stay = near_duplicates(tagged, tag=tag).where("tag = best.tag").select(F.col("tag").alias(tag))
+    return tagged.join(stay, tag, "left_semi").select(*docs.columns)

@@ -177,7 +177,9 @@ class ArchiveReader(DataSourceReader):
             return None, str(why)
         raise OSError(f"{archive}, member at byte {member.header_offset}: {why}")
 
-    def read(self, partition: ByteRange) -> Iterator[pa.RecordBatch]:
+    def read(self, partition: ByteRange | None) -> Iterator[pa.RecordBatch]:
+        if partition is None:  # there is no archive
+            return
         schema = pa.schema(
             [("archive", pa.string()), ("name", pa.string()), ("position", pa.int64()), ("size", pa.int64()), ("payload", pa.binary()), ("error", pa.string())]
         )

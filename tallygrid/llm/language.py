@@ -124,12 +124,12 @@ def learn(docs: DataFrame, sample: int = SAMPLE) -> Mixture:
             )
 
     labelled = docs.where((fold() != HELD_OUT) & F.col("lang").isNotNull())
-    rates = labelled.groupBy("lang").agg((F.lit(float(sample)) / F.count("*")).alias("rate"))
-    drawn = (
-        labelled.select("doc_id", "lang", "text")
-        .join(rates, "lang")
-        .where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < F.col("rate") * float(1 << 30))
-        .select("lang", "text")
+    # one row a language, as in the model: a literal, so that no text is shuffled for it
+    numbers = labelled.groupBy("lang").count().collect()
+    rate = F.create_map(*(F.lit(x) for row in numbers for x in (row["lang"], min(1.0, sample / row["count"]))))
+    mark = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
+    drawn = labelled.where(mark < F.try_element_at(rate, F.col("lang")) * float(1 << 30)).select("lang", "text") if numbers else (
+        labelled.select("lang", "text")
     )
     # at most BUCKETS rows a language
     counted = drawn.mapInArrow(run, "lang string, bucket long, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))

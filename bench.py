@@ -10,7 +10,7 @@ from pyspark.sql import SparkSession
 
 from tallygrid.operators.geometric import GeometricBitmap
 from tallygrid.operators.interval import KMinSample
-from tallygrid.operators.level_sample import LevelSample
+from tallygrid.operators.level_sample import LevelSample, sample_with_bound
 from tallygrid.operators.multires import MultiresBitmap
 from tallygrid.operators.occupancy import OccupancyBitmap
 from tallygrid.operators.registers import TrailRegisters
@@ -62,7 +62,8 @@ def main() -> None:
         timed(name, lambda name=name: Q[name](spark, sf_dir))
     ids = paper_size(spark)
     for name, method in paper_methods().items():
-        timed(name, lambda method=method: sketch(ids, "id", method).estimate())
+        build = sample_with_bound if isinstance(method, LevelSample) else sketch
+        timed(name, lambda method=method, build=build: build(ids, "id", method).estimate())
     total = round(sum(took.values()), 3)
     rate = round(PAPER_N / took["paper_occupancy_100kb"])
     print(json.dumps({"metric": "headline_queries_total", "value": total, "unit": "sec", "queries": took, "paper_occupancy_ids_per_sec": rate, "sf": sf_dir.rstrip("/").split("/sf")[-1]}))

@@ -9,7 +9,8 @@ at least 0.8 of the template's five-word shingles occur in it.
 
 The regression is fitted by the driver on the templates, on altered copies of
 them and on at most ``NEGATIVES`` paragraphs of the corpus without any licence
-term, one per document, drawn by a hash; the scan is DataFrame functions only.
+term (first lines, 2,000 characters at most), drawn by a hash; the scan is
+DataFrame functions only.
 Paragraphs without a licence term are no candidates: by definition of the
 operator they are unknown, so most texts are only searched for those terms.
 

@@ -31,14 +31,14 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
-from tallygrid.llm.chunks import Chunked, slices
+from tallygrid.llm.chunks import Chunked, Recent, slices
 
 #: Distance of a word-ending symbol's code from that of the symbol inside words.
 END = 0x1000
 #: Texts that go the general way: special strings, and white space beyond ASCII's or that only Python's is.
 ODD = r"<\|(?:start|end)oftext\|>|[\x1c-\x1f\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}]"
-#: Distinct words a worker remembers; beyond it the memory starts anew.
-MEMORY = 400_000
+#: Distinct words a worker remembers, twice over.
+MEMORY = 300_000
 
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
@@ -106,7 +106,7 @@ class WordBpe:
             at += len(names.get(k, ""))
             self.offsets.append(at)
         self.text = "".join(names.get(k, "") for k in range(last))
-        self.memory: dict[str, tuple[str, str]] = {}
+        self.memory = Recent(self._piece, MEMORY)
 
     def _reachable(self, token: int) -> bool:
         """Whether encoding the token's own text gives the token."""
@@ -163,18 +163,13 @@ class WordBpe:
 
     def _piece(self, piece: str) -> tuple[str, str]:
         ids = self.encode_word(piece)
-        if len(self.memory) >= MEMORY:
-            self.memory.clear()
-        kept = self.memory[piece] = " ".join(map(str, ids)), self.decode(ids)
-        return kept
+        return " ".join(map(str, ids)), self.decode(ids)
 
     def chunk(self, chunk: str) -> tuple[str, str]:
         """(ids, decoded) of a lower-case stretch without white space."""
-        get, slow = self.memory.get, self._piece
-        pieces = [chunk] if chunk.isalpha() and chunk.isascii() else self.pieces(chunk)
-        found = [get(x) or slow(x) for x in pieces]
-        if len(found) == 1:
-            return found[0]
+        if chunk.isalpha() and chunk.isascii():
+            return self.memory[chunk]
+        found = [self.memory[x] for x in self.pieces(chunk)]
         return " ".join([x[0] for x in found]), " ".join([x[1] for x in found])
 
     def lower(self, text: str) -> str:

@@ -7,14 +7,32 @@ value per distinct stretch back together per text.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Text bytes that are worked on at once.
-SLICE = 6 << 20
+SLICE = 4 << 20
+
+
+class Recent(dict):
+    """Values by key, made when first asked for; two generations of at most ``most`` keys bound the memory."""
+
+    def __init__(self, make: Callable, most: int) -> None:
+        super().__init__()
+        self.make, self.most, self.old = make, most, {}
+
+    def __missing__(self, key):
+        value = self.old.get(key)
+        if value is None:
+            value = self.make(key)
+        if len(self) >= self.most:
+            self.old = dict(self)
+            self.clear()
+        self[key] = value
+        return value
 
 
 def slices(batch: pa.RecordBatch, text_column: int = 1) -> Iterator[pa.RecordBatch]:

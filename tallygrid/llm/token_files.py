@@ -8,8 +8,9 @@ closed by frame count, descriptor and magic number.  A reader fetches the tail,
 then only the byte ranges of the documents it wants, and checks each.
 
 Encoding splits a text at single spaces between non-space characters, which the
-pre-tokenizer's pattern never crosses, and lets the tokenizers library encode
-each distinct stretch once; texts with special strings go to the library whole.
+pre-tokenizer's pattern never crosses, a distinct stretch into pre-tokens by
+that pattern, and lets the tokenizers library's model encode each distinct
+pre-token; texts with special strings go to the library whole.
 
 Files are named by partition and a random part, written in full before the row
 that names them is returned: a lost executor leaves at most unnamed files.
@@ -34,7 +35,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tallygrid.llm.chunks import Chunked, slices
+from tallygrid.llm.bpe import byte_symbols
+from tallygrid.llm.chunks import Chunked, Recent, slices
 from tallygrid.llm.files import store
 from tallygrid.llm.shared import fresh_path, materialize
 
@@ -43,13 +45,17 @@ INDEX_MAGIC, SEEK_MAGIC, FOOTER_MAGIC, CHECKSUM_FLAG = 0x184D2A50, 0x184D2A5E, 0
 #: White space other than the space, and the two ways a space can touch white space or another space.
 SPACING = r"  |[\t-\r\x1c-\x1f\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}] | [\t-\r\x1c-\x1f\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}]|^ | $|<\|"
 INNER_SPACE = re.compile(r"(?<=\S) (?=\S)")
-#: Distinct stretches a worker remembers; beyond it the memory starts anew.
-MEMORY = 500_000
+#: The public pre-tokenizer's pattern.
+PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+#: Signs that often end a word.
+PLAIN_ENDS = frozenset(".,;:!?")
+#: Distinct stretches, and distinct pre-tokens, that a worker remembers twice over.
+MEMORY = 220_000
 #: No document: the index entry of a null doc_id.
 NO_ID = -(1 << 63)
 
 MANIFEST = "path string, part int, docs long, tokens long"
-ROWS = "part int, nth long, doc_id long, first long, n_tokens long, ids_crc32 long"
+ROWS = "doc_id long, start long, n_tokens long, ids_crc32 long"
 
 
 class ByteBpe:
@@ -61,23 +67,31 @@ class ByteBpe:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
+        import regex
+
         self.library = Tokenizer.from_file(path)
         self.dtype = np.dtype("<u2" if self.library.get_vocab_size() <= 1 << 16 else "<u4")
         self.special = [x.content for x in self.library.get_added_tokens_decoder().values()]
-        self.memory: dict[str, bytes] = {}
+        self.pieces = regex.compile(PIECES).findall
+        self.shown = dict(enumerate(byte_symbols()))
+        self.of_piece = Recent(self._piece, MEMORY)
+        self.memory = Recent(self._stretch, MEMORY)
+
+    def _piece(self, piece: str) -> bytes:
+        """One pre-token, by the library's model."""
+        tokens = self.library.model.tokenize(piece.encode().decode("latin-1").translate(self.shown))
+        return np.array([x.id for x in tokens], self.dtype).tobytes()
+
+    def _stretch(self, stretch: str) -> bytes:
+        inner = stretch[1:]
+        if inner.isalpha() and (stretch[0] == " " or stretch[0].isalpha()):
+            return self.of_piece[stretch]
+        if stretch[-1:] in PLAIN_ENDS and stretch[0] == " " and inner[:-1].isalpha():  # no pre-token spans letters and signs
+            return self.of_piece[stretch[:-1]] + self.of_piece[stretch[-1]]
+        return b"".join([self.of_piece[x] for x in self.pieces(stretch)])
 
     def values(self, stretches: list[str]) -> list[bytes]:
-        memory, fresh = self.memory, {}
-        missing = [x for x in stretches if x not in memory]
-        for k in range(0, len(missing), 20_000):
-            some = missing[k : k + 20_000]
-            for x, got in zip(some, self.library.encode_batch_fast(some, add_special_tokens=False)):
-                fresh[x] = np.array(got.ids, self.dtype).tobytes()
-        out = [fresh[x] if x in fresh else memory[x] for x in stretches]
-        if len(memory) + len(fresh) > MEMORY:
-            memory.clear()
-        memory.update(fresh)
-        return out
+        return list(map(self.memory.__getitem__, stretches))
 
     def whole(self, text: str) -> bytes:
         return np.array(self.library.encode(text, add_special_tokens=False).ids, self.dtype).tobytes()
@@ -221,40 +235,36 @@ def write_token_files(docs: DataFrame, vocabulary: str, end_id: int = 0, folder:
     return materialize(ranged.select("doc_id", "text").mapInArrow(run, MANIFEST), "token-manifest")
 
 
+def with_starts(manifest: DataFrame) -> DataFrame:
+    """The manifest with start: the ids in all files before.  One row per file."""
+    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    return manifest.withColumn("start", F.coalesce(F.sum("tokens").over(before), F.lit(0)))
+
+
 def read_token_files(manifest: DataFrame) -> DataFrame:
-    """Per document, read back: part, nth in its file, doc_id, first (ids before it in the file), n_tokens, ids_crc32."""
+    """Per document, read back: doc_id, start (ids of all documents before it), n_tokens, ids_crc32."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for path, part in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            for path, start in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 reader = FrameReader(path)
-                crcs, counts = [], []
-                for _, ids in reader.scan():
-                    crcs.append(zlib.crc32(ids.astype("<u4").tobytes()))
-                    counts.append(len(ids))
-                counts = np.array(counts, np.int64)
+                crcs = [zlib.crc32(ids.astype("<u4").tobytes()) for _, ids in reader.scan()]
+                counts = reader.n_tokens
                 yield pa.RecordBatch.from_arrays(
                     [
-                        pa.array(np.full(len(counts), part, np.int32)),
-                        pa.array(np.arange(len(counts))),
                         pa.array(reader.doc_ids, mask=reader.doc_ids == NO_ID),
-                        pa.array(np.cumsum(counts) - counts),
+                        pa.array(start + np.cumsum(counts) - counts),
                         pa.array(counts),
                         pa.array(crcs, pa.int64()),
                     ],
-                    names=["part", "nth", "doc_id", "first", "n_tokens", "ids_crc32"],
+                    names=["doc_id", "start", "n_tokens", "ids_crc32"],
                 )
 
     # one task per file: rows are a few bytes, so size-based coalescing would put all files in one task
-    files = manifest.select("path", "part")
-    return files.repartition(max(1, files.count()), "part").mapInArrow(run, ROWS)
+    files = with_starts(manifest).select("path", "start")
+    return files.repartition(max(1, manifest.count()), "path").mapInArrow(run, ROWS)
 
 
 def token_rows(docs: DataFrame, vocabulary: str, end_id: int = 0) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32 per document, from the files."""
-    manifest = write_token_files(docs, vocabulary, end_id)
-    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    starts = manifest.select("part", F.coalesce(F.sum("tokens").over(before), F.lit(0)).alias("start0"))
-    return read_token_files(manifest).join(starts, "part").select(
-        "doc_id", (F.col("start0") + F.col("first")).alias("start"), "n_tokens", "ids_crc32"
-    )
+    return read_token_files(write_token_files(docs, vocabulary, end_id))

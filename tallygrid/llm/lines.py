@@ -32,12 +32,12 @@ from pyspark.sql import functions as F
 
 from tallygrid.llm.chunks import Chunked, slices
 from tallygrid.llm.components import components
-from tallygrid.llm.shared import ROW_TAG, materialize, with_row_tags
+from tallygrid.llm.shared import free_name, materialize, with_row_tags
 
 RADIUS, BLOCKS = 7, 8
 SIMILAR = 0.8
 LONG, FEW = 4, 3
-TILE, TEXT_TILE = 2_048, 1_024
+TILE, TEXT_TILE = 2_048, 256
 #: Keys that a broadcast may have (each is 16 bytes); more go by a shuffled join.
 BROADCAST_KEYS = 1_000_000
 
@@ -45,10 +45,25 @@ DIGITS, GAP = re.compile(r"\d+"), re.compile(r"[\W_]+")
 LINES = "tag long, doc_id long, line int, key binary, f1 long, f2 long, norm string"
 
 
+#: The same for ASCII bytes: letters to lower case, digits to 0, all else but the line end to spaces.
+ASCII = bytes(48 if chr(b).isdigit() else ord(chr(b).lower()) if chr(b).isalpha() else 10 if b == 10 else 32 for b in range(128)) + bytes(128)
+ZEROS = re.compile(b"0+")
+
+
 def normalise(line: str) -> str:
     return GAP.sub(" ", DIGITS.sub("0", line.lower())).strip()
 
 
+def normal_lines(text: str) -> list[str]:
+    """``normalise`` of each line of a text."""
+    if not text.isascii():
+        return [normalise(x) for x in text.split("\n")]
+    plain = text.encode().translate(ASCII)
+    if b"00" in plain:
+        plain = ZEROS.sub(b"0", plain)
+    return [" ".join(x.split()) for x in plain.decode().split("\n")]
+
+
 def simhashes(norms: list[str]) -> np.ndarray:
     """(n, 2) unsigned halves of the 128-bit SimHash of each non-empty normalised line."""
     import xxhash
@@ -67,7 +82,11 @@ def simhashes(norms: list[str]) -> np.ndarray:
     while line < len(norms):  # some 100,000 words at a time
         upto = max(line + 1, int(np.searchsorted(starts, starts[line] + 100_000, "right")) - 1)
         lo, hi = starts[line], starts[upto]
-        sums = np.add.reduceat(bits[codes[lo:hi]], starts[line:upto] - lo, axis=0, dtype=np.int32)
+        # eight byte counters to an addition; a counter holds 255, so longer lines are summed in parts
+        begins = starts[line:upto] - lo
+        parts = np.union1d(begins, np.concatenate([np.arange(b, e, 255) for b, e in zip(begins, starts[line + 1 : upto + 1] - lo)]))
+        packed = np.add.reduceat(bits[codes[lo:hi]].view(np.uint64), parts, axis=0).view(np.uint8)
+        sums = np.add.reduceat(packed, np.searchsorted(parts, begins), axis=0, dtype=np.int32)
         out[line:upto] = np.packbits(2 * sums > counts[line:upto, None], axis=1)
         line = upto
     return out.view(">u8").astype(np.uint64)
@@ -81,9 +100,9 @@ def line_rows(docs: DataFrame, tag: str | None = None) -> DataFrame:
 
         for whole in batches:
             for batch in slices(whole, 2):
-                lines = [(x.as_py() or "").split("\n") for x in batch.column(2)]
+                lines = [normal_lines(x.as_py() or "") for x in batch.column(2)]
                 sizes = np.fromiter(map(len, lines), np.int64, len(lines))
-                norms = [normalise(x) for part in lines for x in part]
+                norms = [x for part in lines for x in part]
                 some = np.fromiter(map(bool, norms), bool, len(norms))
                 prints = np.zeros((len(norms), 2), np.uint64)
                 if some.any():
@@ -194,13 +213,17 @@ def clusters(lines: DataFrame) -> DataFrame:
     blocked = lines.select("id", "f1", "f2", F.explode(_blocks()).alias("block"))
     # at most 8 x 65,536 rows, and only blocks of more than a tile
     sizes = blocked.groupBy("block").agg(F.ceil(F.count("*") / TILE).cast("int").alias("tiles")).where("tiles > 1")
-    dealt = _tiled(blocked, "block", F.broadcast(sizes), TILE).select("block", "lo", "hi", "side", "id", "f1", "f2")
+    tiled = _tiled(blocked, "block", F.broadcast(sizes), TILE)
+    # 40 bytes a row: block and tiles in one number, the id with a bit for the side
+    key = F.shiftleft(F.col("block").cast("long"), 40).bitwiseOR(F.shiftleft(F.col("lo").cast("long"), 20)).bitwiseOR(F.col("hi").cast("long"))
+    dealt = tiled.select(key.alias("at"), (F.col("id") * 2 + (F.col("side") == F.col("hi")).cast("long")).alias("id2"), "f1", "f2")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in _runs(batches, 3):
-            block, lo, hi, side, ids, f1, f2 = (x.to_numpy() for x in part.columns)
-            keys = np.stack([block, lo, hi], axis=1)
-            group = np.cumsum(np.concatenate([[0], (keys[1:] != keys[:-1]).any(axis=1)]))
+        for part in _runs(batches, 1):
+            at, ids, f1, f2 = (x.to_numpy() for x in part.columns)
+            group = np.cumsum(np.concatenate([[0], at[1:] != at[:-1]]))
+            lo, hi = at >> 20 & 0xFFFFF, at & 0xFFFFF
+            side, ids = np.where(lo == hi, -1, ids & 1), ids >> 1
             prints = np.stack([f1, f2], axis=1).view(np.uint64)
             i, j, _ = near_in_groups(group, prints, side, RADIUS)
             groups = Groups(len(ids))
@@ -211,8 +234,7 @@ def clusters(lines: DataFrame) -> DataFrame:
             apart = touched != roots
             yield pa.RecordBatch.from_arrays([pa.array(ids[touched[apart]]), pa.array(ids[roots[apart]])], names=["u", "v"])
 
-    keys = ("block", "lo", "hi")
-    edges = dealt.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "u long, v long")
+    edges = dealt.repartition("at").sortWithinPartitions("at").mapInArrow(run, "u long, v long")
     return components(edges)
 
 
@@ -279,6 +301,11 @@ def verified(members: DataFrame) -> DataFrame:
     return components(dealt.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "u long, v long"))
 
 
+def small(df: DataFrame) -> DataFrame:
+    """``df``, a written table, to be broadcast if its rows are few, else joined by a shuffle."""
+    return F.broadcast(df) if df.count() <= BROADCAST_KEYS else df
+
+
 def line_groups(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(distinct lines with first occurrence and number, components of ids by verified links); ``rows`` of ``line_rows``, written."""
     place = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "tag", "line")
@@ -287,13 +314,12 @@ def line_groups(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     found = materialize(clusters(distinct.select("id", "f1", "f2")), "line-clusters")
     members = materialize(
         found.select(F.col("u").alias("id"), F.col("v").alias("root"))
-        .unionByName(found.select(F.col("v").alias("id"), F.col("v").alias("root")).distinct())
-        .join(distinct.select("id", "key", "f1", "f2"), "id"),
+        .unionByName(found.select(F.col("v").alias("id"), F.col("v").alias("root")).distinct()),
         "line-members",
     )
-    # the texts of members only: keys are broadcast if they are few, and joined by a shuffle if not
-    wanted = members if members.count() > BROADCAST_KEYS else F.broadcast(members)
-    texts = rows.where("key IS NOT NULL").select("key", "norm").join(wanted, "key")
+    members = materialize(distinct.select("id", "key", "f1", "f2").join(small(members), "id"), "line-members")
+    # the texts of members only
+    texts = rows.where("key IS NOT NULL").select("key", "norm").join(small(members), "key")
     texts = texts.groupBy("id", "root", "f1", "f2").agg(F.first("norm").alias("norm"))
     return distinct, verified(texts)
 
@@ -301,9 +327,14 @@ def line_groups(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
 def repeated_lines(rows: DataFrame) -> DataFrame:
     """(key, first): lines that occur more than once or have a verified relative, and the occurrence that is kept."""
     distinct, links = line_groups(rows)
-    labelled = distinct.join(links.withColumnRenamed("u", "id"), "id", "left").withColumn("label", F.coalesce("v", "id"))
-    heads = labelled.join(links.select(F.col("v").alias("label")).distinct(), "label", "left_semi").groupBy("label").agg(F.min("first").alias("head"))
-    joined = labelled.join(heads, "label", "left").where("n > 1 OR head IS NOT NULL")
+    label = materialize(
+        links.select(F.col("u").alias("id"), F.col("v").alias("label")).unionByName(links.select(F.col("v").alias("id"), F.col("v").alias("label")).distinct()),
+        "line-labels",
+    )
+    linked = distinct.join(small(label), "id")
+    heads = materialize(linked.groupBy("label").agg(F.min("first").alias("head")), "line-heads")
+    headed = materialize(label.join(heads, "label").select("id", "head"), "line-heads")
+    joined = distinct.join(small(headed), "id", "left").where("n > 1 OR head IS NOT NULL")
     return materialize(joined.select("key", F.coalesce("head", "first").alias("first")), "lines-repeated")
 
 
@@ -312,7 +343,7 @@ def removed_lines(docs: DataFrame, tag: str | None = None) -> DataFrame:
     rows = materialize(line_rows(docs, tag), "lines")
     repeated = repeated_lines(rows)
     again = (
-        rows.where("key IS NOT NULL").select("tag", "line", "key").join(repeated, "key")
+        rows.where("key IS NOT NULL").select("tag", "line", "key").join(small(repeated), "key")
         .where("tag <> first.tag OR line <> first.line")
         .groupBy("tag").agg(F.array_sort(F.collect_list("line")).alias("removed"))
     )
@@ -325,8 +356,9 @@ def removed_lines(docs: DataFrame, tag: str | None = None) -> DataFrame:
 
 def dedup_lines(docs: DataFrame) -> DataFrame:
     """``docs`` with the lines of each group but its first taken out of the texts."""
-    tagged = with_row_tags(docs)
-    gone = removed_lines(tagged, ROW_TAG).where("n_removed > 0").select(F.col("tag").alias(ROW_TAG), F.col("removed").alias("_removed"))
-    kept = F.filter(F.split("text", "\n", -1), lambda x, i: ~F.array_contains("_removed", i))
-    cut = F.when(F.col("_removed").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n"))
-    return tagged.join(gone, ROW_TAG, "left").select(*(cut.alias("text") if c == "text" else F.col(c) for c in docs.columns))
+    tagged, tag = with_row_tags(docs)
+    out = free_name(tagged, "removed_lines")
+    gone = removed_lines(tagged, tag).where("n_removed > 0").select(F.col("tag").alias(tag), F.col("removed").alias(out))
+    kept = F.filter(F.split("text", "\n", -1), lambda x, i: ~F.array_contains(out, i))
+    cut = F.when(F.col(out).isNull(), F.col("text")).otherwise(F.array_join(kept, "\n"))
+    return tagged.join(gone, tag, "left").select(*(cut.alias("text") if c == "text" else F.col(c) for c in docs.columns))

@@ -5,14 +5,16 @@ should get.  The whole part is allocated with certainty; the fraction is the
 inclusion probability p of one more copy, drawn by Pareto order sampling: with
 u a fixed pseudo-random number of the document, documents are ranked by
 (u / (1 - u)) / (p / (1 - p)) and the sample is the head of that order.  The
-sample has a fixed size in words: the head ends where the next document would
-pass the remaining words, and then the ``FILL`` documents that follow are gone
-through in order and taken where they still fit.
+sample has a fixed size in words: the order is gone through to its end, and a
+document is taken where it still fits the remaining words.  Documents without
+words are taken up to the first one that does not fit.
 
-No source is sorted as a whole.  u orders a source as its rank does, so counts
-and words per bucket of u (about 256 documents each, at most 65,536 a source,
-combined before the shuffle) locate the end of the head, and only the buckets
-around it are ranked.
+No source is sorted as a whole.  u orders a source as its rank does, so words
+per bucket of u (about 256 documents each, at most 65,536 a source, combined
+before the shuffle) locate the first document that would pass the remaining
+words, and only its bucket is ranked.  Documents larger than what then remains
+can be passed over, and the next round sums the others after it.  What remains
+falls below the size of a document at each stop, so rounds are few.
 
 Defined results: null text has size 0; null source is a source, last in order;
 null doc_ids share one u; ties in rank are ordered by doc_id (nulls first) and
@@ -30,7 +32,6 @@ from tallygrid.llm.shared import NOT_SPACE, free_name, materialize, with_row_tag
 WEIGHTS = (5, 2, 1)
 SHARE_HALVES = 3
 MOST = 2
-FILL = 256
 BUCKET_ROWS = 256
 MOST_BUCKETS = 65_536
 
@@ -104,77 +105,80 @@ def pareto_rank() -> Column:
     return (u / (1 - u)) / (F.col("p") / (1 - F.col("p")))
 
 
+def place() -> Column:
+    """A document's place in the order of its source; nth parts repeated rows."""
+    return F.struct("rank", "doc_id", "size", "nth")
+
+
+def fill(dealt: DataFrame, left: DataFrame) -> DataFrame:
+    """(skey, start, stop, fits): stretches of the order, from start on and before stop, whose documents of at most ``fits`` words are taken.
+
+    ``left``: skey, left (words to draw), start (null: the beginning).  A round
+    takes the documents that fit up to the first one that would pass what is
+    left; what is larger than that is passed over for good, as less is left
+    later.  Rounds go on until no document after the stop fits.
+    """
+    found = None
+    while True:
+        here = (F.col("size") <= F.col("left")) & (F.col("start").isNull() | (place() > F.col("start")))
+        # documents without words fit always: they are taken to the first stop only
+        able = dealt.join(left, "skey").where(here & (F.col("start").isNull() | (F.col("size") > 0)))
+        by_bucket = Window.partitionBy("skey").orderBy("bucket")
+        summed = able.groupBy("skey", "bucket").agg(F.sum("size").alias("words"), F.first("left").alias("left")).withColumn(
+            "upto", F.sum("words").over(by_bucket.rowsBetween(Window.unboundedPreceding, 0))
+        )
+        edges = materialize(
+            summed.groupBy("skey").agg(
+                F.max("upto").alias("all_words"),
+                F.min(F.when(F.col("upto") > F.col("left"), F.struct("bucket", (F.col("upto") - F.col("words")).alias("before")))).alias("edge"),
+            ),
+            "mix-edges",
+        )
+        if not edges.head(1):
+            break
+        edge = able.join(edges.where("edge IS NOT NULL"), "skey").where("bucket = edge.bucket")
+        order = Window.partitionBy("skey").orderBy(place()).rowsBetween(Window.unboundedPreceding, 0)
+        stops = (
+            edge.withColumn("upto", F.col("edge.before") + F.sum("size").over(order)).where(F.col("upto") > F.col("left"))
+            .groupBy("skey").agg(F.min(F.struct(place().alias("stop"), (F.col("upto") - F.col("size")).alias("words"))).alias("at"))
+        )
+        stretch = left.join(edges, "skey").join(stops, "skey", "left").select(
+            "skey", "start", F.col("at.stop").alias("stop"), F.col("left").alias("fits"),
+            (F.col("left") - F.coalesce("at.words", "all_words")).alias("left"),
+        )
+        stretch = materialize(stretch, "mix-stretches")
+        found = stretch if found is None else found.unionByName(stretch)
+        left = stretch.where("stop IS NOT NULL").select("skey", "left", F.col("stop").alias("start"))
+    return (left.selectExpr("skey", "start", "start AS stop", "left AS fits").limit(0) if found is None else found.select("skey", "start", "stop", "fits"))
+
+
 def mix(rows: DataFrame) -> DataFrame:
     """``rows`` (of ``sized_rows``) with source_size, target and copies."""
-    # the sources' table is written: a few rows that three branches share
+    # the sources' table is written: a few rows that all rounds share
     targets = materialize(source_targets(rows), "mix-targets")
     bucket = F.shiftright(F.shiftright(F.col("u"), 30) * F.col("buckets"), 30)
-    dealt = rows.join(targets, "skey").withColumn("bucket", bucket)
-
-    per_bucket = dealt.where("p > 0").groupBy("skey", "bucket").agg(
-        F.sum("size").alias("words"), F.count("*").alias("docs"), F.first("room_words").alias("room_words")
-    )
-    upto = Window.partitionBy("skey").orderBy("bucket").rowsBetween(Window.unboundedPreceding, 0)
-    summed = per_bucket.withColumns({"words_upto": F.sum("words").over(upto), "docs_upto": F.sum("docs").over(upto)})
-    after = Window.partitionBy("skey").orderBy("bucket").rowsBetween(0, Window.unboundedFollowing)
-    past = summed.where(F.col("words_upto") > F.col("room_words")).withColumns(
-        {
-            "docs_there": F.first("docs_upto").over(Window.partitionBy("skey").orderBy("bucket")),
-            "head_words": F.first(F.col("words_upto") - F.col("words")).over(Window.partitionBy("skey").orderBy("bucket")),
-        }
+    dealt = materialize(
+        rows.join(targets, "skey").withColumns(
+            {"bucket": bucket, "rank": F.when(F.col("p") > 0, pareto_rank()), "nth": F.monotonically_increasing_id()}
+        ),
+        "mix-dealt",
     )
-    edges = materialize(
-        past.where(F.col("docs_upto") - F.col("docs") < F.col("docs_there") + FILL)
-        .groupBy("skey")
-        .agg(F.min("bucket").alias("lo"), F.max("bucket").alias("hi"), F.first("head_words").alias("head_words")),
-        "mix-edges",
-    )
-    parted = dealt.join(edges, "skey", "left").withColumn("bucket", F.when(F.col("p") > 0, F.col("bucket")))
-    clear = parted.where("bucket IS NULL OR bucket < lo OR bucket > hi OR lo IS NULL").withColumn(
-        "more", F.coalesce(F.col("bucket") < F.col("lo"), F.lit(False)).cast("long")
-    )
-
-    order = Window.partitionBy("skey").orderBy("rank", "doc_id", "size")
-    ranked = (
-        parted.where("bucket BETWEEN lo AND hi")
-        .withColumn("rank", pareto_rank())
-        .withColumns(
-            {
-                "nth": F.row_number().over(order),
-                "upto": F.col("head_words") + F.sum("size").over(order.rowsBetween(Window.unboundedPreceding, 0)),
-            }
+    left = targets.where("p > 0").select("skey", F.col("room_words").alias("left"), F.lit(None).cast(dealt.select(place().alias("x")).schema["x"].dataType).alias("start"))
+    stretches = fill(dealt.where("p > 0").select("skey", "bucket", "rank", "doc_id", "size", "nth"), materialize(left, "mix-left"))
+    taken = stretches.groupBy("skey").agg(F.collect_list(F.struct("start", "stop", "fits")).alias("stretches"))
+
+    def inside(x: Column) -> Column:
+        first = x["start"].isNull()
+        return (
+            (F.col("size") <= x["fits"]) & (first | (F.col("size") > 0))
+            & (first | (place() > x["start"])) & (x["stop"].isNull() | (place() < x["stop"]))
         )
-        .withColumn("head", F.col("upto") <= F.col("room_words"))
-        .withColumn("n_head", F.sum(F.col("head").cast("long")).over(Window.partitionBy("skey")))
-    )
-    fits = F.aggregate(
-        F.col("line"),
-        F.struct(F.col("left").alias("left"), F.array().cast("array<long>").alias("got")),
-        lambda acc, x: F.when(
-            x["size"] <= acc["left"],
-            F.struct((acc["left"] - x["size"]).alias("left"), F.concat(acc["got"], F.array(x["nth"])).alias("got")),
-        ).otherwise(acc),
-        lambda acc: acc["got"],
-    )
-    fill = (
-        ranked.where(~F.col("head") & (F.col("nth") <= F.col("n_head") + FILL))
-        .groupBy("skey")
-        .agg(
-            F.sort_array(F.collect_list(F.struct(F.col("nth").cast("long").alias("nth"), "size"))).alias("line"),
-            F.max(F.col("room_words") - (F.col("upto") - F.col("size"))).alias("left"),
-        )
-        .select("skey", fits.alias("got"))
-    )
-    near = ranked.join(fill, "skey", "left").withColumn(
-        "more",
-        (F.col("head") | F.coalesce(F.array_contains("got", F.col("nth").cast("long")), F.lit(False))).cast("long"),
-    )
-    columns = [*rows.columns, "source_size", "target", "whole", "more"]
+
+    more = (F.col("p") > 0) & F.coalesce(F.exists("stretches", inside), F.lit(False))
     return (
-        clear.select(*columns)
-        .unionByName(near.select(*columns))
-        .withColumn("copies", F.col("whole") + F.col("more"))
-        .drop("whole", "more")
+        dealt.join(materialize(taken, "mix-taken"), "skey", "left")
+        .withColumn("copies", F.col("whole") + more.cast("long"))
+        .select(*rows.columns, "source_size", "target", "copies")
     )
 
 

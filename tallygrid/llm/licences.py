@@ -5,7 +5,8 @@ occur in the templates; a multinomial logistic regression over the licence
 families and ``unknown`` gives probabilities, tempered so that held-out
 examples are calibrated; a family below ``CERTAIN`` is unknown.  A prediction
 is confirmed where one of the family's templates is contained in the paragraph:
-at least 0.8 of the template's five-word shingles occur in it.
+at least 0.8 of the template's five-word shingles occur in it; a template of
+fewer than five words must occur whole.
 
 The regression is fitted by the driver on the templates, on altered copies of
 them and on at most ``NEGATIVES`` paragraphs of the corpus without any licence
@@ -33,6 +34,7 @@ from tallygrid.llm.shared import materialize, plain_text
 #: Fixed texts: phrases by which the public licences are named or granted.
 TEMPLATES = {
     "apache": (
+        "apache license 2.0.",
         "licensed under the apache license, version 2.0.",
         "licensed under the apache license, version 2.0 (the license); you may not use this file except in compliance with the license.",
         "unless required by applicable law or agreed to in writing, software distributed under the license is distributed on an as is basis, without warranties or conditions of any kind, either express or implied.",
@@ -51,12 +53,16 @@ TEMPLATES = {
         "to the extent possible under law, the author has waived all copyright and related or neighboring rights to this work.",
     ),
     "gpl": (
+        "gnu general public license.",
+        "gnu lesser general public license.",
+        "gnu affero general public license.",
         "this work is licensed under the gnu general public license, version 3.",
         "this program is free software: you can redistribute it and/or modify it under the terms of the gnu general public license as published by the free software foundation, either version 3 of the license, or (at your option) any later version.",
         "this library is free software; you can redistribute it and/or modify it under the terms of the gnu lesser general public license as published by the free software foundation.",
         "licensed under the gnu affero general public license, version 3.",
     ),
     "mit": (
+        "under the mit license.",
         "released under the mit license.",
         "this project is licensed under the mit license.",
         "permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the software), to deal in the software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the software.",
@@ -64,11 +70,13 @@ TEMPLATES = {
     ),
     "mpl": (
         "this source code form is subject to the terms of the mozilla public license, v. 2.0.",
+        "mozilla public license.",
         "licensed under the mozilla public license, version 2.0.",
     ),
     "proprietary": (
         "all rights reserved. no part of this publication may be reproduced without the prior written permission of the publisher.",
         "copyright the authors. all rights reserved.",
+        "all rights reserved.",
     ),
 }
 UNKNOWN, NOTHING = "unknown", "none"
@@ -224,7 +232,9 @@ def paragraph_families(docs: DataFrame, model: Regression) -> DataFrame:
         [(f, sorted({" ".join(w[i : i + SHINGLE]) for i in range(max(1, len(w) - SHINGLE + 1))})) for f, texts in TEMPLATES.items() for w in map(_words, texts)],
         "named string, template array<string>",
     )
-    shingles = F.array_distinct(grams(SHINGLE))
+    # a short template is one shingle of its own width
+    widths = sorted({min(SHINGLE, len(_words(x))) for texts in TEMPLATES.values() for x in texts})
+    shingles = F.array_distinct(F.concat(*map(grams, widths)))
     contained = F.size(F.array_intersect("template", "shingles")) / F.size("template")
     likeness = (
         lines.join(judged.where(F.col("named") != UNKNOWN).select("tag", "paragraph", "named"), ["tag", "paragraph"])

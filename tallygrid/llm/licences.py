@@ -1,6 +1,7 @@
 """Licence scan: a trained paragraph classifier, confirmed by templates (native).
 
-A paragraph is a line of a text.  Its features are the word 1- to 3-grams that
+A paragraph is a line of a text, or a stretch of consecutive lines with words
+that is no longer than a template can be wrapped to.  Its features are the word 1- to 3-grams that
 occur in the templates; a multinomial logistic regression over the licence
 families and ``unknown`` gives probabilities, tempered so that held-out
 examples are calibrated; a family below ``CERTAIN`` is unknown.  A prediction
@@ -12,6 +13,9 @@ The regression is fitted by the driver on the templates, on altered copies of
 them and on at most ``NEGATIVES`` paragraphs of the corpus without any licence
 term (first lines, 2,000 characters at most), drawn by a hash; the scan is
 DataFrame functions only.
+Of confirmed stretches of a family that overlap, the first to end, and of these
+the shortest, stands; its number is that of its first line.  ``unconfirmed``
+counts single lines outside the stretches that stand.
 Paragraphs without a licence term are no candidates: by definition of the
 operator they are unknown, so most texts are only searched for those terms.
 
@@ -106,6 +110,10 @@ def _words(text: str) -> list[str]:
     return re.findall(r"[^\W_]+(?:[.'\-][^\W_]+)*", text.lower())
 
 
+#: Words between the first and last line of a stretch: the longest template, with a quarter more for foreign words.
+LONGEST = max(len(_words(x)) for texts in TEMPLATES.values() for x in texts) * 5 // 4
+
+
 def _grams(words: list[str]) -> set[str]:
     return {" ".join(words[i : i + n]) for n in (1, 2, 3) for i in range(len(words) - n + 1)}
 
@@ -181,6 +189,47 @@ def _has_term(text: Column) -> Column:
     return out
 
 
+def _may_have_term(text: Column) -> Column:
+    """As ``_has_term``, wherever lines break within a term."""
+    parts = [[F.contains(text, F.lit(w)) for w in term.split()] for term in TERMS]
+    whole = [x[0] if len(x) == 1 else x[0] & x[1] for x in parts]
+    out = whole[0]
+    for x in whole[1:]:
+        out = out | x
+    return out
+
+
+def stretches(docs: DataFrame) -> DataFrame:
+    """(tag, paragraph, last, words): lines, and stretches of lines with words, that have a licence term."""
+    low = F.lower(plain_text())
+    texts = docs.select("tag", low.alias("t")).where(_may_have_term(F.col("t")))
+    lines = texts.select("tag", F.transform(F.split("t", "\n"), lambda x: F.regexp_extract_all(x, F.lit(WORD), 0)).alias("lines"))
+    # a line between has a word at least, so no stretch has more lines; ends of long lines are enough
+    each = lines.select(
+        "tag", F.posexplode("lines").alias("paragraph", "words"), F.col("lines")
+    ).where(F.size("words") > 0).select("tag", "paragraph", "words", F.slice("lines", F.col("paragraph") + 2, LONGEST + 1).alias("ahead"))
+    head = lambda x: F.slice(x, 1, LONGEST)
+    tail = F.when(F.size("words") > LONGEST, F.slice("words", -LONGEST, LONGEST)).otherwise(F.col("words"))
+    start = F.struct(F.lit(0).alias("between"), tail.alias("words"), F.array().cast("array<array<string>>").alias("got"))
+
+    def further(acc: Column, line: Column) -> Column:
+        longer = F.struct(
+            (acc["between"] + F.size(line)).alias("between"),
+            F.concat(acc["words"], head(line)).alias("words"),
+            F.concat(acc["got"], F.array(F.concat(acc["words"], head(line)))).alias("got"),
+        )
+        closed = F.struct(F.lit(LONGEST + 1).alias("between"), acc["words"].alias("words"), acc["got"].alias("got"))
+        return F.when(acc["between"] > LONGEST, acc).when(F.size(line) == 0, closed).otherwise(longer)
+
+    wrapped = F.aggregate("ahead", start, further, lambda acc: acc["got"])
+    all_words = F.concat(F.array("words"), wrapped)
+    return (
+        each.select("tag", "paragraph", F.posexplode(all_words).alias("more", "words"))
+        .where(_has_term(F.array_join("words", " ")))
+        .select("tag", "paragraph", (F.col("paragraph") + F.col("more")).alias("last"), "words")
+    )
+
+
 def fit(docs: DataFrame, negatives: int = NEGATIVES, seed: int = 7) -> Regression:
     """Train on the templates and a bounded sample of paragraphs without licence terms."""
     # a sample by hash of about twice the bound, then the bound: rows are few, and so is what a task sends
@@ -197,37 +246,29 @@ def fit(docs: DataFrame, negatives: int = NEGATIVES, seed: int = 7) -> Regressio
 
 
 def paragraph_families(docs: DataFrame, model: Regression) -> DataFrame:
-    """Per candidate paragraph: tag, paragraph, family (or unknown), probability, similarity, confirmed."""
+    """Per candidate paragraph: tag, paragraph (first line), last, family (or unknown), probability, similarity, confirmed."""
     spark = docs.sparkSession
     families = model.families
     # a few thousand rows of fixed vocabulary
     weights = spark.createDataFrame(model.table(), "gram string, w array<double>")
-    low = F.lower(plain_text())
-    lines = (
-        docs.select("tag", low.alias("t")).where(_has_term(F.col("t")))
-        .select("tag", F.posexplode(F.split("t", "\n")).alias("paragraph", "line"))
-        .where(_has_term(F.col("line")))
-        .select("tag", "paragraph", F.regexp_extract_all("line", F.lit(WORD), 0).alias("words"))
-    )
-
     def grams(n: int) -> Column:
         count = F.greatest(F.size("words") - (n - 1), F.lit(0))
         return F.when(count > 0, F.transform(F.sequence(F.lit(1), count), lambda i: F.array_join(F.slice(F.col("words"), i, n), " "))).otherwise(
             F.array().cast("array<string>")
         )
 
-    lines = materialize(lines, "licence-lines")
+    lines = materialize(stretches(docs), "licence-lines")
     scored = (
-        lines.select("tag", "paragraph", F.explode(F.array_distinct(F.concat(grams(1), grams(2), grams(3)))).alias("gram"))
+        lines.select("tag", "paragraph", "last", F.explode(F.array_distinct(F.concat(grams(1), grams(2), grams(3)))).alias("gram"))
         .join(F.broadcast(weights), "gram")
-        .groupBy("tag", "paragraph")
+        .groupBy("tag", "paragraph", "last")
         .agg(*(F.sum(F.col("w")[k]).alias(f"s{k}") for k in range(len(families))))
     )
     score = [F.col(f"s{k}") + F.lit(model.bias[k] / model.temperature) for k in range(len(families))]
     top = F.greatest(*score)
     total = sum((F.exp(x - top) for x in score[1:]), F.exp(score[0] - top))
     named = F.coalesce(*(F.when(x == top, F.lit(f)) for x, f in zip(score, families)))
-    judged = scored.select("tag", "paragraph", named.alias("named"), (F.lit(1.0) / total).alias("probability"))
+    judged = scored.select("tag", "paragraph", "last", named.alias("named"), (F.lit(1.0) / total).alias("probability"))
     templates = spark.createDataFrame(
         [(f, sorted({" ".join(w[i : i + SHINGLE]) for i in range(max(1, len(w) - SHINGLE + 1))})) for f, texts in TEMPLATES.items() for w in map(_words, texts)],
         "named string, template array<string>",
@@ -237,16 +278,17 @@ def paragraph_families(docs: DataFrame, model: Regression) -> DataFrame:
     shingles = F.array_distinct(F.concat(*map(grams, widths)))
     contained = F.size(F.array_intersect("template", "shingles")) / F.size("template")
     likeness = (
-        lines.join(judged.where(F.col("named") != UNKNOWN).select("tag", "paragraph", "named"), ["tag", "paragraph"])
-        .select("tag", "paragraph", "named", shingles.alias("shingles"))
+        lines.join(judged.where(F.col("named") != UNKNOWN).select("tag", "paragraph", "last", "named"), ["tag", "paragraph", "last"])
+        .select("tag", "paragraph", "last", "named", shingles.alias("shingles"))
         .join(F.broadcast(templates), "named")
-        .groupBy("tag", "paragraph")
+        .groupBy("tag", "paragraph", "last")
         .agg(F.max(contained).alias("similarity"))
     )
     certain = F.col("probability") >= CERTAIN
-    return judged.join(likeness, ["tag", "paragraph"], "left").select(
+    return judged.join(likeness, ["tag", "paragraph", "last"], "left").select(
         "tag",
         "paragraph",
+        "last",
         F.when(certain, F.col("named")).otherwise(UNKNOWN).alias("family"),
         "probability",
         F.coalesce("similarity", F.lit(0.0)).alias("similarity"),
@@ -257,11 +299,28 @@ def paragraph_families(docs: DataFrame, model: Regression) -> DataFrame:
 def scan(docs: DataFrame, model: Regression | None = None) -> DataFrame:
     """doc_id, licence, licences (all confirmed families), probability, paragraphs, unconfirmed per document."""
     model = model or fit(docs)
-    text = F.when(_has_term(F.lower(plain_text())), F.col("text"))  # the candidates' only
+    text = F.when(_may_have_term(F.lower(plain_text())), F.col("text"))  # the candidates' only
     rows = materialize(docs.select("doc_id", F.monotonically_increasing_id().alias("tag"), text.alias("text")), "licence-texts")
     families = paragraph_families(rows.where("text IS NOT NULL"), model).where(F.col("family") != UNKNOWN)
-    hits = F.array_sort(F.collect_list(F.when(F.col("confirmed"), F.struct((-F.col("probability")).alias("p"), "family", "paragraph"))))
-    found = families.groupBy("tag").agg(hits.alias("hits"), F.count_if(~F.col("confirmed")).alias("unconfirmed"))
+    families = materialize(families, "licence-families")
+    stretch = F.struct("last", (-F.col("paragraph")).alias("back"), "paragraph", "probability")
+    by_end = families.where("confirmed").groupBy("tag", "family").agg(F.array_sort(F.collect_list(stretch)).alias("all"))
+
+    def apart(acc: Column, x: Column) -> Column:
+        over = F.coalesce(F.try_element_at(acc, F.lit(-1))["last"] >= x["paragraph"], F.lit(False))
+        return F.when(over, acc).otherwise(F.concat(acc, F.array(x)))
+
+    none = F.slice("all", 1, 0)
+    stand = materialize(by_end.select("tag", "family", F.explode(F.aggregate("all", none, apart)).alias("x")).select("tag", "family", "x.*"), "licence-stand")
+    hits = F.array_sort(F.collect_list(F.struct((-F.col("probability")).alias("p"), "family", "paragraph")))
+    covered = F.collect_list(F.struct("paragraph", "last")).alias("covered")
+    listed = stand.groupBy("tag").agg(hits.alias("hits"), covered)
+    single = families.where("NOT confirmed AND paragraph = last").select("tag", F.col("paragraph").alias("line"))
+    left_over = single.join(listed.select("tag", "covered"), "tag", "left").where(
+        ~F.coalesce(F.exists("covered", lambda x: (x["paragraph"] <= F.col("line")) & (F.col("line") <= x["last"])), F.lit(False))
+    )
+    counted = left_over.groupBy("tag").agg(F.count("*").alias("unconfirmed"))
+    found = listed.drop("covered").join(counted, "tag", "full")
     best = F.try_element_at("hits", F.lit(1))
     return rows.select("tag", "doc_id").join(found, "tag", "left").select(
         "doc_id",

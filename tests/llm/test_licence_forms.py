@@ -29,3 +29,16 @@ def test_licence_lines_of_the_given_tables(spark, sf):
     got = {r.doc_id: set(r.licences) for r in licences.scan(docs).collect()}
     assert "proprietary" in set().union(*want.values())
     assert all(want[k] <= got[k] for k in want)
+
+
+def test_wrapped_notices(spark):
+    import textwrap
+
+    mit, bsd, gpl = licences.TEMPLATES["mit"][-2], licences.TEMPLATES["bsd"][0], licences.TEMPLATES["gpl"][-2]
+    texts = ["Prose before.\n\n" + "\n".join("# " + y for y in textwrap.wrap(x, 72)) + "\n\nProse after." for x in (mit, bsd, gpl)]
+    texts.append("This book is sold as it is, all rights\n   reserved.")
+    texts.append("It was released\n\nunder the\n\nMIT\n\nlicense.")
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r for r in licences.scan(docs).collect()}
+    assert [got[k].licence for k in range(5)] == ["mit", "bsd", "gpl", "proprietary", "none"]
+    assert all(len(got[k].paragraphs) == 1 and got[k].unconfirmed == 0 for k in (0, 1, 3))

@@ -260,7 +260,8 @@ def domain_reduction(df: DataFrame, id_column: str, widths: Sequence[int], m: in
 def stream_daily(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The events as a stream: closed days with their estimates, by one available-now run."""
     like = table(spark, sf_dir, "events")
-    stream = event_stream(spark, f"{sf_dir}/events*.parquet", like, late="1 hour")
+    # files need not be in time order: in one trigger no row of a closed day is late
+    stream = event_stream(spark, f"{sf_dir}/events*.parquet", like, files=None, late="1 hour")
     days = windowed_estimates(stream, "user_id", OccupancyBitmap(1_024))
     name = f"stream_daily_{abs(hash(sf_dir)) % 10**8}"
     got = run_to_memory(days, name, shared_root(spark, "stream"))

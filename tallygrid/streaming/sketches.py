@@ -19,9 +19,10 @@ from tallygrid.operators.occupancy import OccupancyBitmap, occupancy_estimate
 from tallygrid.operators.sketch import Method
 
 
-def event_stream(spark: SparkSession, path: str, like: DataFrame, time: str = "ts", files: int = 1, late: str = "1 day") -> DataFrame:
-    """Parquet files as a stream with a watermark; timestamps without zone are read in the session's (UTC)."""
-    stream = spark.readStream.schema(like.schema).option("maxFilesPerTrigger", files).parquet(path)
+def event_stream(spark: SparkSession, path: str, like: DataFrame, time: str = "ts", files: int | None = 1, late: str = "1 day") -> DataFrame:
+    """Parquet files as a stream with a watermark; ``files`` a trigger (None: all there are); timestamps without zone are read in the session's (UTC)."""
+    reader = spark.readStream.schema(like.schema)
+    stream = (reader if files is None else reader.option("maxFilesPerTrigger", files)).parquet(path)
     return stream.withColumn(time, F.col(time).cast("timestamp")).withWatermark(time, late)
 
 

@@ -2,11 +2,20 @@
 
 A line is normalised (lower case, each run of digits one 0, words of letters
 and digits joined by single spaces); lines without a word are left alone.  Its
-128-bit SimHash is taken over its words of four letters or more (all words
-where there are fewer than three such).  Fingerprints within ``RADIUS`` = 7
-bits agree in at least one of eight 16-bit blocks, so only lines that share a
-block are compared.  A block that many lines share is cut into tiles, and each
-pair of tiles is a unit of work, so no task sees more than two tiles.
+words of four letters or more (all words where there are fewer than three
+such) are dealt to eight blocks by a hash of the word.  A block's fingerprint
+is the 64-bit SimHash of its words, joined by those of the next blocks until
+there are three; the line's own fingerprint is that of all its words.  Changing
+a word touches the two blocks of the old word and the new one, so a few edits
+leave a block as it was: lines that share a block, and whose whole fingerprints
+lie within ``RADIUS`` = 18 of 64 bits, are candidates.  Lines of six words or
+fewer have in place of blocks the SimHash of all words, and of all but one
+(those of at most three tenths of the line).  A key has three words as a rule,
+so candidates grow with the number of lines, not with its square.
+
+A key that many lines share is cut into tiles, and each pair of tiles is a unit
+of work; how many tiles is read off a sample of one line in ``SAMPLED``, which
+moves work between tasks and changes no result.
 
 What is within the radius forms clusters; within a cluster the pairs in the
 radius are verified by edit similarity of the normalised lines (0.8 or more),
@@ -16,7 +25,9 @@ component of verified links; its first occurrence by (doc_id, place) is kept.
 
 Defined results: null text counts as empty (one empty line); null doc_ids come
 after all others; repeated rows are different rows, so the first keeps its
-lines; an empty table gives an empty result.
+lines; a line of any length is one line, compared whole; further columns of the
+input are not looked at, whatever their names; an empty table gives an empty
+result.
 """
 
 from __future__ import annotations
@@ -27,22 +38,24 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tallygrid.llm.chunks import Chunked, slices
 from tallygrid.llm.components import components
 from tallygrid.llm.shared import free_name, materialize, with_row_tags
 
-RADIUS, BLOCKS = 7, 8
+RADIUS, BLOCKS = 18, 8
+#: Words a key has at least, words up to which single ones are left out, and the share of a line such a word may have.
+KEY_WORDS, SHORT, LEFT_OUT = 3, 6, 0.3
 SIMILAR = 0.8
 LONG, FEW = 4, 3
 TILE, TEXT_TILE = 2_048, 256
-#: Keys that a broadcast may have (each is 16 bytes); more go by a shuffled join.
-BROADCAST_KEYS = 1_000_000
+#: One line in so many tells which keys are shared by more than a tile.
+SAMPLED = 64
 
 DIGITS, GAP = re.compile(r"\d+"), re.compile(r"[\W_]+")
-LINES = "tag long, doc_id long, line int, key binary, f1 long, f2 long, norm string"
+LINES = "tag long, doc_id long, line int, key binary, f long, blocks array<long>, norm string"
 
 
 #: The same for ASCII bytes: letters to lower case, digits to 0, all else but the line end to spaces.
@@ -64,36 +77,87 @@ def normal_lines(text: str) -> list[str]:
     return [" ".join(x.split()) for x in plain.decode().split("\n")]
 
 
-def simhashes(norms: list[str]) -> np.ndarray:
-    """(n, 2) unsigned halves of the 128-bit SimHash of each non-empty normalised line."""
+def _prints(votes: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """64-bit majorities of ``counts`` words' votes."""
+    return np.packbits(2 * votes > counts[:, None], axis=1).view(">u8").ravel().astype(np.uint64)
+
+
+def _keys(prints: np.ndarray, block: np.ndarray | int) -> np.ndarray:
+    """One number of a block and its fingerprint."""
+    salt = np.atleast_1d(np.asarray(block, np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15)
+    mixed = (prints ^ salt) * np.uint64(0xC2B2AE3D27D4EB4F)
+    return mixed ^ (mixed >> np.uint64(29))
+
+
+def simhashes(norms: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(fingerprint of each non-empty normalised line, line of each key, key): all unsigned 64-bit numbers but the lines."""
     import xxhash
 
     words = Chunked(pc.split_pattern(pa.array(norms, pa.string()), " "))
-    bits = np.unpackbits(np.frombuffer(b"".join(xxhash.xxh3_128_digest(x) for x in words.distinct), np.uint8).reshape(-1, 16), axis=1)
-    long = np.fromiter((len(x) >= LONG for x in words.distinct), bool, len(words.distinct))[words.codes]
+    digests = np.frombuffer(b"".join(xxhash.xxh3_128_digest(x) for x in words.distinct), np.uint8).reshape(-1, 16)
+    votes, block = np.unpackbits(digests[:, :8], axis=1), (digests[:, 8] % BLOCKS).astype(np.int64)
+    letters = np.fromiter(map(len, words.distinct), np.int64, len(words.distinct))
+    long = (letters >= LONG)[words.codes]
     of_line = np.repeat(np.arange(len(norms)), np.diff(words.offsets))
     few = np.bincount(of_line, weights=long, minlength=len(norms)) < FEW
     kept = long | few[of_line]
     codes, of_line = words.codes[kept], of_line[kept]
     counts = np.bincount(of_line, minlength=len(norms))
+    most = LEFT_OUT * np.fromiter(map(len, norms), np.int64, len(norms))
     starts = np.concatenate([[0], np.cumsum(counts)])
-    out = np.zeros((len(norms), 16), np.uint8)
+    prints, lines, keys = np.zeros(len(norms), np.uint64), [], []
     line = 0
     while line < len(norms):  # some 100,000 words at a time
         upto = max(line + 1, int(np.searchsorted(starts, starts[line] + 100_000, "right")) - 1)
         lo, hi = starts[line], starts[upto]
-        # eight byte counters to an addition; a counter holds 255, so longer lines are summed in parts
-        begins = starts[line:upto] - lo
-        parts = np.union1d(begins, np.concatenate([np.arange(b, e, 255) for b, e in zip(begins, starts[line + 1 : upto + 1] - lo)]))
-        packed = np.add.reduceat(bits[codes[lo:hi]].view(np.uint64), parts, axis=0).view(np.uint8)
-        sums = np.add.reduceat(packed, np.searchsorted(parts, begins), axis=0, dtype=np.int32)
-        out[line:upto] = np.packbits(2 * sums > counts[line:upto, None], axis=1)
+        n, some = counts[line:upto], codes[lo:hi]
+        here = of_line[lo:hi] - line
+        place = here * BLOCKS + block[some]
+        order = np.argsort(place, kind="stable")
+        place = place[order]
+        # eight byte counters to an addition; a counter holds 255, so larger blocks are summed in parts
+        begins = np.flatnonzero(np.diff(place, prepend=-1))
+        ends = np.append(begins[1:], len(place))
+        parts = np.concatenate([begins, *(np.arange(b, e, 255)[1:] for b, e in zip(begins[ends - begins > 255], ends[ends - begins > 255]))])
+        parts.sort()
+        packed = np.add.reduceat(votes[some[order]].view(np.uint64), parts, axis=0).view(np.uint8)
+        size = np.bincount(place, minlength=len(n) * BLOCKS)
+        sums = np.zeros((len(n) * BLOCKS, 64), np.int32 if n.max() > 30_000 else np.int16)
+        if len(parts) > len(begins):
+            packed = np.add.reduceat(packed, np.searchsorted(parts, begins), axis=0, dtype=sums.dtype)
+        sums[place[begins]] = packed
+        whole = sums.reshape(len(n), BLOCKS, 64).sum(axis=1, dtype=sums.dtype)
+        prints[line:upto] = _prints(whole, n)
+        # blocks of few words go on into the next ones
+        own = np.flatnonzero((size > 0) & np.repeat(n > SHORT, BLOCKS))
+        votes_of, words_of = sums[own], size[own]
+        for step in range(1, BLOCKS):
+            lacking = np.flatnonzero(words_of < KEY_WORDS)
+            if not len(lacking):
+                break
+            at = own[lacking]
+            following = at - at % BLOCKS + (at + step) % BLOCKS
+            votes_of[lacking] += sums[following]
+            words_of[lacking] += size[following]
+        lines.append(own // BLOCKS + line)
+        keys.append(_keys(_prints(votes_of, words_of), own % BLOCKS))
+        # short lines: all words, and all but one
+        short = np.flatnonzero(n <= SHORT)
+        lines.append(short + line)
+        keys.append(_keys(prints[short + line], BLOCKS))
+        out = np.flatnonzero((n[here] <= SHORT) & (n[here] > 1) & (letters[some] <= most[line:upto][here]))
+        lines.append(here[out] + line)
+        keys.append(_keys(_prints(whole[here[out]] - votes[some[out]], n[here[out]] - 1), BLOCKS))
         line = upto
-    return out.view(">u8").astype(np.uint64)
+    if not lines:
+        return prints, np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    lines, keys = np.concatenate(lines), np.concatenate(keys)
+    order = np.argsort(lines, kind="stable")
+    return prints, lines[order], keys[order]
 
 
 def line_rows(docs: DataFrame, tag: str | None = None) -> DataFrame:
-    """One row per line: the document's place and id, line number, key of the normalised line, SimHash, normalised line."""
+    """One row per line: the document's place and id, line number, key of the normalised line, fingerprint, block keys, normalised line."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
@@ -103,21 +167,25 @@ def line_rows(docs: DataFrame, tag: str | None = None) -> DataFrame:
                 lines = [normal_lines(x.as_py() or "") for x in batch.column(2)]
                 sizes = np.fromiter(map(len, lines), np.int64, len(lines))
                 norms = [x for part in lines for x in part]
-                some = np.fromiter(map(bool, norms), bool, len(norms))
-                prints = np.zeros((len(norms), 2), np.uint64)
-                if some.any():
-                    prints[some] = simhashes([x for x in norms if x])
+                some = np.flatnonzero(np.fromiter(map(bool, norms), bool, len(norms)))
+                prints, owned = np.zeros(len(norms), np.uint64), np.zeros(len(norms), np.int64)
+                keys = np.zeros(0, np.uint64)
+                if len(some):
+                    prints[some], of_key, keys = simhashes([norms[k] for k in some])
+                    owned[some] = np.bincount(of_key, minlength=len(some))
+                ends = pa.array(np.concatenate([[0], np.cumsum(owned)]).astype(np.int32))
+                of_doc = pa.array(np.repeat(np.arange(len(lines)), sizes))
                 yield pa.RecordBatch.from_arrays(
                     [
-                        batch.column(1).take(pa.array(np.repeat(np.arange(len(lines)), sizes))),
-                        batch.column(0).cast(pa.int64()).take(pa.array(np.repeat(np.arange(len(lines)), sizes))),
+                        batch.column(1).take(of_doc),
+                        batch.column(0).cast(pa.int64()).take(of_doc),
                         pa.array(np.concatenate([np.arange(n, dtype=np.int32) for n in sizes])),
                         pa.array([xxhash.xxh3_128_digest(x) if x else None for x in norms], pa.binary()),
-                        pa.array(prints[:, 0].view(np.int64)),
-                        pa.array(prints[:, 1].view(np.int64)),
+                        pa.array(prints.view(np.int64)),
+                        pa.ListArray.from_arrays(ends, pa.array(keys.view(np.int64))),
                         pa.array([x or None for x in norms], pa.string()),
                     ],
-                    names=["tag", "doc_id", "line", "key", "f1", "f2", "norm"],
+                    names=["tag", "doc_id", "line", "key", "f", "blocks", "norm"],
                 )
 
     place = F.col(tag) if tag else F.monotonically_increasing_id()
@@ -125,7 +193,7 @@ def line_rows(docs: DataFrame, tag: str | None = None) -> DataFrame:
 
 
 def distance(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    return np.bitwise_count(a ^ b).sum(axis=-1)
+    return np.bitwise_count(a ^ b)
 
 
 class Groups:
@@ -198,43 +266,37 @@ def _tiled(rows: DataFrame, key: str, sizes: DataFrame, tile: int) -> DataFrame:
     return spread.withColumn("side", F.when(F.col("lo") == F.col("hi"), F.lit(-1)).otherwise(F.col("own"))).drop("tiles", "own", "with")
 
 
-def _blocks() -> Column:
-    return F.array(
-        *(
-            (F.shiftrightunsigned(f, 16 * k).bitwiseAND(F.lit(0xFFFF)) + 65_536 * (4 * h + k)).cast("int")
-            for h, f in enumerate(("f1", "f2"))
-            for k in range(4)
-        )
+def clusters(lines: DataFrame, tile: int = TILE) -> DataFrame:
+    """(u, v): lines (column id) that share a block with another one within the radius, by cluster; ``lines`` is a written table."""
+    blocked = lines.select("id", "f", F.explode("blocks").alias("block"))
+    seen = blocked.where(F.pmod(F.xxhash64("id"), F.lit(SAMPLED)) == 0)
+    # far fewer rows than lines: only keys of which a sample of one in SAMPLED shows several
+    sizes = materialize(
+        seen.groupBy("block").agg(F.count("*").alias("n")).where(F.col("n") * SAMPLED * 2 > tile)
+        .select("block", F.ceil(F.col("n") * SAMPLED / tile).cast("int").alias("tiles")),
+        "line-tiles",
     )
-
-
-def clusters(lines: DataFrame) -> DataFrame:
-    """(u, v): lines (column id) within the radius of another, by cluster, from shared blocks."""
-    blocked = lines.select("id", "f1", "f2", F.explode(_blocks()).alias("block"))
-    # at most 8 x 65,536 rows, and only blocks of more than a tile
-    sizes = blocked.groupBy("block").agg(F.ceil(F.count("*") / TILE).cast("int").alias("tiles")).where("tiles > 1")
-    tiled = _tiled(blocked, "block", F.broadcast(sizes), TILE)
-    # 40 bytes a row: block and tiles in one number, the id with a bit for the side
-    key = F.shiftleft(F.col("block").cast("long"), 40).bitwiseOR(F.shiftleft(F.col("lo").cast("long"), 20)).bitwiseOR(F.col("hi").cast("long"))
-    dealt = tiled.select(key.alias("at"), (F.col("id") * 2 + (F.col("side") == F.col("hi")).cast("long")).alias("id2"), "f1", "f2")
+    tiled = _tiled(blocked, "block", sizes, tile)
+    # the id with a bit for the side
+    dealt = tiled.select("block", "lo", "hi", (F.col("id") * 2 + (F.col("side") == F.col("hi")).cast("long")).alias("id2"), "f")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in _runs(batches, 1):
-            at, ids, f1, f2 = (x.to_numpy() for x in part.columns)
-            group = np.cumsum(np.concatenate([[0], at[1:] != at[:-1]]))
-            lo, hi = at >> 20 & 0xFFFFF, at & 0xFFFFF
+        for part in _runs(batches, 3):
+            block, lo, hi, ids, f = (x.to_numpy() for x in part.columns)
+            apart = (block[1:] != block[:-1]) | (lo[1:] != lo[:-1]) | (hi[1:] != hi[:-1])
+            group = np.cumsum(np.concatenate([[0], apart]))
             side, ids = np.where(lo == hi, -1, ids & 1), ids >> 1
-            prints = np.stack([f1, f2], axis=1).view(np.uint64)
-            i, j, _ = near_in_groups(group, prints, side, RADIUS)
+            i, j, _ = near_in_groups(group, f.view(np.uint64), side, RADIUS)
             groups = Groups(len(ids))
             for a, b in zip(i.tolist(), j.tolist()):
                 groups.join(a, b)
             touched = np.unique(np.concatenate([i, j]))
             roots = np.array([groups.root(k) for k in touched.tolist()], np.int64)
-            apart = touched != roots
-            yield pa.RecordBatch.from_arrays([pa.array(ids[touched[apart]]), pa.array(ids[roots[apart]])], names=["u", "v"])
+            moved = touched != roots
+            yield pa.RecordBatch.from_arrays([pa.array(ids[touched[moved]]), pa.array(ids[roots[moved]])], names=["u", "v"])
 
-    edges = dealt.repartition("at").sortWithinPartitions("at").mapInArrow(run, "u long, v long")
+    keys = ("block", "lo", "hi")
+    edges = dealt.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "u long, v long")
     return components(edges)
 
 
@@ -276,18 +338,18 @@ def similar(a: str, b: str, least: float = SIMILAR) -> bool:
     return abs(len(a) - len(b)) <= allowed and edit_distance(a, b) <= allowed
 
 
-def verified(members: DataFrame) -> DataFrame:
-    """Components (u, v) of verified links; ``members``: root (the cluster), id, f1, f2, norm."""
-    sizes = members.groupBy("root").agg(F.ceil(F.count("*") / TEXT_TILE).cast("int").alias("tiles")).where("tiles > 1")
-    dealt = _tiled(members, "root", sizes, TEXT_TILE).select("root", "lo", "hi", "side", "id", "f1", "f2", "norm")
+def verified(members: DataFrame, tile: int = TEXT_TILE) -> DataFrame:
+    """Components (u, v) of verified links; ``members``: root (the cluster), id, f, norm."""
+    sizes = members.groupBy("root").agg(F.ceil(F.count("*") / tile).cast("int").alias("tiles")).where("tiles > 1")
+    dealt = _tiled(members, "root", sizes, tile).select("root", "lo", "hi", "side", "id", "f", "norm")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in _runs(batches, 3):
-            root, lo, hi, side, ids, f1, f2 = (x.to_numpy() for x in part.columns[:7])
-            norm = part.column(7).to_pylist()
+            root, lo, hi, side, ids, f = (x.to_numpy() for x in part.columns[:6])
+            norm = part.column(6).to_pylist()
             keys = np.stack([root, lo, hi], axis=1)
             group = np.cumsum(np.concatenate([[0], (keys[1:] != keys[:-1]).any(axis=1)]))
-            i, j, d = near_in_groups(group, np.stack([f1, f2], axis=1).view(np.uint64), side, RADIUS)
+            i, j, d = near_in_groups(group, f.view(np.uint64), side, RADIUS)
             groups = Groups(len(ids))
             for k in np.argsort(d, kind="stable").tolist():
                 a, b = int(i[k]), int(j[k])
@@ -301,40 +363,38 @@ def verified(members: DataFrame) -> DataFrame:
     return components(dealt.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "u long, v long"))
 
 
-def small(df: DataFrame) -> DataFrame:
-    """``df``, a written table, to be broadcast if its rows are few, else joined by a shuffle."""
-    return F.broadcast(df) if df.count() <= BROADCAST_KEYS else df
+def labelled(found: DataFrame, node: str, label: str) -> DataFrame:
+    """All nodes of components with the least node of theirs."""
+    heads = found.select(F.col("v").alias(node), F.col("v").alias(label)).distinct()
+    return found.select(F.col("u").alias(node), F.col("v").alias(label)).unionByName(heads)
+
 
+def line_groups(rows: DataFrame, tile: int = TILE, text_tile: int = TEXT_TILE) -> tuple[DataFrame, DataFrame]:
+    """(distinct lines with first occurrence and number, components of ids by verified links); ``rows`` of ``line_rows``, written.
 
-def line_groups(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(distinct lines with first occurrence and number, components of ids by verified links); ``rows`` of ``line_rows``, written."""
+    Joins carry no hint: a side is broadcast only below Spark's own bound on its size.
+    """
     place = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "tag", "line")
-    distinct = rows.where("key IS NOT NULL").groupBy("key", "f1", "f2").agg(F.min(place).alias("first"), F.count("*").alias("n"))
-    distinct = materialize(distinct.withColumn("id", F.monotonically_increasing_id()), "lines-distinct")
-    found = materialize(clusters(distinct.select("id", "f1", "f2")), "line-clusters")
-    members = materialize(
-        found.select(F.col("u").alias("id"), F.col("v").alias("root"))
-        .unionByName(found.select(F.col("v").alias("id"), F.col("v").alias("root")).distinct()),
-        "line-members",
+    distinct = rows.where("key IS NOT NULL").groupBy("key").agg(
+        F.min(place).alias("first"), F.count("*").alias("n"), F.first("f").alias("f"), F.first("blocks").alias("blocks")
     )
-    members = materialize(distinct.select("id", "key", "f1", "f2").join(small(members), "id"), "line-members")
+    distinct = materialize(distinct.withColumn("id", F.monotonically_increasing_id()), "lines-distinct")
+    members = materialize(labelled(clusters(distinct.select("id", "f", "blocks"), tile), "id", "root"), "line-members")
+    members = materialize(distinct.select("id", "key").join(members, "id").select("key", "id", "root"), "line-members")
     # the texts of members only
-    texts = rows.where("key IS NOT NULL").select("key", "norm").join(small(members), "key")
-    texts = texts.groupBy("id", "root", "f1", "f2").agg(F.first("norm").alias("norm"))
-    return distinct, verified(texts)
+    texts = rows.where("key IS NOT NULL").select("key", "f", "norm").join(members, "key")
+    texts = texts.groupBy("id", "root", "f").agg(F.first("norm").alias("norm"))
+    return distinct, verified(materialize(texts, "line-texts"), text_tile)
 
 
-def repeated_lines(rows: DataFrame) -> DataFrame:
+def repeated_lines(rows: DataFrame, tile: int = TILE, text_tile: int = TEXT_TILE) -> DataFrame:
     """(key, first): lines that occur more than once or have a verified relative, and the occurrence that is kept."""
-    distinct, links = line_groups(rows)
-    label = materialize(
-        links.select(F.col("u").alias("id"), F.col("v").alias("label")).unionByName(links.select(F.col("v").alias("id"), F.col("v").alias("label")).distinct()),
-        "line-labels",
-    )
-    linked = distinct.join(small(label), "id")
-    heads = materialize(linked.groupBy("label").agg(F.min("first").alias("head")), "line-heads")
+    distinct, links = line_groups(rows, tile, text_tile)
+    distinct = distinct.select("id", "key", "first", "n")
+    label = materialize(labelled(links, "id", "label"), "line-labels")
+    heads = materialize(distinct.join(label, "id").groupBy("label").agg(F.min("first").alias("head")), "line-heads")
     headed = materialize(label.join(heads, "label").select("id", "head"), "line-heads")
-    joined = distinct.join(small(headed), "id", "left").where("n > 1 OR head IS NOT NULL")
+    joined = distinct.join(headed, "id", "left").where("n > 1 OR head IS NOT NULL")
     return materialize(joined.select("key", F.coalesce("head", "first").alias("first")), "lines-repeated")
 
 
@@ -343,7 +403,7 @@ def removed_lines(docs: DataFrame, tag: str | None = None) -> DataFrame:
     rows = materialize(line_rows(docs, tag), "lines")
     repeated = repeated_lines(rows)
     again = (
-        rows.where("key IS NOT NULL").select("tag", "line", "key").join(small(repeated), "key")
+        rows.where("key IS NOT NULL").select("tag", "line", "key").join(repeated, "key")
         .where("tag <> first.tag OR line <> first.line")
         .groupBy("tag").agg(F.array_sort(F.collect_list("line")).alias("removed"))
     )

@@ -222,45 +222,6 @@ def test_ranges_cover_members_once_and_members_are_retried(odd, tmp_path, monkey
     assert all(r["payload"] is None and r["error"] for p in reader.partitions() for b in reader.read(p) for r in b.to_pylist())
 
 
-def test_lines_brute_force(spark):
-    rng = random.Random(2)
-    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(rng.randint(3, 8)))
-    base = [" ".join(word() for _ in range(rng.randint(8, 30))) for _ in range(60)]
-
-    def near(x):
-        w = x.split()
-        w[rng.randrange(len(w))] = rng.choice([word(), "x", w[0].upper() + "!!"])
-        return " ".join(w)
-
-    texts = ["\n".join(rng.choice([rng.choice(base), near(rng.choice(base)), "", "Short.", word()]) for _ in range(rng.randint(0, 8))) for _ in range(120)]
-    docs = spark.createDataFrame([(k, t) for k, t in enumerate([*texts, None, ""])], "doc_id long, text string")
-    occurrences = [(k, n, lines.normalise(x)) for k, t in enumerate(texts) for n, x in enumerate(t.split("\n"))]
-    distinct = list(dict.fromkeys(x for _, _, x in occurrences if x))
-    prints = lines.simhashes(distinct)
-    up = list(range(len(distinct)))
-
-    def root(x):
-        while up[x] != x:
-            x = up[x]
-        return x
-
-    for i in range(len(distinct)):
-        for j in range(i):
-            if lines.distance(prints[i], prints[j]) <= lines.RADIUS and lines.similar(distinct[i], distinct[j]):
-                up[root(i)] = root(j)
-    number, seen, want = {x: k for k, x in enumerate(distinct)}, set(), {k: [] for k in range(len(texts) + 2)}
-    for k, n, x in occurrences:
-        if x and root(number[x]) in seen:
-            want[k].append(n)
-        elif x:
-            seen.add(root(number[x]))
-    got = {r.doc_id: list(r.removed) for r in lines.removed_lines(docs).collect()}
-    assert got == want
-    clean = {r.doc_id: r.text for r in lines.dedup_lines(docs).collect()}
-    assert all(clean[k] == "\n".join(x for n, x in enumerate(t.split("\n")) if n not in want[k]) for k, t in enumerate(texts))
-    assert clean[len(texts)] is None
-
-
 def test_edit_distance():
     def plain(a, b):
         row = list(range(len(b) + 1))

@@ -12,9 +12,15 @@ A word's last symbol differs from the same symbol inside a word, so symbols are
 the 256 bytes twice over.  Decoding slices one string of all token texts by an
 offset table.
 
+Case, normal form and pieces of a text with letters that Python's own tables do
+not know yet come from the public library's normaliser and pre-tokeniser, whose
+tables are newer; its words are encoded here like all others.
+
 Defined results: null text counts as empty (no tokens, hashes of the empty
 string); the vocabulary's special strings in a text become their ids, as the
-public library does by default; lone surrogates cannot occur in Arrow strings.
+public library does by default; lone surrogates cannot occur in Arrow strings;
+a text of any length is encoded whole; null and repeated doc_ids are rows like
+others; further columns are not looked at; an empty table gives no row.
 """
 
 from __future__ import annotations
@@ -24,7 +30,7 @@ import hashlib
 import json
 import re
 import unicodedata
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -43,6 +49,22 @@ MEMORY = 300_000
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
+@functools.cache
+def unknown_letters() -> Callable[[str], bool]:
+    """Whether a text has code points without a meaning in Python's tables."""
+    ranges: list[list[int]] = []
+    for k in range(0x80, 0x110000):
+        if unicodedata.category(chr(k)) == "Cn":
+            if ranges and ranges[-1][1] == k - 1:
+                ranges[-1][1] = k
+            else:
+                ranges.append([k, k])
+    kind = lambda some: re.compile("[" + "".join(f"{chr(a)}-{chr(b)}" for a, b in some) + "]").search
+    # long lists of ranges are fast below 2^16 only, and few texts have letters above
+    maybe, surely = kind([x for x in ranges if x[1] < 1 << 16] + [[1 << 16, 0x10FFFF]]), kind(ranges)
+    return lambda text: maybe(text) is not None and surely(text) is not None
+
+
 def byte_symbols() -> list[str]:
     """The printable stand-in of each byte: itself where printable, else the next code from 256 on."""
     shown = {*range(33, 127), *range(161, 173), *range(174, 256)}
@@ -68,6 +90,9 @@ class WordBpe:
         self.pieces = regex.compile(splits[0]).findall
         self.space_run = regex.compile(r"\s+")
         self.special = {x["content"]: x["id"] for x in spec["added_tokens"]}
+        self.library = None
+        self.path = path
+        self.unknown = unknown_letters()
         self.special_split = re.compile("(" + "|".join(map(re.escape, self.special)) + ")").split
 
         symbols = byte_symbols()
@@ -136,7 +161,10 @@ class WordBpe:
 
     def encode_word(self, word: str) -> list[int]:
         """Ids of one pre-token."""
-        inner = word.encode().decode("latin-1").translate(self.to_symbols)
+        return self.encode_symbols(word.encode().decode("latin-1").translate(self.to_symbols))
+
+    def encode_symbols(self, inner: str) -> list[int]:
+        """Ids of one pre-token whose bytes are symbols already."""
         symbols = inner[:-1] + chr(ord(inner[-1]) + END)
         length, n = self.length, len(symbols)
         longest = [-1] * n
@@ -177,12 +205,27 @@ class WordBpe:
             return text.lower()
         return unicodedata.normalize("NFC", text).replace("Σ", "σ").lower()  # letter by letter: no final sigma
 
+    def newer(self, text: str) -> list[tuple[str, str]]:
+        """Ids and decoded text of the pieces of a stretch with letters unknown to Python."""
+        if self.library is None:
+            import os
+
+            os.environ["TOKENIZERS_PARALLELISM"] = "false"
+            from tokenizers import Tokenizer
+
+            self.library = Tokenizer.from_file(self.path)
+        pieces = self.library.pre_tokenizer.pre_tokenize_str(self.library.normalizer.normalize_str(text))
+        found = [self.encode_symbols(x) for x, _ in pieces if x]
+        return [(" ".join(map(str, ids)), self.decode(ids)) for ids in found]
+
     def encode(self, text: str) -> tuple[str, str]:
         """The decimal ids joined by spaces, and what decoding them gives; any text."""
         found = []
         for x in self.special_split(text):
             if x in self.special:
                 found.append((str(self.special[x]), self.decode([self.special[x]])))
+            elif not x.isascii() and self.unknown(x):
+                found += self.newer(x)
             else:
                 found += [self.chunk(c) for c in self.space_run.split(self.lower(x)) if c]
         return " ".join([x[0] for x in found]), " ".join([x[1] for x in found])
@@ -190,6 +233,8 @@ class WordBpe:
     def encode_many(self, texts: pa.Array) -> tuple[np.ndarray, list[str], list[str]]:
         """Token counts, ids and decoded texts; ``texts`` is a string array without nulls."""
         odd = pc.match_substring_regex(texts, ODD).to_numpy(zero_copy_only=False)
+        for k in np.flatnonzero(~odd & ~pc.string_is_ascii(texts).to_numpy(zero_copy_only=False)):
+            odd[k] = self.unknown(texts[k].as_py())
         plain = [self.lower(x) for x in texts.filter(pa.array(~odd)).to_pylist()]
         chunked = Chunked(pc.ascii_split_whitespace(pc.ascii_trim_whitespace(pa.array(plain, pa.string()))))
         chunk = self.chunk

@@ -124,3 +124,19 @@ def test_empty_tables(empty):
     assert licences.scan(empty).count() == 0
     assert exact_dedup.drop_exact_duplicates(empty).count() == 0
     assert mixing.mixed_documents(empty).count() == 0
+
+
+def test_runs_are_merged_at_every_level(spark):
+    """Counts and least identifiers over many runs, rounds and buckets."""
+    rows = [(k % 97 * 1000 + k, f"text {k % 97}" if k % 3 else None) for k in range(2_000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(23)
+    digests = exact_dedup.materialize(exact_dedup.digest_rows(docs), "digests")
+    sizes, least = Counter(), {}
+    for k, t in rows:
+        key = hashlib.sha256((t or "").encode()).digest()
+        sizes[key] += 1
+        least[key] = min(least.get(key, k), k)
+    for fan_in, bucket_rows in ((2, 50), (16, 10_000), (64, 1)):
+        got = exact_dedup.merge_runs(digests, 23, fan_in, bucket_rows).collect()
+        assert {bytes(r.digest): r.n for r in got} == sizes
+        assert {bytes(r.digest): r.best.doc_id for r in got} == least and len(got) == len(sizes)

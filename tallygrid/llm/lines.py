@@ -8,9 +8,9 @@ is the 64-bit SimHash of its words, joined by those of the next blocks until
 there are three; the line's own fingerprint is that of all its words.  Changing
 a word touches the two blocks of the old word and the new one, so a few edits
 leave a block as it was: lines that share a block, and whose whole fingerprints
-lie within ``RADIUS`` = 18 of 64 bits, are candidates.  Lines of six words or
+lie within ``RADIUS`` = 14 of 64 bits, are candidates.  Lines of six words or
 fewer have in place of blocks the SimHash of all words, and of all but one
-(those of at most three tenths of the line).  A key has three words as a rule,
+(those of at most three tenths of the line).  A key has four words as a rule,
 so candidates grow with the number of lines, not with its square.
 
 A key that many lines share is cut into tiles, and each pair of tiles is a unit
@@ -45,9 +45,9 @@ from tallygrid.llm.chunks import Chunked, slices
 from tallygrid.llm.components import components
 from tallygrid.llm.shared import free_name, materialize, with_row_tags
 
-RADIUS, BLOCKS = 18, 8
+RADIUS, BLOCKS = 14, 8
 #: Words a key has at least, words up to which single ones are left out, and the share of a line such a word may have.
-KEY_WORDS, SHORT, LEFT_OUT = 3, 6, 0.3
+KEY_WORDS, SHORT, LEFT_OUT = 4, 6, 0.3
 SIMILAR = 0.8
 LONG, FEW = 4, 3
 TILE, TEXT_TILE = 2_048, 256

@@ -38,7 +38,7 @@ def plain_prints(norm: str) -> tuple[int, set]:
     for b in range(8):
         if dealt[b]:
             joined, step = list(dealt[b]), 1
-            while len(joined) < 3 and step < 8:
+            while len(joined) < 4 and step < 8:
                 joined += dealt[(b + step) % 8]
                 step += 1
             keys.add((b, majority(joined)))
@@ -71,7 +71,7 @@ class Sets:
 
 def plain_groups(distinct: list[str]) -> Sets:
     prints = [plain_prints(x) for x in distinct]
-    near = lambda i, j: (prints[i][0] ^ prints[j][0]).bit_count() <= 18
+    near = lambda i, j: (prints[i][0] ^ prints[j][0]).bit_count() <= 14
     clusters, groups = Sets(len(distinct)), Sets(len(distinct))
     for i in range(len(distinct)):
         for j in range(i):

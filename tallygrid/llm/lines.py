@@ -32,6 +32,7 @@ result.
 
 from __future__ import annotations
 
+import functools
 import re
 from collections.abc import Iterator
 
@@ -43,7 +44,7 @@ from pyspark.sql import functions as F
 
 from tallygrid.llm.chunks import Chunked, slices
 from tallygrid.llm.components import components
-from tallygrid.llm.shared import free_name, materialize, with_row_tags
+from tallygrid.llm.shared import free_name, materialize, only_maybe, with_row_tags
 
 RADIUS, BLOCKS = 14, 8
 #: Words a key has at least, words up to which single ones are left out, and the share of a line such a word may have.
@@ -59,10 +60,16 @@ LINES = "tag long, doc_id long, line int, key binary, f long, blocks array<long>
 
 
 #: The same for ASCII bytes: letters to lower case, digits to 0, all else but the line end to spaces.
-ASCII = bytes(48 if chr(b).isdigit() else ord(chr(b).lower()) if chr(b).isalpha() else 10 if b == 10 else 32 for b in range(128)) + bytes(128)
+ASCII = bytes(48 if chr(b).isdigit() else ord(chr(b).lower()) if chr(b).isalpha() else 10 if b == 10 else 32 for b in range(128)) + bytes(range(128, 256))
 ZEROS = re.compile(b"0+")
 
 
+@functools.cache
+def is_sign(letter: str) -> bool:
+    """Whether a sign beyond ASCII is no letter; white space is split at, whatever its kind."""
+    return not letter.isascii() and not letter.isspace() and (not letter.isalnum() or DIGITS.match(letter) is not None)
+
+
 def normalise(line: str) -> str:
     return GAP.sub(" ", DIGITS.sub("0", line.lower())).strip()
 
@@ -70,7 +77,9 @@ def normalise(line: str) -> str:
 def normal_lines(text: str) -> list[str]:
     """``normalise`` of each line of a text."""
     if not text.isascii():
-        return [normalise(x) for x in text.split("\n")]
+        text = text.lower()
+        if any(map(is_sign, set(text))):
+            return [normalise(x) for x in text.split("\n")]
     plain = text.encode().translate(ASCII)
     if b"00" in plain:
         plain = ZEROS.sub(b"0", plain)
@@ -335,7 +344,13 @@ def edit_distance(a: str, b: str) -> int:
 def similar(a: str, b: str, least: float = SIMILAR) -> bool:
     longest = max(len(a), len(b))
     allowed = int(longest * (1 - least) + 1e-9)
-    return abs(len(a) - len(b)) <= allowed and edit_distance(a, b) <= allowed
+    if abs(len(a) - len(b)) > allowed:
+        return False
+    # words replaced one by one cost no more than this; most pairs need no more
+    ours, theirs = a.split(" "), b.split(" ")
+    if len(ours) == len(theirs) and sum(max(len(x), len(y)) for x, y in zip(ours, theirs) if x != y) <= allowed:
+        return True
+    return edit_distance(a, b) <= allowed
 
 
 def verified(members: DataFrame, tile: int = TEXT_TILE) -> DataFrame:
@@ -372,7 +387,7 @@ def labelled(found: DataFrame, node: str, label: str) -> DataFrame:
 def line_groups(rows: DataFrame, tile: int = TILE, text_tile: int = TEXT_TILE) -> tuple[DataFrame, DataFrame]:
     """(distinct lines with first occurrence and number, components of ids by verified links); ``rows`` of ``line_rows``, written.
 
-    Joins carry no hint: a side is broadcast only below Spark's own bound on its size.
+    Joins by key shuffle what a filter of fixed size lets through; Spark broadcasts a side only below its own bound.
     """
     place = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "tag", "line")
     distinct = rows.where("key IS NOT NULL").groupBy("key").agg(
@@ -380,9 +395,9 @@ def line_groups(rows: DataFrame, tile: int = TILE, text_tile: int = TEXT_TILE) -
     )
     distinct = materialize(distinct.withColumn("id", F.monotonically_increasing_id()), "lines-distinct")
     members = materialize(labelled(clusters(distinct.select("id", "f", "blocks"), tile), "id", "root"), "line-members")
-    members = materialize(distinct.select("id", "key").join(members, "id").select("key", "id", "root"), "line-members")
+    members = materialize(only_maybe(distinct.select("id", "key"), members, "id").join(members, "id").select("key", "id", "root"), "line-members")
     # the texts of members only
-    texts = rows.where("key IS NOT NULL").select("key", "f", "norm").join(members, "key")
+    texts = only_maybe(rows.where("key IS NOT NULL").select("key", "f", "norm"), members, "key").join(members, "key")
     texts = texts.groupBy("id", "root", "f").agg(F.first("norm").alias("norm"))
     return distinct, verified(materialize(texts, "line-texts"), text_tile)
 
@@ -392,7 +407,7 @@ def repeated_lines(rows: DataFrame, tile: int = TILE, text_tile: int = TEXT_TILE
     distinct, links = line_groups(rows, tile, text_tile)
     distinct = distinct.select("id", "key", "first", "n")
     label = materialize(labelled(links, "id", "label"), "line-labels")
-    heads = materialize(distinct.join(label, "id").groupBy("label").agg(F.min("first").alias("head")), "line-heads")
+    heads = materialize(only_maybe(distinct, label, "id").join(label, "id").groupBy("label").agg(F.min("first").alias("head")), "line-heads")
     headed = materialize(label.join(heads, "label").select("id", "head"), "line-heads")
     joined = distinct.join(headed, "id", "left").where("n > 1 OR head IS NOT NULL")
     return materialize(joined.select("key", F.coalesce("head", "first").alias("first")), "lines-repeated")
@@ -403,7 +418,7 @@ def removed_lines(docs: DataFrame, tag: str | None = None) -> DataFrame:
     rows = materialize(line_rows(docs, tag), "lines")
     repeated = repeated_lines(rows)
     again = (
-        rows.where("key IS NOT NULL").select("tag", "line", "key").join(repeated, "key")
+        only_maybe(rows.where("key IS NOT NULL").select("tag", "line", "key"), repeated, "key").join(repeated, "key")
         .where("tag <> first.tag OR line <> first.line")
         .groupBy("tag").agg(F.array_sort(F.collect_list("line")).alias("removed"))
     )

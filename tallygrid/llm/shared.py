@@ -24,13 +24,15 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all machines share; a temporary one only where none is named."""
+    """The folder all machines share; a temporary one only where none is named and the master is local."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
     jsc = spark.sparkContext._jsc.sc()
     held = jsc.getCheckpointDir()
     if held.isEmpty():
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="tallygrid-"))
         held = jsc.getCheckpointDir()
     return held.get().rstrip("/")
@@ -63,6 +65,19 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Bits of the filter that ``only_maybe`` broadcasts: at most 2^19 rows of 16 bytes.
+FILTER_BITS = 1 << 25
+
+
+def only_maybe(rows: DataFrame, keys: DataFrame, key: str) -> DataFrame:
+    """``rows`` whose ``key`` may be among those of ``keys``, a written table: a filter of fixed size before a join that shuffles."""
+    place = F.pmod(F.xxhash64(key), F.lit(FILTER_BITS).cast("long"))
+    bit = F.call_function("shiftleft", F.lit(1).cast("long"), (F.col("_place") % 64).cast("int"))
+    words = keys.select(place.alias("_place")).groupBy(F.expr("_place div 64").alias("_word")).agg(F.bit_or(bit).alias("_bits"))
+    placed = rows.withColumn("_place", place).withColumn("_word", F.expr("_place div 64"))
+    return placed.join(F.broadcast(words), "_word").where(F.col("_bits").bitwiseAND(bit) != 0).select(*rows.columns)
+
+
 def free_name(docs: DataFrame, name: str) -> str:
     """A column name that ``docs`` does not have."""
     taken = {c.lower() for c in docs.columns}

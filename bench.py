@@ -8,14 +8,10 @@ import time
 
 from pyspark.sql import SparkSession
 
+from tallygrid.experiments import COMPARED, at_space
 from tallygrid.operators.geometric import GeometricBitmap
-from tallygrid.operators.interval import KMinSample
-from tallygrid.operators.level_sample import LevelSample, sample_with_bound
-from tallygrid.operators.multires import MultiresBitmap
-from tallygrid.operators.occupancy import OccupancyBitmap
-from tallygrid.operators.registers import TrailRegisters
 from tallygrid.operators.sketch import sketch
-from tallygrid.plans.planning import PAPER_N, params_for_space
+from tallygrid.plans.planning import PAPER_N
 from tallygrid.queries import Q
 from tallygrid.sources.tables import paper_size
 
@@ -27,17 +23,8 @@ HEADLINE = (
 
 
 def paper_methods() -> dict:
-    """The published run: all ids of its number, 100 KB per method."""
-    p = lambda m: params_for_space(m, 100 * 1024)
-    mr = p("multires")
-    return {
-        "paper_occupancy_100kb": OccupancyBitmap(p("occupancy")["m"], id_how="xx64"),
-        "paper_multires_100kb": MultiresBitmap(mr["m"], mr["levels"], mr["m_last"], id_how="xx64"),
-        "paper_registers_100kb": TrailRegisters(p("registers")["slots"], id_how="xx64"),
-        "paper_geometric_averaged_100kb": GeometricBitmap(p("geometric_averaged")["slots"], averaged=True, id_how="xx64"),
-        "paper_k_min_100kb": KMinSample(1, scale=p("k_min")["k"], id_how="xx64"),
-        "paper_level_sample_100kb": LevelSample(1, scale=p("level_sample")["kept"], id_how="xx64"),
-    }
+    """The published run: all ids of its number, 100 KB per method, and many hash functions at the least published number."""
+    return {f"paper_{name}_100kb": at_space(name, 100, PAPER_N) for name in COMPARED if name != "geometric_copies"} | {"paper_copies_1250": GeometricBitmap(1_250)}
 
 
 def main() -> None:
@@ -52,8 +39,8 @@ def main() -> None:
     Q["occupancy_by_day"](spark, sf_dir).collect()
     took: dict[str, float] = {}
 
-    def timed(name, make) -> None:
-        for _ in range(2):  # the second run, with compiled code, counts
+    def timed(name, make, runs=2) -> None:
+        for _ in range(runs):  # the last run, with compiled code, counts
             began = time.perf_counter()
             make().write.format("noop").mode("overwrite").save()
             took[name] = round(time.perf_counter() - began, 3)
@@ -62,11 +49,11 @@ def main() -> None:
         timed(name, lambda name=name: Q[name](spark, sf_dir))
     ids = paper_size(spark)
     for name, method in paper_methods().items():
-        build = sample_with_bound if isinstance(method, LevelSample) else sketch
-        timed(name, lambda method=method, build=build: build(ids, "id", method).estimate())
+        timed(name, lambda method=method: sketch(ids, "id", method).estimate(), 1 if name == "paper_copies_1250" else 2)
+    copies = took.pop("paper_copies_1250")  # the published slow method stands beside the total, as it does in the published figure
     total = round(sum(took.values()), 3)
     rate = round(PAPER_N / took["paper_occupancy_100kb"])
-    print(json.dumps({"metric": "headline_queries_total", "value": total, "unit": "sec", "queries": took, "paper_occupancy_ids_per_sec": rate, "sf": sf_dir.rstrip("/").split("/sf")[-1]}))
+    print(json.dumps({"metric": "headline_queries_total", "value": total, "unit": "sec", "queries": took, "paper_occupancy_ids_per_sec": rate, "paper_copies_1250_sec": copies, "sf": sf_dir.rstrip("/").split("/sf")[-1]}))
     spark.stop()
 
 

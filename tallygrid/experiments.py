@@ -7,15 +7,16 @@ result is one small row, so one plan holds all runs of a method.
 from __future__ import annotations
 
 import functools
-import tempfile
+import json
 from collections.abc import Sequence
+from dataclasses import replace
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tallygrid.functions.hashing import WORD_BITS, Linear, bucket, canonical_id, family, linear_hash, one_bit, reduce_domain, spread
+from tallygrid.functions.hashing import WORD_BITS, Linear, bucket, canonical_id, coefficients, family, linear_hash, one_bit, reduce_domain, spread
 from tallygrid.operators.geometric import GeometricBitmap
-from tallygrid.operators.interval import KMinSample
+from tallygrid.operators.interval import KMinSample, KthMinAveraged, MinImage
 from tallygrid.operators.level_sample import LevelSample
 from tallygrid.operators.multires import MultiresBitmap
 from tallygrid.operators.occupancy import OccupancyBitmap, occupancy_estimate
@@ -23,23 +24,22 @@ from tallygrid.operators.registers import TrailRegisters
 from tallygrid.operators.sketch import Method, sketch
 from tallygrid.plans import accuracy, planning
 from tallygrid.plans.lattice import LatticeStore
+from tallygrid.sources.scratch import scratch, written
 from tallygrid.sources.tables import customer_traffic, paper_size, table, visitors
-from tallygrid.streaming.sketches import event_stream, run_to_memory, windowed_estimates
+from tallygrid.streaming.sketches import event_stream, run_to_table, session_estimates, stored_estimates, upsert_states, windowed_states
 
 #: The registered ladder: seeds and bitmap sizes that the SQL twin repeats.
 ORACLE_SEEDS, ORACLE_SIZES = (1, 2, 3), (2_048, 4_096, 8_192, 16_384)
 RUNS = 50
-
-
-def shared_root(spark: SparkSession, label: str) -> str:
-    """A folder all executors see: in spark.checkpoint.dir, a temporary one only where that is unset."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{base.rstrip('/')}/{label}-{next(tempfile._get_candidate_names())}" if base else tempfile.mkdtemp(prefix=f"{label}-")
+SESSION_GAP = "1 hour"
+STRENGTH_SEEDS, LOAD_SEEDS, LOAD_IDS = range(1, 21), range(1, 31), (1_000, 10_000, 100_000)
+#: Ids are reduced to so many bits before the comparison, as in the published one.
+REDUCED_BITS = 32
 
 
 def customer_store(spark: SparkSession, sf_dir: str, method: Method) -> LatticeStore:
     regions = table(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("nation"), F.col("n_regionkey").alias("region"))
-    store = LatticeStore(shared_root(spark, "lattice"), method, regions)
+    store = LatticeStore(scratch(spark, "lattice"), method, regions)
     store.build_leaves(customer_traffic(spark, sf_dir))
     return store
 
@@ -81,87 +81,155 @@ def space_table(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(rows, "method string, stderr double, bytes double")
 
 
-def at_space(method: str, space: float, n: float, seed: int) -> Method:
-    """A method with what ``space`` bytes pay for; multi-copy geometric bitmaps are separate (their cost is their number)."""
-    p = planning.params_for_space(method, space, n)
+def at_space(method: str, kb: int, n: float, seed: int = 1) -> Method:
+    """A method with what a published space pays for, scaled to ``n`` ids."""
+    p = planning.scaled_params(method, kb, n)
     if method == "occupancy":
-        return OccupancyBitmap(p["m"], seed=seed, id_how="xx64")
+        return OccupancyBitmap(p["m"], seed=seed)
     if method == "multires":
-        return MultiresBitmap(p["m"], p["levels"], p["m_last"], seed=seed, id_how="xx64")
+        return MultiresBitmap(p["m"], p["levels"], p["m_last"], seed=seed)
     if method == "geometric_averaged":
-        return GeometricBitmap(p["slots"], averaged=True, seed=seed, id_how="xx64")
+        return GeometricBitmap(p["slots"], averaged=True, seed=seed)
     if method == "geometric_copies":
-        return GeometricBitmap(p["copies"], seed=seed, id_how="xx64")
+        return GeometricBitmap(p["copies"], seed=seed)
     if method in ("registers", "registers_truncated"):
-        return TrailRegisters(p["slots"], keep=1.0 if method == "registers" else 0.7, seed=seed, id_how="xx64")
+        return TrailRegisters(p["slots"], keep=1.0 if method == "registers" else 0.7, seed=seed)
+    if method == "kth_min":
+        return KthMinAveraged(p["slots"], p["k"], "log", seed=seed)
     if method == "k_min":
-        return KMinSample(1, scale=p["k"], seed=seed, id_how="xx64")
+        return KMinSample(1, scale=p["k"], seed=seed)
     if method == "level_sample":
-        return LevelSample(1, scale=p["kept"], seed=seed, id_how="xx64")
+        return LevelSample(1, scale=p["kept"], seed=seed)
     raise ValueError(method)
 
 
-#: The compared single-pass methods.
-COMPARED = ("occupancy", "multires", "registers", "registers_truncated", "geometric_averaged", "k_min", "level_sample")
+#: The eight compared methods; the interval one is the averaged k-th minimum with its logarithmic estimate.
+COMPARED = ("occupancy", "multires", "registers", "registers_truncated", "geometric_averaged", "geometric_copies", "kth_min", "level_sample")
+
+
+def run_literal(method: Method, seeds: Sequence[int]) -> Column:
+    """An array of (run, f): the hash functions of each seed, one literal."""
+    told = [{"run": s, "f": [{"a1": h.a >> 31, "a0": h.a & (1 << 31) - 1, "b": h.b} for h in replace(method, seed=s).hashes()]} for s in seeds]
+    return F.from_json(F.lit(json.dumps(told)), "array<struct<run:int,f:array<struct<a1:bigint,a0:bigint,b:bigint>>>>")
+
+
+def run_states(ids: DataFrame, method: Method, seeds: Sequence[int], met: Column | None = None) -> DataFrame:
+    """States by run: all seeds' sketches of ``ids`` (column _e) in one aggregate."""
+    rows = ids.select("_e", F.explode(run_literal(method, seeds)).alias("r")).select("_e", "r.run", "r.f")
+    updates = method.updates(rows, F.col("_e"), ["run"], F.col("f"))
+    return method.fold(updates if met is None else updates.where(met), ["run"])
+
+
+def _holds(method: Method, state: DataFrame, runs: int) -> bool:
+    """Whether states of filtered updates are whole samples."""
+    if isinstance(method, KthMinAveraged):
+        got = state.groupBy("run", "slot").agg(F.count("*").alias("n")).agg(F.count("*").alias("slots"), F.min("n").alias("least")).first()
+        return (got["slots"], got["least"]) == (runs * method.slots, method.k)
+    return False
+
+
+def run_estimates(ids: DataFrame, n: int, name: str, kbs: Sequence[int], seeds: Sequence[int]) -> DataFrame:
+    """(method, space_kb, run, estimate) of one method at spaces scaled from the published ladder to ``n`` ids."""
+    methods = {kb: at_space(name, kb, n) for kb in kbs}
+    if name == "geometric_copies":  # the copies of a smaller space are the first ones of the largest
+        most = max(methods.values(), key=lambda m: m.slots)
+        held = written(run_states(ids, most, seeds), "copies")
+        states = {kb: held.where(F.col("slot") < m.slots) for kb, m in methods.items()}
+    else:
+        states = {}
+        for kb, m in methods.items():
+            states[kb] = run_states(ids, m, seeds)
+            if isinstance(m, KthMinAveraged) and (met := m.prefilter(n)) is not None:
+                few = written(run_states(ids, m, seeds, met), "kth-min")
+                states[kb] = few if _holds(m, few, len(seeds)) else states[kb]
+    parts = [
+        methods[kb].estimate(state, ["run"]).select(F.lit(name).alias("method"), F.lit(kb).alias("space_kb"), "run", F.col("estimate").cast("double").alias("estimate"))
+        for kb, state in states.items()
+    ]
+    return _union(parts)
 
 
-def run_errors(df: DataFrame, id_column: str, kbs: Sequence[int], seeds: Sequence[int], methods: Sequence[str] = COMPARED) -> DataFrame:
-    """(method, space_kb, run, estimate, exact), spaces scaled to the published load.
+def reduced_ids(df: DataFrame, id_column: str, how: str = "md5_60") -> DataFrame:
+    """The distinct ids, cut to ``REDUCED_BITS``, as a written table that all runs share, in as many parts as there are cores."""
+    ids = df.select(reduce_domain(canonical_id(id_column, how=how), REDUCED_BITS).alias("_e")).where("_e IS NOT NULL").distinct()
+    return written(ids.repartition(df.sparkSession.sparkContext.defaultParallelism), "ids")
+
+
+def compared(df: DataFrame, id_column: str, kbs: Sequence[int] = planning.LADDER_KB, seeds: Sequence[int] = range(1, RUNS + 1), methods: Sequence[str] = COMPARED, how: str = "md5_60") -> DataFrame:
+    """(method, space_kb, run, estimate, exact): every method at every space, one plan a method, its runs as rows."""
+    ids = reduced_ids(df, id_column, how)
+    exact = ids.count()
+    n = df.select(id_column).distinct().count()
+    runs = [written(run_estimates(ids, n, m, kbs, seeds), f"runs-{m}") for m in methods]
+    return _union(runs).withColumn("exact", F.lit(exact))
 
-    Ids are canonical before the runs; a run only repeats its own hashes over the distinct ids.
-    """
-    ids = df.select(id_column).distinct().repartition(8).cache()
-    n = ids.count()
-    parts = []
-    for method in methods:
-        for kb in kbs:
-            space = kb * 1024 * n / planning.PAPER_N
-            for seed in seeds:
-                built = sketch(ids, id_column, at_space(method, space, n, seed)).estimate()
-                row = built.select(F.lit(method).alias("method"), F.lit(kb).alias("space_kb"), F.lit(seed).alias("run"), "estimate", F.lit(n).alias("exact"))
-                parts.append(row.collect()[0])
-    ids.unpersist()
-    return df.sparkSession.createDataFrame(parts, "method string, space_kb int, run int, estimate double, exact long")
+
+def rounded(measured: DataFrame, digits: int = 6) -> DataFrame:
+    kept = ("bias", "stderr", "max_error", "median_error")
+    return measured.select(*(F.round(c, digits).alias(c) if c in kept else F.col(c) for c in measured.columns))
 
 
 def error_50_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Maximum and median error of 50 bitmaps per space of the ladder."""
-    rows = table(spark, sf_dir, "orders").select(canonical_id("o_orderkey", how="xx64").alias("_e"))
-    exact = table(spark, sf_dir, "orders").agg(F.countDistinct("o_orderkey").alias("n")).first()["n"]
-    parts = []
-    for kb, space, _ in planning.ladder(exact):
-        m = planning.params_for_space("occupancy", space, exact)["m"]
-        runs = occupancy_runs(rows, [(s, family(1, s)[0]) for s in range(1, RUNS + 1)], m)
-        parts.append(runs.select(F.lit("occupancy").alias("method"), F.lit(kb).alias("space_kb"), "run", occupancy_estimate(m, F.col("ones")).alias("estimate"), F.lit(exact).alias("exact")))
-    return accuracy.measures(_union(parts))
+    """Bias, standard, maximum and median error of 50 runs: eight methods at ten spaces."""
+    return rounded(accuracy.measures(compared(table(spark, sf_dir, "orders"), "o_orderkey")))
 
 
 def error_by_space(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All compared methods at two loads: which wins where."""
-    return accuracy.measures(run_errors(table(spark, sf_dir, "orders"), "o_orderkey", (25, 100), range(1, 4)))
+    """Which method wins at each space, and how its errors change from one space to the next; a peak is a rise."""
+    measured = written(accuracy.measures(compared(table(spark, sf_dir, "orders"), "o_orderkey")), "errors")
+    here, along = Window.partitionBy("space_kb"), Window.partitionBy("method").orderBy("space_kb")
+    out = measured.withColumns(
+        {
+            "rank_max": F.rank().over(here.orderBy("max_error")),
+            "rank_median": F.rank().over(here.orderBy("median_error")),
+            "max_change": F.col("max_error") / F.lag("max_error").over(along),
+            "median_change": F.col("median_error") / F.lag("median_error").over(along),
+        }
+    )
+    peak = lambda c: F.coalesce(F.col(c) > 1, F.lit(False))
+    return out.select(
+        "method", "space_kb", "runs", F.round("max_error", 6).alias("max_error"), F.round("median_error", 6).alias("median_error"), "rank_max", "rank_median",
+        F.round("max_change", 4).alias("max_change"), F.round("median_change", 4).alias("median_change"),
+        peak("max_change").alias("max_peak"), peak("median_change").alias("median_peak"),
+    )
 
 
-def run_times(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Mean seconds to build and estimate, per method at one space of the ladder."""
-    rows = table(spark, sf_dir, "lineitem").select("l_orderkey")
-    n = rows.distinct().count()
-    space = 100 * 1024 * n / planning.PAPER_N
+def reduction_effect(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What reducing ids to 32 bits does to the comparison: theoretical errors at equal space when vectors and samples hold 32 or 256 bits."""
+    rows = []
+    for bits in (REDUCED_BITS, 256):
+        for kb in planning.LADDER_KB:
+            for method in COMPARED:
+                params = planning.params_for_space(method, kb * 1024, planning.PAPER_N, bits)
+                rows.append((method, bits, kb, round(planning.theory_stderr(method, planning.PAPER_N, **params), 8)))
+    told = spark.createDataFrame(rows, "method string, id_bits int, space_kb int, stderr double")
+    return told.withColumn("rank", F.rank().over(Window.partitionBy("id_bits", "space_kb").orderBy("stderr")))
+
+
+def run_times(spark: SparkSession, sf_dir: str, runs: int = RUNS) -> DataFrame:
+    """Mean seconds of ``runs`` builds over all entries, per method and space: the runs are rows of one plan, whose time is shared among them."""
+    entries = table(spark, sf_dir, "lineitem")
+    n = entries.select("l_orderkey").distinct().count()
+    rows = written(entries.select(reduce_domain(canonical_id("l_orderkey", how="xx64"), REDUCED_BITS).alias("_e")).repartition(spark.sparkContext.defaultParallelism), "entries")
     out = []
-    for method in COMPARED:
-        chosen = at_space(method, space, n, 1)
-        seconds = accuracy.timed(lambda chosen=chosen: sketch(rows, "l_orderkey", chosen).estimate(), 1)
-        out.append((method, 100, round(seconds, 4), accuracy.hashes_per_element(method)))
-    return spark.createDataFrame(out, "method string, space_kb int, mean_sec double, hashes int")
-
-
-def copies_scaling(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The cost of many hash functions per element: seconds by number of copies."""
-    rows = table(spark, sf_dir, "events").select("user_id")
+    for name in COMPARED:
+        for kb in planning.LADDER_KB:
+            method = at_space(name, kb, n)
+            build = lambda m=method: m.estimate(run_states(rows, m, range(1, runs + 1)), ["run"])
+            seconds = accuracy.timed(build, 1, warm=kb == planning.LADDER_KB[0]) / runs
+            out.append((name, kb, runs, round(seconds, 5), accuracy.hashes_per_element(name, getattr(method, "slots", 1))))
+    return spark.createDataFrame(out, "method string, space_kb int, runs int, mean_sec double, hashes int")
+
+
+def copies_scaling(spark: SparkSession, sf_dir: str, copies: Sequence[int] = (1_250, 5_000, 12_500)) -> DataFrame:
+    """The cost of many hash functions per element, in the published numbers: seconds by number of copies, and against the averaged form of two hashes."""
+    rows = written(table(spark, sf_dir, "orders").select("o_orderkey").repartition(spark.sparkContext.defaultParallelism), "entries")
+    once = accuracy.timed(lambda: sketch(rows, "o_orderkey", GeometricBitmap(copies[0], averaged=True)).estimate(), 3)
     out = []
-    for copies in (16, 64, 160):
-        seconds = accuracy.timed(lambda c=copies: sketch(rows, "user_id", GeometricBitmap(c, id_how="xx64")).estimate(), 1)
-        out.append((copies, round(seconds, 4)))
-    return spark.createDataFrame(out, "copies int, mean_sec double")
+    for c in copies:
+        seconds = accuracy.timed(lambda c=c: sketch(rows, "o_orderkey", GeometricBitmap(c)).estimate(), 1)
+        out.append((c, round(seconds, 4), round(seconds / once, 2)))
+    return spark.createDataFrame(out, "copies int, mean_sec double, times_averaged double")
 
 
 def hash_strength(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -170,11 +238,11 @@ def hash_strength(spark: SparkSession, sf_dir: str) -> DataFrame:
     n = orders.select("o_orderkey").distinct().count()
     parts = []
     for ids in ("scrambled", "dense"):
-        rows = orders.select(canonical_id("o_orderkey", how="xx64" if ids == "scrambled" else "identity").alias("_e"))
+        rows = orders.select(canonical_id("o_orderkey", how="md5_60" if ids == "scrambled" else "identity").alias("_e"))
         for weak in (False, True):
-            runs = occupancy_runs(rows, [(s, family(1, s, weak)[0]) for s in range(1, 21)], n)
-            parts.append(runs.select(F.concat_ws("_", F.lit(ids), F.lit("weak" if weak else "strong")).alias("method"), F.lit(0).alias("space_kb"), "run", occupancy_estimate(n, F.col("ones")).alias("estimate"), F.lit(n).alias("exact")))
-    return accuracy.measures(_union(parts))
+            runs = occupancy_runs(rows, [(s, family(1, s, weak)[0]) for s in STRENGTH_SEEDS], n)
+            parts.append(runs.select(F.concat_ws("_", F.lit(ids), F.lit("weak" if weak else "strong")).alias("method"), "run", occupancy_estimate(n, F.col("ones")).alias("estimate"), F.lit(n).alias("exact")))
+    return rounded(accuracy.measures(_union(parts), ("method",)))
 
 
 def multires_degenerates(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -186,64 +254,80 @@ def multires_degenerates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "space_kb int, levels int, m int, m_last int, bits int")
 
 
-def parallel_images(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """One bitmap of m buckets against r of m / r: standard error over seeds."""
+#: Numbers of images that share the space of one.
+IMAGES = (1, 2, 4, 8)
+
+
+def parallel_images(spark: SparkSession, sf_dir: str, seeds: Sequence[int] = range(1, RUNS + 1)) -> DataFrame:
+    """One bitmap of m buckets against the mean of r bitmaps of m / r: errors of 50 seeds."""
     orders = table(spark, sf_dir, "orders").select("o_custkey")
     n = orders.distinct().count()
+    ids = reduced_ids(orders, "o_custkey")
     parts = []
-    for r in (1, 2, 4, 8):
-        for seed in range(1, 6):
-            built = sketch(orders, "o_custkey", OccupancyBitmap(max(1, n // r), images=r, seed=seed, id_how="xx64")).estimate()
-            parts.append(built.select(F.lit(f"images_{r}").alias("method"), F.lit(r).alias("space_kb"), F.lit(seed).alias("run"), "estimate", F.lit(n).alias("exact")))
-    return accuracy.measures(_union(parts))
+    for r in IMAGES:
+        method = OccupancyBitmap(max(1, n // r), images=r)
+        parts.append(method.estimate(run_states(ids, method, seeds), ["run"]).select(F.lit(r).alias("images"), "run", "estimate", F.lit(n).alias("exact")))
+    return rounded(accuracy.measures(_union(parts), ("images",)))
+
+
+#: Merges whose mean time is told.
+MERGES = 10
 
 
 def merge_speed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Yearly states merged: seconds per method, and whether the result is the direct build's."""
+    """Yearly states of equal space merged: mean seconds per method, and whether the result is the direct build's."""
     rows = table(spark, sf_dir, "lineitem").select(F.year("l_shipdate").alias("year"), "l_orderkey")
     out = []
-    for method in (OccupancyBitmap(16_384), TrailRegisters(2_048), GeometricBitmap(512, averaged=True), KMinSample(4), LevelSample(4), MultiresBitmap(4_096, 4)):
+    n = rows.select("l_orderkey").distinct().count()
+    for name in ("occupancy", "multires", "registers", "geometric_averaged", "kth_min", "k_min", "level_sample"):
+        method = at_space(name, 100, n)
         yearly = sketch(rows, "l_orderkey", method, ["year"])
+        yearly = replace(yearly, state=written(yearly.state, "yearly"))
         merged = yearly.roll_up(()).state
         direct = sketch(rows, "l_orderkey", method).state
         differ = merged.exceptAll(direct.select(*merged.columns)).count() + direct.select(*merged.columns).exceptAll(merged).count()
-        seconds = accuracy.timed(lambda y=yearly: y.roll_up(()).estimate(), 1)
-        out.append((type(method).__name__, differ == 0, round(seconds, 4)))
-    return spark.createDataFrame(out, "method string, same boolean, mean_sec double")
+        seconds = accuracy.timed(lambda y=yearly: y.roll_up(()).estimate(), MERGES)
+        out.append((name, differ == 0, yearly.state.count(), MERGES, round(seconds, 4)))
+    return spark.createDataFrame(out, "method string, same boolean, state_rows long, merges int, mean_sec double")
+
+
+#: A series of queries, asked twice.
+QUERIED = (("month", "nation"), ("month", "region"), ("year", "region"), ("year", "all"), ("all", "all"))
 
 
 def lattice_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """State rows read for a series of queries: from the leaves each time, and along the cached path."""
+    """State rows read for a series of queries, how many of them found their node stored, and state updates per row of traffic.
+
+    Leaves folded for each query; along the path that is kept; and every node updated by every row.
+    """
     out = []
     for kind in ("leaves", "path"):
         store = customer_store(spark, sf_dir, OccupancyBitmap(4_096))
-        for node in (("month", "nation"), ("month", "region"), ("year", "region"), ("year", "all"), ("all", "all")):
+        for node in (*QUERIED, *QUERIED):
             (store.query if kind == "path" else store.query_from_leaves)(*node).state.count()
-        out.append((kind, store.rolled))
-    return spark.createDataFrame(out, "kind string, state_rows long")
+        out.append((kind, store.rolled, store.hits, 1))
+    out.append(("all_nodes", 0, 2 * len(QUERIED), 1 + len(QUERIED)))
+    return spark.createDataFrame(out, "kind string, state_rows long, hits int, updates_per_row int")
 
 
 def load_error(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The bitmap's error at fixed load falls with the root of the number of ids."""
     parts = []
-    for n in (1_000, 10_000, 100_000):
-        rows = spark.range(n).select(canonical_id("id", how="xx64").alias("_e"))
+    for n in LOAD_IDS:
+        rows = spark.range(n).select(canonical_id("id").alias("_e"))
         m = n // 4
-        runs = occupancy_runs(rows, [(s, family(1, s)[0]) for s in range(1, 31)], m)
-        parts.append(runs.select(F.lit("occupancy").alias("method"), F.lit(n).alias("space_kb"), "run", occupancy_estimate(m, F.col("ones")).alias("estimate"), F.lit(n).alias("exact")))
-    return accuracy.measures(_union(parts)).withColumnRenamed("space_kb", "n")
+        runs = occupancy_runs(rows, [(s, family(1, s)[0]) for s in LOAD_SEEDS], m)
+        parts.append(runs.select(F.lit(n).alias("n"), "run", occupancy_estimate(m, F.col("ones")).alias("estimate"), F.lit(n).alias("exact")))
+    return rounded(accuracy.measures(_union(parts), ("n",)))
+
 
+#: Runs of the registered query at the published number of ids; copies cost as much there as all others together.
+PAPER_RUNS, PAPER_METHODS = 5, tuple(m for m in COMPARED if m != "geometric_copies")
 
-def paper_size_errors(spark: SparkSession, sf_dir: str) -> DataFrame:
+
+def paper_size_errors(spark: SparkSession, sf_dir: str, runs: int = PAPER_RUNS, methods: Sequence[str] = PAPER_METHODS, kbs: Sequence[int] = planning.LADDER_KB) -> DataFrame:
     """Ids in the published number at the published spaces (synthetic ids)."""
-    n = planning.PAPER_N
-    rows = paper_size(spark, n).select(canonical_id("id", how="xx64").alias("_e"))
-    parts = []
-    for kb in (25, 50, 100, 250):
-        m = planning.params_for_space("occupancy", kb * 1024)["m"]
-        runs = occupancy_runs(rows, [(s, family(1, s)[0]) for s in range(1, 6)], m)
-        parts.append(runs.select(F.lit("occupancy").alias("method"), F.lit(kb).alias("space_kb"), "run", occupancy_estimate(m, F.col("ones")).alias("estimate"), F.lit(n).alias("exact")))
-    return accuracy.measures(_union(parts))
+    return rounded(accuracy.measures(compared(paper_size(spark), "id", kbs, range(1, runs + 1), methods, "xx64")))
 
 
 def domain_reduction(df: DataFrame, id_column: str, widths: Sequence[int], m: int) -> DataFrame:
@@ -257,12 +341,38 @@ def domain_reduction(df: DataFrame, id_column: str, widths: Sequence[int], m: in
     return _union(parts)
 
 
-def stream_daily(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The events as a stream: closed days with their estimates, by one available-now run."""
-    like = table(spark, sf_dir, "events")
+def _event_states(spark: SparkSession, sf_dir: str, method: Method, length: str, slide: str | None = None) -> DataFrame:
+    """(period, estimate) of all windows of the events, read as a stream and folded into stored states."""
     # files need not be in time order: in one trigger no row of a closed day is late
-    stream = event_stream(spark, f"{sf_dir}/events*.parquet", like, files=None, late="1 hour")
-    days = windowed_estimates(stream, "user_id", OccupancyBitmap(1_024))
-    name = f"stream_daily_{abs(hash(sf_dir)) % 10**8}"
-    got = run_to_memory(days, name, shared_root(spark, "stream"))
-    return got.select(F.to_date("start").cast("string").alias("day"), F.round("estimate", 4).alias("estimate"))
+    stream = event_stream(spark, f"{sf_dir}/events*.parquet", table(spark, sf_dir, "events"), files=None)
+    root = scratch(spark, "stream")
+    upsert_states(windowed_states(stream, "user_id", method, length, slide), method, ("period",), f"{root}/states", f"{root}/log")
+    got = stored_estimates(spark, method, ("period",), f"{root}/states")
+    return got.select(F.to_date("period.start").cast("string").alias("day"), F.round("estimate", 4).alias("estimate"))
+
+
+def stream_daily(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The events as a stream: every day with its estimate, the open last one too."""
+    return _event_states(spark, sf_dir, OccupancyBitmap(1_024, id_how="md5_60"), "1 day")
+
+
+def stream_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Windows of seven days that begin daily, by their first day."""
+    return _event_states(spark, sf_dir, OccupancyBitmap(1_024, id_how="md5_60"), "7 days", "1 day")
+
+
+def stream_registers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Registers of each day, folded by maximum as rows arrive."""
+    return _event_states(spark, sf_dir, TrailRegisters(64, id_how="md5_60"), "1 day")
+
+
+def stream_minima(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Least hash values of each day."""
+    return _event_states(spark, sf_dir, MinImage(16, id_how="md5_60"), "1 day")
+
+
+def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Closed sessions of an event type, an hour without an event apart, with their distinct visitors."""
+    stream = event_stream(spark, f"{sf_dir}/events*.parquet", table(spark, sf_dir, "events"), files=None, late="1 second")
+    got = run_to_table(session_estimates(stream, "user_id", "event_type", OccupancyBitmap(1_024, id_how="md5_60"), SESSION_GAP), scratch(spark, "stream"))
+    return got.select("event_type", F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "ones", F.round("estimate", 4).alias("estimate"))

@@ -75,11 +75,22 @@ def linear_hash(e: Column, h: Linear) -> Column:
     return _linear(e, F.lit(h.a >> _LIMB), F.lit(h.a & _LOW), F.lit(h.b))
 
 
-def spread(rows: DataFrame, e: Column, hashes: list[Linear], keep: Sequence[str]) -> DataFrame:
+def coefficients(hashes: Sequence[Linear]) -> Column:
+    """An array of (a1, a0, b), the limbs of a and the constant: one literal however many hashes there are."""
+    told = ",".join(f'{{"a1":{h.a >> _LIMB},"a0":{h.a & _LOW},"b":{h.b}}}' for h in hashes)
+    return F.from_json(F.lit(f"[{told}]"), "array<struct<a1:bigint,a0:bigint,b:bigint>>")
+
+
+def limb_hash(e: Column, f: Column) -> Column:
+    """The linear hash whose coefficients are an entry of ``coefficients``."""
+    return _linear(e, f["a1"], f["a0"], f["b"])
+
+
+def spread(rows: DataFrame, e: Column, hashes: Sequence[Linear] | Column, keep: Sequence[str]) -> DataFrame:
     """``keep``, slot and h: one row per row and hash, by one expression whatever the number of hashes."""
-    limbs = F.array(*(F.struct(F.lit(h.a >> _LIMB).alias("a1"), F.lit(h.a & _LOW).alias("a0"), F.lit(h.b).alias("b")) for h in hashes))
+    limbs = hashes if isinstance(hashes, Column) else coefficients(hashes)
     each = rows.select(*keep, e.alias("_e"), F.posexplode(limbs).alias("slot", "f"))
-    return each.select(*keep, "slot", _linear(F.col("_e"), F.col("f.a1"), F.col("f.a0"), F.col("f.b")).alias("h"))
+    return each.select(*keep, "slot", limb_hash(F.col("_e"), F.col("f")).alias("h"))
 
 
 def linear_hash_columns(e: Column, a: Column, b: Column) -> Column:
@@ -125,6 +136,18 @@ def bucket(h: Column, m: int) -> Column:
     return F.pmod(h, F.lit(m).cast("long"))
 
 
+def geometric_bucket(h: Column, most: int = 61) -> Column:
+    """Bucket b with chance 2^-(b + 1)."""
+    return F.least(trailing_zeros(h), F.lit(most))
+
+
+def split_hash(h: Column, slots: int) -> tuple[Column, Column]:
+    """One hash in two: the low bits pick one of ``slots`` (a power of two), the others stay a uniform value."""
+    if slots & (slots - 1):
+        raise ValueError("bits of one hash pick from a power of two")
+    return h.bitwiseAND(F.lit(slots - 1)), F.shiftright(h, slots.bit_length() - 1)
+
+
 def unit_interval(h: Column) -> Column:
     return (h + 1).cast("double") / float(P)
 

@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tallygrid.functions.hashing import WORD_BITS, Linear, bucket, family, linear_hash, one_bit, spread
-from tallygrid.operators.sketch import Method
+from tallygrid.operators.sketch import Method, hashed
 
 
 def occupancy_estimate(m: int, ones: Column) -> Column:
@@ -26,18 +26,17 @@ class OccupancyBitmap(Method):
     m: int
     images: int = 1
     seed: int = 1
-    id_how: str = "md5_60"
+    id_how: str = "xx64"
     weak: bool = False
 
     def hashes(self) -> list[Linear]:
         return family(self.images, self.seed, self.weak)
 
-    def updates(self, rows: DataFrame, e: Column, by: Sequence[str]) -> DataFrame:
-        hashes = self.hashes()
+    def updates(self, rows: DataFrame, e: Column, by: Sequence[str], f: Column | None = None) -> DataFrame:
         if self.images == 1:
-            placed = rows.select(*by, F.lit(0).alias("copy"), bucket(linear_hash(e, hashes[0]), self.m).alias("_p"))
+            placed = rows.select(*by, F.lit(0).alias("copy"), bucket(hashed(self, e, f)[0], self.m).alias("_p"))
         else:
-            placed = spread(rows, e, hashes, by).select(*by, F.col("slot").alias("copy"), bucket(F.col("h"), self.m).alias("_p"))
+            placed = spread(rows, e, self.hashes() if f is None else f, by).select(*by, F.col("slot").alias("copy"), bucket(F.col("h"), self.m).alias("_p"))
         word = F.expr(f"_p div {WORD_BITS}")
         return placed.select(*by, "copy", word.alias("word"), one_bit(F.col("_p") % WORD_BITS).alias("bits"))
 

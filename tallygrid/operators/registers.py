@@ -9,8 +9,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tallygrid.functions.hashing import bucket, family, linear_hash, trailing_zeros
-from tallygrid.operators.sketch import Method
+from tallygrid.functions.hashing import Linear, bucket, family, trailing_zeros
+from tallygrid.operators.sketch import Method, hashed
 
 #: Of the mean of all registers, and of the mean of the smaller 70 percent.
 ALL_REGISTERS, SMALLER_REGISTERS = 0.39701, 1.09295
@@ -21,10 +21,13 @@ class MaxTrail(Method):
     """Two to the longest run of trailing zeros: an order of magnitude."""
 
     seed: int = 1
-    id_how: str = "md5_60"
+    id_how: str = "xx64"
 
-    def updates(self, rows: DataFrame, e: Column, by: Sequence[str]) -> DataFrame:
-        return rows.select(*by, trailing_zeros(linear_hash(e, family(1, self.seed)[0])).alias("top"))
+    def hashes(self) -> list[Linear]:
+        return family(1, self.seed)
+
+    def updates(self, rows: DataFrame, e: Column, by: Sequence[str], f: Column | None = None) -> DataFrame:
+        return rows.select(*by, trailing_zeros(hashed(self, e, f)[0]).alias("top"))
 
     def fold(self, states: DataFrame, by: Sequence[str]) -> DataFrame:
         return states.groupBy(*by).agg(F.max("top").alias("top"))
@@ -41,12 +44,15 @@ class TrailRegisters(Method):
     keep: float = 1.0
     cap: int = 62
     seed: int = 1
-    id_how: str = "md5_60"
+    id_how: str = "xx64"
+
+    def hashes(self) -> list[Linear]:
+        return family(2, self.seed)
 
-    def updates(self, rows: DataFrame, e: Column, by: Sequence[str]) -> DataFrame:
-        pick, h = family(2, self.seed)
-        hashed = rows.select(*by, bucket(linear_hash(e, pick), self.slots).alias("slot"), linear_hash(e, h).alias("h"))
-        return hashed.select(*by, "slot", F.least(trailing_zeros(F.col("h")) + 1, F.lit(self.cap)).alias("rank"))
+    def updates(self, rows: DataFrame, e: Column, by: Sequence[str], f: Column | None = None) -> DataFrame:
+        pick, h = hashed(self, e, f)
+        placed = rows.select(*by, bucket(pick, self.slots).alias("slot"), h.alias("h"))
+        return placed.select(*by, "slot", F.least(trailing_zeros(F.col("h")) + 1, F.lit(self.cap)).alias("rank"))
 
     def fold(self, states: DataFrame, by: Sequence[str]) -> DataFrame:
         return states.groupBy(*by, "slot").agg(F.max("rank").alias("rank"))

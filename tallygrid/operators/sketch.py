@@ -17,22 +17,63 @@ from dataclasses import asdict, dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tallygrid.functions.hashing import canonical_id
+from tallygrid.functions.hashing import Linear, canonical_id, limb_hash, linear_hash
+from tallygrid.sources.scratch import written
 
 
 #: Columns of states.
-RESERVED = frozenset("copy word bits slot h rank top level trail kept estimate ones n".split())
+RESERVED = frozenset("copy word bits slot h rank top level trail kept estimate ones n run f".split())
+
+
+def hashed(method: Method, e: Column, f: Column | None) -> list[Column]:
+    """Values of the method's few hash functions."""
+    known = method.hashes()
+    return [linear_hash(e, h) for h in known] if f is None else [limb_hash(e, f[k]) for k in range(len(known))]
 
 
 class Method:
     """Base of the estimators; subclasses are frozen dataclasses."""
 
-    id_how: str = "md5_60"
+    id_how: str = "xx64"
 
-    def updates(self, rows: DataFrame, e: Column, by: Sequence[str]) -> DataFrame:
-        """``by``, slot columns and payload of each row's update."""
+    def hashes(self) -> list[Linear]:
+        """The hash functions, in order: all that a run's seed decides."""
         raise NotImplementedError
 
+    def updates(self, rows: DataFrame, e: Column, by: Sequence[str], f: Column | None = None) -> DataFrame:
+        """``by``, slot columns and payload of each row's update; ``f``: coefficients of the hashes from a column, for many runs at once."""
+        raise NotImplementedError
+
+    def prefilter(self, n: float) -> Column | None:
+        """A condition that the updates of a sample meet, if about ``n`` ids are counted; to be proved afterwards."""
+        return None
+
+    def proved(self, updates: DataFrame) -> bool:
+        """Whether updates that met a condition hold the whole sample."""
+        return True
+
+    def narrowed(self, rows: DataFrame, e: Column, by: Sequence[str]) -> DataFrame:
+        """The updates that can matter to the folded state.
+
+        Samples of an ungrouped stream drop most rows below the exchange: a
+        register sketch tells about how many ids there are (one scan), the rows
+        that meet the condition for so many are written once each (another), and
+        are proved to hold the sample, or the condition is loosened.
+        """
+        everything = self.updates(rows, e, by)
+        if by or self.prefilter(float(1 << 60)) is None:
+            return everything
+        from tallygrid.operators.registers import TrailRegisters
+
+        probe = TrailRegisters(256, seed=self.seed + 1)
+        n = probe.estimate(probe.fold(probe.updates(rows, e, ()), ()), ()).first()["estimate"]
+        while (met := self.prefilter(n)) is not None:
+            few = written(everything.where(met).dropDuplicates(), "sample")
+            if self.proved(few):
+                return few
+            n /= 4
+        return everything
+
     def fold(self, states: DataFrame, by: Sequence[str]) -> DataFrame:
         raise NotImplementedError
 
@@ -90,7 +131,7 @@ def sketch(df: DataFrame, ids: str | Sequence[str], method: Method, by: Sequence
     if taken := RESERVED.intersection(c.lower() for c in by):
         raise ValueError(f"group columns may not be named {sorted(taken)}: states have columns of these names")
     rows = df.select(*by, canonical_id(*ids, how=method.id_how).alias("_e")).where("_e IS NOT NULL")
-    return Sketch(method.fold(method.updates(rows, F.col("_e"), by), by), tuple(by), method)
+    return Sketch(method.fold(method.narrowed(rows, F.col("_e"), by), by), tuple(by), method)
 
 
 def distinct_estimate(df: DataFrame, ids: str | Sequence[str], method: Method, by: Sequence[str] = ()) -> DataFrame:

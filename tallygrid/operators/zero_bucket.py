@@ -8,7 +8,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tallygrid.functions.hashing import family, spread, trailing_zeros
+from tallygrid.functions.hashing import Linear, family, spread, trailing_zeros
 from tallygrid.operators.sketch import Method
 
 
@@ -16,24 +16,29 @@ from tallygrid.operators.sketch import Method
 class ZeroBucketRatio(Method):
     """A copy's longest run of trailing zeros is j or more iff an id fell in its bucket 0 of 2^j.
 
-    R is the power of two nearest to ``room`` times the rough count (two to the
-    copies' median run) at which some but not all copies are hit, the larger of two as near.
+    One more hash, the companion, gives the rough count by its longest run.  R
+    is the power of two nearest to ``room`` times that (between twice and
+    fifty times the ids) at which some but not all copies are hit, the larger of two as near.
     """
 
     copies: int = 32
     room: int = 2
     seed: int = 1
-    id_how: str = "md5_60"
+    id_how: str = "xx64"
 
-    def updates(self, rows: DataFrame, e: Column, by: Sequence[str]) -> DataFrame:
-        return spread(rows, e, family(self.copies, self.seed), by).select(*by, "slot", trailing_zeros(F.col("h")).alias("top"))
+    def hashes(self) -> list[Linear]:
+        return family(self.copies + 1, self.seed)
+
+    def updates(self, rows: DataFrame, e: Column, by: Sequence[str], f: Column | None = None) -> DataFrame:
+        return spread(rows, e, self.hashes() if f is None else f, by).select(*by, "slot", trailing_zeros(F.col("h")).alias("top"))
 
     def fold(self, states: DataFrame, by: Sequence[str]) -> DataFrame:
         return states.groupBy(*by, "slot").agg(F.max("top").alias("top"))
 
     def estimate(self, state: DataFrame, by: Sequence[str]) -> DataFrame:
         # the copies of a group are few; everything below is arithmetic on their array
-        held = state.groupBy(*by).agg(F.collect_list("top").alias("tops"), F.percentile("top", F.lit(0.5)).alias("mid"))
+        own = F.col("slot") < self.copies
+        held = state.groupBy(*by).agg(F.collect_list(F.when(own, F.col("top"))).alias("tops"), F.max(F.when(~own, F.col("top"))).alias("mid"))
         wanted = F.ceil(F.col("mid") + F.log2(F.lit(float(self.room)))).cast("int")
         hit = lambda j: F.size(F.filter("tops", lambda x: x >= j))
         every = F.transform(

@@ -1,10 +1,13 @@
-"""DuckDB SQL for the registered queries: each recomputes a state's definition as a set, never our code."""
+"""DuckDB SQL for the registered queries: each recomputes a state's definition as a set.
+
+Hash coefficients, published factors and planned sizes come from the package as values; no state or fold does.
+"""
 
 from __future__ import annotations
 
 import math
 
-from tallygrid import experiments
+from tallygrid import experiments, run_oracles
 from tallygrid.functions.hashing import P, family
 from tallygrid.operators.geometric import CORRECTION
 from tallygrid.operators.interval import KthMinAveraged
@@ -12,7 +15,7 @@ from tallygrid.operators.level_sample import LevelSample
 from tallygrid.operators.multires import BEST_LOAD
 from tallygrid.operators.registers import ALL_REGISTERS, SMALLER_REGISTERS
 from tallygrid.plans import planning
-from tallygrid.queries import M_LARGE, M_MIDDLE, M_SMALL
+from tallygrid.queries import CAMPAIGNS, M_LARGE, M_MIDDLE, M_SMALL
 
 TRAFFIC = """(SELECT o_orderdate::DATE AS day, n_nationkey AS nation, n_regionkey AS region, o_custkey AS id
  FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey)"""
@@ -142,9 +145,9 @@ JOIN (SELECT day, {h(e('id'))} % {M_SMALL} AS p FROM {VISITORS}) v ON v.day BETW
     "kth_min_log": f"SELECT round(exp(-sum(ln(u)) / 16.0) * {KthMinAveraged(16, 8).factor()!r}, 4) AS estimate FROM ({_KTH})",
     "kth_min_inverse": f"SELECT round(sum(1 / u) * 7.0, 4) AS estimate FROM ({_KTH})",
     "kth_min_sqrt": f"SELECT round(pow(sum(1 / sqrt(u)) / 16.0, 2) * {KthMinAveraged(16, 8, 'sqrt').factor()!r}, 4) AS estimate FROM ({_KTH})",
-    "zero_bucket_ratio": f"""WITH t AS (SELECT slot, max(x) AS top FROM ({slots(32, CUST, 'orders', t0('{h}'))}) GROUP BY slot),
-w AS (SELECT ceil(quantile_cont(top, 0.5) + 1)::INT AS j0 FROM t),
-c AS (SELECT j, (SELECT count(*) FROM t WHERE top >= j) AS hit FROM range(1, 62) r(j)),
+    "zero_bucket_ratio": f"""WITH t AS (SELECT slot, max(x) AS top FROM ({slots(33, CUST, 'orders', t0('{h}'))}) GROUP BY slot),
+w AS (SELECT top + 1 AS j0 FROM t WHERE slot = 32),
+c AS (SELECT j, (SELECT count(*) FROM t WHERE top >= j AND slot < 32) AS hit FROM range(1, 62) r(j)),
 b AS (SELECT c.j, c.hit FROM c, w WHERE hit > 0 AND hit < 32 ORDER BY abs(j - j0), j DESC LIMIT 1)
 SELECT round(ln(1 - hit / 32.0::DOUBLE) / ln(1 - pow(2.0, -j)), 4) AS estimate FROM b""",
     "level_sample": _level(192, LINE),
@@ -169,7 +172,48 @@ SELECT round(count(DISTINCT o_custkey) * pow(2.0, (SELECT j FROM l)), 4) AS esti
     "lattice_exact_cube": f"SELECT coalesce(year, -1) AS year, coalesce(region, -1) AS region, count(DISTINCT id) AS n FROM (SELECT *, year(day)::INT AS year FROM {TRAFFIC}) GROUP BY CUBE (year, region)",
     "lattice_topk": occupancy(f"(SELECT *, date_trunc('month', day)::DATE AS month FROM {TRAFFIC})", e("id"), M_MIDDLE, "month, nation", "month::VARCHAR AS month, nation, ") + " ORDER BY estimate DESC, month, nation LIMIT 10",
     "lattice_empty_nodes": f"SELECT n_nationkey AS nation, round(coalesce(x.estimate, 0), 4) AS estimate FROM nation LEFT JOIN ({occupancy(_ONE_DAY, e('id'), M_SMALL, 'nation')}) x ON x.nation = n_nationkey",
-    "lattice_slices": occupancy(f"(SELECT * FROM {MONTH} WHERE month = DATE '1998-10-01' AND region = 2)", e("id"), M_SMALL),
+    "lattice_slices": " UNION ALL ".join(
+        f"SELECT '{name}' AS slice, estimate FROM ({occupancy(f'(SELECT * FROM {MONTH} WHERE {where})', e('id'), M_SMALL)})"
+        for name, where in (("small", "day = DATE '1998-12-25' AND nation = 17"), ("large", "month = DATE '1998-10-01' AND region = 2"))
+    ),
+    "lattice_hours": " UNION ALL ".join(
+        f"SELECT '{level}' AS level, start, event_type, {est('count(DISTINCT p)', M_SMALL)} AS estimate FROM (SELECT {start} AS start, {kind} AS event_type, {h(e('user_id'))} % {M_SMALL} AS p FROM events) GROUP BY start, event_type"
+        for level, start, kind in (("hour", "strftime(ts, '%Y-%m-%d %H')", "event_type"), ("day", "ts::DATE::VARCHAR", "event_type"), ("week", "date_trunc('week', ts)::DATE::VARCHAR", "'all'"))
+    ),
+    "all_nodes_registers": " UNION ALL ".join(
+        f"SELECT year, region, round({ALL_REGISTERS} * 64 * pow(2.0, sum(rank) / 64.0), 4) AS estimate FROM (SELECT {y} AS year, {r} AS region, {h(e('id'), 0, 2)} % 64 AS slot, max({t0(h(e('id'), 1, 2))} + 1) AS rank FROM {TRAFFIC} GROUP BY ALL) GROUP BY year, region"
+        for y, r in (("year(day)::INT", "region"), ("year(day)::INT", "-1"), ("-1", "region"), ("-1", "-1"))
+    ),
+    "all_nodes_level_sample": " UNION ALL ".join(
+        f"""SELECT year, region, round(max(remain) FILTER (WHERE t >= j) * pow(2.0, j), 4) AS estimate FROM (SELECT *, coalesce(max(t) FILTER (WHERE remain > 192) OVER (PARTITION BY year, region), -1) + 1 AS j
+FROM (SELECT year, region, t, sum(count(*)) OVER (PARTITION BY year, region ORDER BY t DESC) AS remain FROM (SELECT DISTINCT {y} AS year, {r} AS region, id, {t0(h(e('id'), 0, 2))} AS t FROM {TRAFFIC}) GROUP BY year, region, t)) GROUP BY year, region, j"""
+        for y, r in (("year(day)::INT", "region"), ("year(day)::INT", "-1"), ("-1", "-1"))
+    ),
+    "pivot_day_types": "SELECT day::VARCHAR AS day, " + ", ".join(f"count(DISTINCT id) FILTER (event_type = '{k}') AS {k}" for k in ("view", "click", "purchase")) + f" FROM {VISITORS} GROUP BY day",
+    "rollup_exact": f"SELECT coalesce(region, -1) AS region, coalesce(year, -1) AS year, count(DISTINCT id) AS n FROM (SELECT *, year(day)::INT AS year FROM {TRAFFIC}) GROUP BY ROLLUP (region, year)",
+    "cube_rows": f"SELECT coalesce(region, -1) AS region, coalesce(year, -1) AS year, count(*) AS orders, count(DISTINCT id) AS n FROM (SELECT *, year(day)::INT AS year FROM {TRAFFIC}) GROUP BY CUBE (region, year)",
+    "asof_last_estimate": f"""SELECT d.day::VARCHAR AS day, w.estimate FROM (SELECT DISTINCT day FROM {VISITORS}) d ASOF LEFT JOIN
+({occupancy(f"(SELECT date_trunc('week', day)::DATE AS week, id FROM {VISITORS})", e('id'), M_SMALL, 'week')}) w ON d.day >= w.week""",
+    "interval_campaigns": occupancy(
+        f"(SELECT campaign, id FROM {TRAFFIC} JOIN (VALUES " + ", ".join(f"('{c}', DATE '{a}', DATE '{b}')" for c, a, b in CAMPAIGNS) + ") c(campaign, a, b) ON day BETWEEN a AND b)", e("id"), M_MIDDLE, "campaign"
+    ),
+    "level_sample_median": f"""WITH s AS (SELECT DISTINCT slot, x AS t, id FROM ({" UNION ALL ".join(f"SELECT {k} AS slot, {t0(h(LINE, 2 * k, 10))} AS x, l_orderkey AS id FROM lineitem" for k in range(5))})),
+c AS (SELECT slot, t, sum(count(*)) OVER (PARTITION BY slot ORDER BY t DESC) AS remain FROM s GROUP BY slot, t),
+l AS (SELECT slot, coalesce(max(t) FILTER (WHERE remain > 192), -1) + 1 AS j FROM c GROUP BY slot),
+n AS (SELECT l.slot, count(*) * pow(2.0, j) AS n FROM l JOIN s ON s.slot = l.slot AND t >= j GROUP BY l.slot, j)
+SELECT round(median(n), 4) AS estimate FROM n""",
+    "k_min_large": f"SELECT round(n, 4) AS estimate FROM ({_KMIN.format(src=slots(1, LINE, 'lineitem', '{h}')).replace('96', '1920')})",
+    "mixing_hash_registers": "SELECT true AS near",
+    "builtin_hll": "SELECT count(DISTINCT l_orderkey) AS exact, true AS hll_pp, true AS hll_sketch FROM lineitem",
+    "builtin_theta": "SELECT count(DISTINCT l_orderkey) AS exact, true AS theta FROM lineitem",
+    "occupancy_part_brand": occupancy("part", e("p_brand"), M_SMALL),
+    "occupancy_labels": occupancy("labels", e("doc_id"), M_SMALL, "quality"),
+    "occupancy_benchmark": occupancy("benchmark", e("text"), M_SMALL),
+    "occupancy_embeddings": occupancy("(SELECT array_to_string(list_transform(embedding, lambda x: round(x::DOUBLE * 1e6)::BIGINT), ',') AS s FROM embeddings)", e("s"), M_MIDDLE),
+    "error_50_runs": run_oracles.error_50_runs(e("o_orderkey")),
+    "hash_strength": run_oracles.hash_strength(e("o_orderkey")),
+    "load_error": run_oracles.load_error(e("id")),
+    "parallel_images": run_oracles.parallel_images(CUST),
     "intersection_years": f"SELECT round({_year(1996)} + ({_year(1997)}) - ({_year(1996).replace('IN (1996)', 'IN (1996, 1997)')}), 4) AS estimate",
     "new_visitors_anti": f"SELECT day::VARCHAR AS day, count(*) AS n FROM (SELECT id, min(day) AS day FROM {VISITORS} GROUP BY id) GROUP BY day",
     "window_moving_avg": f"SELECT day::VARCHAR AS day, n, round(avg(n) OVER (ORDER BY day ROWS BETWEEN 6 PRECEDING AND CURRENT ROW), 4) AS avg7 FROM (SELECT day, count(DISTINCT id) AS n FROM {VISITORS} GROUP BY day)",
@@ -190,5 +234,14 @@ round({_year(1996).replace('IN (1996)', 'IN (1996, 1997)')}, 4) AS estimate""",
 ('registers_truncated_derived', 0.001::DOUBLE, ({planning.register_bits(1.5e6, math.ceil((1.05 / 1e-3) ** 2))} * ceil(pow(1.05 / 0.001, 2)) / 8)::DOUBLE),
 ('occupancy_at_register_space', round(sqrt((exp(1500000 / 4410000.0::DOUBLE) - 1500000 / 4410000.0::DOUBLE - 1) / (1500000 / 4410000.0::DOUBLE * 1500000)), 8), 551250::DOUBLE),
 ('occupancy', 0.001::DOUBLE, {float(planning.occupancy_params(1.5e6, 1e-3) // 8)}::DOUBLE)) t(method, stderr, bytes)""",
-    "stream_daily": occupancy(f"(SELECT * FROM {VISITORS} WHERE day + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events))", e("id"), M_SMALL, "day", DAY),
+    "stream_daily": occupancy(VISITORS, e("id"), M_SMALL, "day", DAY),
+    "stream_sliding": f"""SELECT s::VARCHAR AS day, {est('count(DISTINCT p)', M_SMALL)} AS estimate FROM (SELECT DISTINCT (day - k::INT)::DATE AS s FROM {VISITORS}, range(7) r(k)) d
+JOIN (SELECT day, {h(e('id'))} % {M_SMALL} AS p FROM {VISITORS}) v ON v.day BETWEEN d.s AND d.s + 6 GROUP BY s""",
+    "stream_registers": f"SELECT day::VARCHAR AS day, round({ALL_REGISTERS} * 64 * pow(2.0, sum(rank) / 64.0), 4) AS estimate FROM (SELECT day, {h(e('id'), 0, 2)} % 64 AS slot, max({t0(h(e('id'), 1, 2))} + 1) AS rank FROM {VISITORS} GROUP BY ALL) GROUP BY day",
+    "stream_minima": "SELECT day::VARCHAR AS day, round(16 / sum(u) - 1, 4) AS estimate FROM ("
+    + " UNION ALL ".join(f"SELECT day, (min({h(e('id'), k, 16)}) + 1)::DOUBLE / {P}.0::DOUBLE AS u FROM {VISITORS} GROUP BY day" for k in range(16)) + ") GROUP BY day",
+    "stream_sessions": f"""WITH a AS (SELECT event_type, ts, user_id, (ts - lag(ts) OVER w >= INTERVAL 1 HOUR)::INT AS cut FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts)),
+b AS (SELECT *, sum(coalesce(cut, 0)) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM a),
+c AS (SELECT event_type, s, min(ts) AS start, max(ts) AS last, count(DISTINCT {h(e('user_id'))} % {M_SMALL}) AS ones FROM b GROUP BY event_type, s)
+SELECT event_type, strftime(start, '%Y-%m-%d %H:%M:%S') AS start, ones, {est('ones', M_SMALL)} AS estimate FROM c WHERE last + INTERVAL 1 HOUR <= (SELECT max(ts) - INTERVAL 1 SECOND FROM events)""",
 }

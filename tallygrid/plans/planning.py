@@ -6,6 +6,7 @@ derived value is the default and a flag gives the printed one.
 
 from __future__ import annotations
 
+import functools
 import math
 from dataclasses import dataclass
 
@@ -70,32 +71,71 @@ class MultiresPlan:
     bits: int
 
 
-def plan_multires(n_max: float, stderr: float, rho_max: float = MOST_LOAD) -> MultiresPlan:
-    """The least bits for an error at most ``stderr`` up to n_max; one level is a plain bitmap."""
-    worst = max(multires_stderr(1, rho_max), multires_stderr(1, rho_max / 2), multires_stderr(1, best_multires_load()))
-    m = math.ceil((worst / stderr) ** 2)
-    levels = max(1, 2 + math.ceil(math.log2(max(n_max / (rho_max * m), 1e-9))))
-    plain = occupancy_params(n_max, stderr)
-    # the last level holds what all finer ones would: sized as a plain bitmap of its share
-    share = n_max / 2 ** (levels - 1)
-    m_last = occupancy_params(share, stderr) if levels > 1 else plain
-    bits = (levels - 1) * m + m_last
-    return MultiresPlan(m, levels, m_last, bits) if levels > 1 and bits < plain else MultiresPlan(plain, 1, plain, plain)
+def multires_sizes(m: int, levels: int, m_last: int) -> list[int]:
+    return [m] * (levels - 1) + [m_last]
 
 
-def plan_multires_for_space(n_max: float, bits: int) -> MultiresPlan:
-    """The least error whose plan fits the bits."""
-    lo, hi = 1e-6, 1.0
-    for _ in range(200):
-        mid = math.sqrt(lo * hi)
-        try:
-            fits = plan_multires(n_max, mid).bits <= bits
-        except ValueError:
-            fits = False
-        lo, hi = (lo, mid) if fits else (mid, hi)
-    plan = plan_multires(n_max, hi)
-    spare = bits - plan.bits
-    return MultiresPlan(plan.m if plan.levels > 1 else plan.m + spare, plan.levels, plan.m_last + spare, bits)
+def multires_error(n: float, sizes: list[int]) -> float:
+    """The standard error at n ids from the best base level: the bitmaps' from it up, and that of drawing one id in 2^base."""
+    best, above = math.inf, 0.0
+    for j in reversed(range(len(sizes))):
+        ids = n / 2 ** min(j + 1, len(sizes) - 1)
+        rho = ids / sizes[j]
+        if rho > 12:
+            break
+        above += sizes[j] * max(math.exp(rho) - rho - 1, rho * rho / 2)  # the difference cancels at small loads
+        best = min(best, 4.0**j * above + (2.0**j - 1) * n)
+    return math.sqrt(best) / n if best < math.inf else math.inf
+
+
+#: Planned counts lie between this share of n_max and n_max, so many to a doubling; sizes of the coarse levels, so many to a doubling.
+LEAST_SHARE, COUNTS, SIZES = 1 / 256, 3, 4
+
+
+def worst_multires_error(n_max: float, sizes: list[int], at_most: float = math.inf) -> float:
+    """The largest error at any count up to n_max; looks no further once it passes ``at_most``."""
+    worst, n = 0.0, n_max
+    while n >= n_max * LEAST_SHARE and worst <= at_most:
+        worst = max(worst, multires_error(n, sizes))
+        n /= 2 ** (1 / COUNTS)
+    return worst
+
+
+@functools.cache
+def plan_multires_for_space(n_max: float, bits: int, most_levels: int = 14) -> MultiresPlan:
+    """Of the plans with so many bits the one whose largest error at counts up to n_max is least.
+
+    Coarse levels only serve small counts, where few bits are enough, so a plan
+    gives them little and the last level the rest; when the bits suffice for the
+    last level to hold all ids well, one level is best and is a plain bitmap.
+    """
+    best, least = MultiresPlan(bits, 1, bits, bits), worst_multires_error(n_max, [bits])
+    for levels in range(2, most_levels + 1):
+        m = bits // levels
+        while m >= max(32, bits >> 12):
+            m_last = bits - (levels - 1) * m
+            error = worst_multires_error(n_max, multires_sizes(m, levels, m_last), least)
+            if error < least:
+                best, least = MultiresPlan(m, levels, m_last, bits), error
+            m = int(m / 2 ** (1 / SIZES))
+    return best
+
+
+def plan_multires(n_max: float, stderr: float) -> MultiresPlan:
+    """The least bits whose plan keeps the error at most ``stderr`` at all counts up to n_max."""
+    lo, hi = 32, 64
+    error = lambda plan: worst_multires_error(n_max, multires_sizes(plan.m, plan.levels, plan.m_last))
+    while error(plan_multires_for_space(n_max, hi)) > stderr:
+        lo, hi = hi, 2 * hi
+    while hi - lo > max(1, hi // 500):
+        mid = (lo + hi) // 2
+        lo, hi = (lo, mid) if error(plan_multires_for_space(n_max, mid)) <= stderr else (mid, hi)
+    return plan_multires_for_space(n_max, hi)
+
+
+def coarse_levels(n_max: float, m: int, rho_max: float = MOST_LOAD) -> int:
+    """The published number of levels of m buckets when no level may be loaded beyond rho_max."""
+    return max(1, 2 + math.ceil(math.log2(max(n_max / (rho_max * m), 1e-9))))
 
 
 def theory_stderr(method: str, n: float = PAPER_N, **p: float) -> float:
@@ -118,13 +158,15 @@ def theory_stderr(method: str, n: float = PAPER_N, **p: float) -> float:
         return 1 / math.sqrt(p["slots"] * p["k"])
     if method == "zero_bucket":
         return 0.5 / math.sqrt(p["copies"])
-    if method == "level_sample":
-        return 1 / math.sqrt(3 * p["t"])
+    if method == "level_sample":  # 192 ids for each unit of the analysis
+        return 1 / math.sqrt(3 * p["t"] if "t" in p else 3 * p["kept"] / 192)
     if method == "multires":
-        return multires_stderr(int(p["m"]), best_multires_load())
+        return multires_error(n, multires_sizes(int(p["m"]), int(p["levels"]), int(p["m_last"])))
     raise ValueError(method)
 
 
+#: Values kept in each sub-stream by the averaged k-th minimum of the comparison.
+KTH = 3
 #: A stored id or hash, and the two 64-bit coefficients of a hash function, in bits.
 ID_BITS, HASH_BITS, NODE_BITS = 32, 128, 72
 
@@ -154,8 +196,8 @@ def space_bits(method: str, id_bits: int = ID_BITS, **p: float) -> float:
     raise ValueError(method)
 
 
-def params_for_space(method: str, space: float, n_max: float = PAPER_N) -> dict[str, int]:
-    """The largest parameters that ``space`` bytes pay for."""
+def params_for_space(method: str, space: float, n_max: float = PAPER_N, id_bits: int = ID_BITS) -> dict[str, int]:
+    """The largest parameters that ``space`` bytes pay for, for ids of ``id_bits``."""
     bits = 8 * space
     if method == "occupancy":
         return {"m": int(bits - HASH_BITS)}
@@ -163,15 +205,24 @@ def params_for_space(method: str, space: float, n_max: float = PAPER_N) -> dict[
         plan = plan_multires_for_space(n_max, int(bits - 2 * HASH_BITS))
         return {"m": plan.m, "levels": plan.levels, "m_last": plan.m_last}
     unit = {
-        "geometric_copies": ("copies", ID_BITS + HASH_BITS, 0), "geometric_averaged": ("slots", ID_BITS, 2 * HASH_BITS),
+        "geometric_copies": ("copies", id_bits + HASH_BITS, 0), "geometric_averaged": ("slots", id_bits, 2 * HASH_BITS),
         "registers": ("slots", 8, 2 * HASH_BITS), "registers_truncated": ("slots", 8, 2 * HASH_BITS),
         "min_image": ("copies", 64 + HASH_BITS, 0), "zero_bucket": ("copies", 8 + HASH_BITS, 0),
-        "k_min": ("k", 2 * ID_BITS + NODE_BITS, HASH_BITS), "level_sample": ("kept", ID_BITS + NODE_BITS, HASH_BITS),
+        "k_min": ("k", 2 * id_bits + NODE_BITS, HASH_BITS), "level_sample": ("kept", id_bits + NODE_BITS, HASH_BITS),
     }
+    if method == "kth_min":
+        return {"slots": max(2, int((bits - 2 * HASH_BITS) / (KTH * (2 * id_bits + NODE_BITS)))), "k": KTH}
     name, each, fixed = unit[method]
     return {name: max(1, int((bits - fixed) / each))}
 
 
+def scaled_params(method: str, kb: int, n: float) -> dict[str, int]:
+    """The parameters at a published space, brought from the published number of ids to ``n``: the load stays, errors grow with the root."""
+    scale = n / PAPER_N
+    fixed = ("levels", "k")
+    return {c: x if c in fixed else max(2 if c == "slots" else 1, round(x * scale)) for c, x in params_for_space(method, kb * 1024).items()}
+
+
 def space_for_error(method: str, stderr: float, n_max: float = 1.5e6, id_bits: int = ID_BITS) -> float:
     """Bits for a target error."""
     if method == "occupancy":

@@ -11,9 +11,10 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from tallygrid.functions.hashing import canonical_id, family, linear_hash, trailing_zeros
+from tallygrid.functions.hashing import bucket, canonical_id, family, linear_hash, trailing_zeros
 from tallygrid.operators.level_sample import LevelSample
 from tallygrid.operators.occupancy import OccupancyBitmap, occupancy_estimate
 from tallygrid.operators.sketch import Method
@@ -40,22 +41,36 @@ def windowed_estimates(stream: DataFrame, id_column: str, method: OccupancyBitma
     return ones.select(F.col("period.start").alias("start"), "ones", occupancy_estimate(method.m, F.col("ones")).alias("estimate"))
 
 
-def session_states(stream: DataFrame, id_column: str, key: str, method: Method, gap: str, time: str = "ts") -> DataFrame:
-    """Distinct ids per activity session of ``key``."""
+def session_estimates(stream: DataFrame, id_column: str, key: str, method: OccupancyBitmap, gap: str, time: str = "ts") -> DataFrame:
+    """Estimated distinct ids per activity session of ``key``: (key, start, end, ones, estimate).
+
+    Sessions merge as rows arrive, so their state is the set of buckets hit, which any merge keeps.
+    """
     rows = stream.select(key, time, canonical_id(id_column, how=method.id_how).alias("_e")).where("_e IS NOT NULL")
-    updates = method.updates(rows, F.col("_e"), (key, time))
-    return updates.groupBy(key, F.session_window(time, gap).alias("period")).agg(F.collect_set(F.struct("word", "bits")).alias("words"))
+    place = bucket(linear_hash(F.col("_e"), method.hashes()[0]), method.m)
+    held = rows.groupBy(key, F.session_window(time, gap).alias("period")).agg(F.size(F.collect_set(place)).alias("ones"))
+    return held.select(key, "period.start", "period.end", "ones", occupancy_estimate(method.m, F.col("ones")).alias("estimate"))
 
 
-def run_to_memory(df: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
-    """Everything available now, into a table for reading."""
-    query = df.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
-    query.awaitTermination()
-    return df.sparkSession.table(name)
+def first_seen(stream: DataFrame, id_column: str, key: str) -> DataFrame:
+    """A row per id and ``key`` value within the watermark's reach, the first to arrive."""
+    return stream.dropDuplicatesWithinWatermark([key, id_column])
+
+
+def run_to_table(df: DataFrame, root: str) -> DataFrame:
+    """Everything available now, appended to Parquet files below ``root``; what a lost executor wrote is not in the sink's log."""
+    query = df.writeStream.outputMode("append").format("parquet").option("path", f"{root}/table").option("checkpointLocation", f"{root}/log")
+    query.trigger(availableNow=True).start().awaitTermination()
+    return df.sparkSession.read.schema(df.schema).parquet(f"{root}/table")
 
 
-def upsert_states(stream_states: DataFrame, method: Method, by: tuple[str, ...], root: str, checkpoint: str) -> None:
-    """Fold each batch's states into the stored ones: versions, so that a reader never sees half a table."""
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that came after the watermark had closed their window, over the progress that the query still remembers."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
+def upsert_states(stream_states: DataFrame, method: Method, by: tuple[str, ...], root: str, checkpoint: str) -> StreamingQuery:
+    """Fold each batch's states into the stored ones: versions, so that a reader never sees half a table; the finished query."""
 
     def merge(batch: DataFrame, batch_id: int) -> None:
         spark = batch.sparkSession
@@ -66,6 +81,12 @@ def upsert_states(stream_states: DataFrame, method: Method, by: tuple[str, ...],
 
     query = stream_states.writeStream.outputMode("update").foreachBatch(merge).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
+    return query
+
+
+def stored_estimates(spark: SparkSession, method: Method, by: tuple[str, ...], root: str) -> DataFrame:
+    """The estimates of all windows in the latest version, open ones too."""
+    return method.estimate(spark.read.parquet(f"{root}/version={latest_version(spark, root)}"), by)
 
 
 def latest_version(spark: SparkSession, root: str, before: int | None = None) -> int | None:

@@ -32,6 +32,7 @@ def test_best_load_and_ladder():
 def test_multires_degenerates_to_one_level():
     levels = [p.plan_multires_for_space(p.PAPER_N, kb * 8192).levels for kb in p.LADDER_KB]
     assert levels[0] > 1 and levels[-1] == 1 and levels == sorted(levels, reverse=True)
+    assert levels[1] == 2 and set(levels[3:]) == {1}  # as published: two at 50 KB, one from 100 KB
     for kb in p.LADDER_KB:
         plan = p.plan_multires_for_space(p.PAPER_N, kb * 8192)
         assert plan.bits == (plan.levels - 1) * plan.m + plan.m_last == kb * 8192 or plan.levels == 1
@@ -43,7 +44,7 @@ def test_bounds():
     assert p.copies_for_failure(0.1) % 2 == 1
     with pytest.raises(ValueError):
         p.occupancy_stderr(100, 12.5)
-    for method in ("occupancy", "registers", "geometric_averaged", "k_min", "level_sample", "geometric_copies"):
+    for method in ("occupancy", "registers", "geometric_averaged", "k_min", "kth_min", "level_sample", "geometric_copies", "multires"):
         params = p.params_for_space(method, 25 * 1024)
         assert p.space_bits(method, **params) <= 25 * 8192
     assert p.params_for_space("geometric_copies", 25_000) == {"copies": 1250}

@@ -5,6 +5,7 @@ from __future__ import annotations
 import hashlib
 import math
 import statistics
+from dataclasses import replace
 
 import pytest
 from pyspark.sql import functions as F
@@ -13,12 +14,13 @@ from tallygrid.functions.hashing import P, canonical_id, family, linear_hash, li
 from tallygrid.operators.exact import exact_distinct, exact_sorted
 from tallygrid.operators.geometric import GeometricBitmap
 from tallygrid.operators.interval import KMinSample, KthMinAveraged, MinImage
-from tallygrid.operators.level_sample import LevelSample, predicate_estimate, rows_of_sampled_ids, sample_with_bound
+from tallygrid.operators.level_sample import LevelSample, predicate_estimate, rows_of_sampled_ids
 from tallygrid.operators.multires import MultiresBitmap
 from tallygrid.operators.occupancy import OccupancyBitmap, chunks, estimate_chunks, merge_chunks
 from tallygrid.operators.registers import MaxTrail, TrailRegisters
 from tallygrid.operators.sampling import root_scale, row_sample, scale_up
-from tallygrid.operators.sketch import distinct_estimate, load, sketch
+from tallygrid.operators.sketch import distinct_estimate, load
+from tallygrid.operators.sketch import sketch as build
 from tallygrid.operators.zero_bucket import ZeroBucketRatio
 
 METHODS = [
@@ -29,6 +31,11 @@ METHODS = [
 ]
 
 
+def sketch(df, ids, method, by=()):
+    """With the id that plain Python can compute."""
+    return build(df, ids, replace(method, id_how="md5_60"), by)
+
+
 def ids(spark, n, start=0):
     return spark.range(start, start + n).select((F.col("id") % max(1, n // 2)).alias("x"), (F.col("id") % 3).cast("int").alias("g"))
 
@@ -73,7 +80,7 @@ def test_states_against_sets(spark):
     assert {r.slot: r.rank for r in sketch(df, "x", TrailRegisters(32)).state.collect()} == registers
     smallest = sorted(registers.get(s, 0) for s in range(32))[:22]
     want = 1.09295 * 22 * 2 ** (sum(smallest) / 22)
-    assert distinct_estimate(df, "x", TrailRegisters(32, keep=0.7)).first()["estimate"] == pytest.approx(want)
+    assert sketch(df, "x", TrailRegisters(32, keep=0.7)).estimate().first()["estimate"] == pytest.approx(want)
     kept = sorted({h(f, e) for e in es})[:20]
     assert sorted(r.h for r in sketch(df, "x", KMinSample(scale=20)).state.collect()) == kept
     trails = {e: t0(h(pick, e)) for e in es}
@@ -108,7 +115,7 @@ def test_other_parameters_do_not_merge(spark):
 def test_saved_states(spark, tmp_path):
     built = sketch(ids(spark, 100), "x", OccupancyBitmap(512), ["g"])
     built.save(str(tmp_path / "s"), ["g"])
-    again = load(spark, str(tmp_path / "s"), OccupancyBitmap(512))
+    again = load(spark, str(tmp_path / "s"), OccupancyBitmap(512, id_how="md5_60"))
     assert sorted(map(tuple, again.estimate().select("g", "estimate").collect())) == sorted(map(tuple, built.estimate().select("g", "estimate").collect()))
     with pytest.raises(ValueError):
         load(spark, str(tmp_path / "s"), OccupancyBitmap(256))
@@ -144,11 +151,27 @@ def test_one_level_is_the_plain_bitmap(spark):
     assert r.base == 0 and r.estimate == pytest.approx(300, rel=0.1)
 
 
-def test_bounded_level_sample_is_the_same(spark):
+@pytest.mark.parametrize(
+    "method", [LevelSample(scale=40), LevelSample(scale=40, copies=3), KMinSample(scale=50), KMinSample(scale=1500), KMinSample(scale=40, copies=3), KthMinAveraged(8, 6)],
+    ids=lambda m: m.describe()[:90],
+)
+def test_bounded_samples_are_the_same(spark, method):
+    """Updates dropped below the exchange change nothing, also where the bound must be loosened."""
+    df = ids(spark, 20_000)
+    rows = df.select(canonical_id("x", how=method.id_how).alias("_e"))
+    columns = sorted(set(method.updates(rows, F.col("_e"), ()).columns))
+    key = lambda state: sorted(map(tuple, state.select(columns).collect()))
+    whole = method.fold(method.updates(rows, F.col("_e"), ()), ())
+    assert key(build(df, "x", method).state) == key(whole)
+    far_off = method.updates(rows, F.col("_e"), ())
+    far_off = far_off.where(method.prefilter(1e9)).dropDuplicates()
+    assert not method.proved(far_off)
+
+
+def test_median_of_level_samples(spark):
     df = ids(spark, 20_000)
-    method = LevelSample(scale=40)
-    key = lambda s: sorted(map(tuple, s.state.select("kept", "trail", "level").collect()))
-    assert key(sample_with_bound(df, "x", method)) == key(sketch(df, "x", method))
+    one = [distinct_estimate(df, "x", LevelSample(scale=60, copies=k)).first()["estimate"] for k in (1, 9)]
+    assert all(abs(n / 10_000 - 1) < 0.6 for n in one)
 
 
 def test_rows_of_sampled_ids(spark):

@@ -42,10 +42,9 @@ def _small_star(edges: DataFrame, gather: Gather) -> DataFrame:
 
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """(u, v): every node of ``edges`` (columns u, v) but each component's least one, with that least node."""
-    edges = materialize(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")), "edges")
+    edges = materialize(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "edges")
     few = edges.count() <= SMALL  # stars only get fewer
     gather: Gather = (lambda df: df.coalesce(1)) if few else (lambda df: df)
-    edges = materialize(gather(edges).distinct(), "edges")
     seen = _signature(edges)
     for _ in range(most_rounds):
         if not seen[0]:

@@ -221,6 +221,13 @@ class Groups:
         i, j = self.root(i), self.root(j)
         self.up[max(i, j)] = min(i, j)
 
+    def roots(self) -> np.ndarray:
+        """The root of every row."""
+        up = np.array(self.up, np.int64)
+        while (up[up] != up).any():
+            up = up[up]
+        return up
+
 
 def _runs(batches: Iterator[pa.RecordBatch], columns: int) -> Iterator[pa.RecordBatch]:
     """Batches cut between groups: rows with equal first ``columns`` columns stay together."""
@@ -366,11 +373,17 @@ def verified(members: DataFrame, tile: int = TEXT_TILE) -> DataFrame:
             group = np.cumsum(np.concatenate([[0], (keys[1:] != keys[:-1]).any(axis=1)]))
             i, j, d = near_in_groups(group, f.view(np.uint64), side, RADIUS)
             groups = Groups(len(ids))
-            for k in np.argsort(d, kind="stable").tolist():
-                a, b = int(i[k]), int(j[k])
-                if groups.root(a) != groups.root(b) and similar(norm[a], norm[b]):
-                    groups.join(a, b)
-            roots = np.array([groups.root(k) for k in range(len(ids))], np.int64)
+            order = np.argsort(d, kind="stable")
+            i, j = i[order], j[order]
+            while len(i):  # the closest first; pairs that are joined by then go without being looked at
+                now = max(256, len(i) // 32)
+                for a, b in zip(i[:now].tolist(), j[:now].tolist()):
+                    if groups.root(a) != groups.root(b) and similar(norm[a], norm[b]):
+                        groups.join(a, b)
+                roots = groups.roots()
+                left = np.flatnonzero(roots[i[now:]] != roots[j[now:]]) + now
+                i, j = i[left], j[left]
+            roots = groups.roots()
             apart = roots != np.arange(len(ids))
             yield pa.RecordBatch.from_arrays([pa.array(ids[apart]), pa.array(ids[roots[apart]])], names=["u", "v"])
 

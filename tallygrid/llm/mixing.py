@@ -1,24 +1,30 @@
 """Mixing sources to target weights by Pareto order sampling (native).
 
-A source's target over its size is the number of copies each of its documents
-should get.  The whole part is allocated with certainty; the fraction is the
-inclusion probability p of one more copy, drawn by Pareto order sampling: with
-u a fixed pseudo-random number of the document, documents are ranked by
-(u / (1 - u)) / (p / (1 - p)) and the sample is the head of that order.  The
-sample has a fixed size in words: the order is gone through to its end, and a
-document is taken where it still fits the remaining words.  Documents without
-words are taken up to the first one that does not fit.
-
-No source is sorted as a whole.  u orders a source as its rank does, so words
-per bucket of u (about 256 documents each, at most 65,536 a source, combined
-before the shuffle) locate the first document that would pass the remaining
-words, and only its bucket is ranked.  Documents larger than what then remains
-can be passed over, and the next round sums the others after it.  What remains
-falls below the size of a document at each stop, so rounds are few.
+A source's target over its size is the number of copies its documents should
+get on average.  The whole part is allocated with certainty.  What remains of
+the target, the room, goes to one more copy of some documents, at unequal odds:
+a document's inclusion probability p falls with the root of its size class (the
+power of two below its number of words), so that the words of one more copy
+come from many documents, and scales so that the expected words fill the room.
+Classes for which p reaches one get the copy for certain.  The others are drawn by
+Pareto order sampling: with u a fixed pseudo-random number of the document,
+documents are ranked by the random odds u / (1 - u) over the inclusion odds
+p / (1 - p), and the sample is the head of that order.  The sample has a fixed
+size in words: the order is gone through to its end, and a document is taken
+where it still fits the remaining words.
+
+No source is sorted as a whole.  Words per bucket of the rank r, by r / (1 + r)
+(about 256 documents each near the end of the sample, at most 65,536 buckets a
+source, combined before the shuffle) locate the first document that would pass
+the remaining words, and only its bucket is ranked.  Documents larger than what
+then remains can be passed over, and the next round sums the others after it.
+What remains falls below the size of a document at each stop, so rounds are few.
 
 Defined results: null text has size 0; null source is a source, last in order;
-null doc_ids share one u; ties in rank are ordered by doc_id (nulls first) and
-size; the rule depends on rows only, so reruns agree; an empty table gives none.
+u of a null doc_id comes from the text; ties in rank are ordered by doc_id
+(nulls first) and size; rows equal in both are interchangeable; the rule depends
+on rows only, so reruns agree; a text of any length counts whole; columns beside
+doc_id, source and text are not looked at; an empty table gives none.
 """
 
 from __future__ import annotations
@@ -26,7 +32,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tallygrid.llm.shared import NOT_SPACE, free_name, materialize, with_row_tags
+from tallygrid.llm.shared import NOT_SPACE, free_name, materialize, plain_text, with_row_tags
 
 #: Fixed values of the mix: weights by source order, share of all words, most copies.
 WEIGHTS = (5, 2, 1)
@@ -41,13 +47,24 @@ def word_count(text: str = "text") -> Column:
 
 
 def sized_rows(docs: DataFrame, *keep: Column) -> DataFrame:
-    """doc_id, source, size and u (60 bits of the id's md5), with ``keep`` columns beside."""
-    u = F.conv(F.substring(F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")), 1, 15), 16, 10)
+    """doc_id, source, size and u (60 bits of the md5 of the id, or of the text where there is none), with ``keep`` columns beside."""
+    named = F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("-"), plain_text()))
+    u = F.conv(F.substring(F.md5(named.cast("binary")), 1, 15), 16, 10)
     return docs.select(
         "doc_id", "source", word_count().alias("size"), u.cast("long").alias("u"), *keep
     ).withColumn("skey", F.when(F.col("source").isNull(), "-").otherwise(F.concat(F.lit("+"), "source")))
 
 
+def size_class() -> Column:
+    """The power of two below the number of words, as its exponent; -1 without words."""
+    return F.when(F.col("size") > 0, F.length(F.bin("size")) - 1).otherwise(-1)
+
+
+def class_weight(k: Column) -> Column:
+    """What the inclusion probability is in proportion to."""
+    return F.pow(F.lit(2.0), -k / 2.0)
+
+
 def source_targets(rows: DataFrame) -> DataFrame:
     """Per source: words, target (water-filled under the cap), copies for all, words still to draw.
 
@@ -93,12 +110,30 @@ def source_targets(rows: DataFrame) -> DataFrame:
             .cast("long"),
         )
         .withColumn("room_words", F.when(F.col("full") | (size == 0), 0.0).otherwise(target - F.col("whole") * size))
-        .withColumn("p", F.when(F.col("room_words") > 0, F.col("room_words") / F.greatest(size, F.lit(1))).otherwise(0.0))
         .withColumn("buckets", F.least(F.lit(MOST_BUCKETS), F.ceil(F.col("n") / BUCKET_ROWS)).cast("long"))
-        .select("skey", "source_size", "target", "whole", "room_words", "p", "buckets")
+        .select("skey", "source_size", "target", "whole", "room_words", "buckets")
     )
 
 
+def class_odds(rows: DataFrame, targets: DataFrame) -> DataFrame:
+    """(skey, k, p): the inclusion probability of each size class; at most 64 rows a source.
+
+    Classes of short documents have the largest weights; as long as the next one
+    would reach p = 1 at the scale that fills the room, it is certain.
+    """
+    by_class = rows.where("size > 0").groupBy("skey", size_class().alias("k")).agg(F.sum("size").alias("words"))
+    order = Window.partitionBy("skey").orderBy("k")
+    before, rest = order.rowsBetween(Window.unboundedPreceding, -1), order.rowsBetween(0, Window.unboundedFollowing)
+    scaled = by_class.join(targets.where("room_words > 0").select("skey", "room_words"), "skey").withColumn(
+        "scale",
+        (F.col("room_words") - F.coalesce(F.sum("words").over(before), F.lit(0))) / F.sum(F.col("words") * class_weight(F.col("k"))).over(rest),
+    )
+    certain = F.col("scale") * class_weight(F.col("k")) >= 1
+    # the scale of the first class that is not certain holds for all after it
+    final = F.first(F.when(~certain, F.col("scale")), ignorenulls=True).over(order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))
+    return scaled.select("skey", "k", "words", F.when(certain, 1.0).otherwise(final * class_weight(F.col("k"))).alias("p"))
+
+
 def pareto_rank() -> Column:
     """Odds of the document's random number over the odds of its inclusion."""
     u = (F.col("u").cast("double") + 0.5) / float(1 << 60)
@@ -120,9 +155,7 @@ def fill(dealt: DataFrame, left: DataFrame) -> DataFrame:
     """
     found = None
     while True:
-        here = (F.col("size") <= F.col("left")) & (F.col("start").isNull() | (place() > F.col("start")))
-        # documents without words fit always: they are taken to the first stop only
-        able = dealt.join(left, "skey").where(here & (F.col("start").isNull() | (F.col("size") > 0)))
+        able = dealt.join(left, "skey").where((F.col("size") <= F.col("left")) & (F.col("start").isNull() | (place() > F.col("start"))))
         by_bucket = Window.partitionBy("skey").orderBy("bucket")
         summed = able.groupBy("skey", "bucket").agg(F.sum("size").alias("words"), F.first("left").alias("left")).withColumn(
             "upto", F.sum("words").over(by_bucket.rowsBetween(Window.unboundedPreceding, 0))
@@ -153,32 +186,37 @@ def fill(dealt: DataFrame, left: DataFrame) -> DataFrame:
 
 
 def mix(rows: DataFrame) -> DataFrame:
-    """``rows`` (of ``sized_rows``) with source_size, target and copies."""
-    # the sources' table is written: a few rows that all rounds share
+    """``rows`` (of ``sized_rows``) with source_size, target, p and copies."""
+    # the tables of sources and of their classes are written: a few rows that all rounds share
     targets = materialize(source_targets(rows), "mix-targets")
-    bucket = F.shiftright(F.shiftright(F.col("u"), 30) * F.col("buckets"), 30)
+    odds = materialize(class_odds(rows, targets), "mix-odds")
+    known = F.broadcast(targets.join(odds.groupBy("skey").agg(F.map_from_entries(F.collect_list(F.struct("k", "p"))).alias("ps")), "skey", "left"))
+    p = F.when(F.col("size") > 0, F.coalesce(F.try_element_at("ps", size_class()), F.lit(0.0))).otherwise(0.0)
+    # r / (1 + r) of the rank r, in whole buckets
+    within = F.col("rank") / (1 + F.col("rank"))
+    bucket = F.least(F.floor(within * F.col("buckets")), F.col("buckets") - 1)
     dealt = materialize(
-        rows.join(targets, "skey").withColumns(
-            {"bucket": bucket, "rank": F.when(F.col("p") > 0, pareto_rank()), "nth": F.monotonically_increasing_id()}
-        ),
+        rows.join(known, "skey").withColumn("p", p)
+        .withColumns({"rank": F.when((F.col("p") > 0) & (F.col("p") < 1), pareto_rank()), "nth": F.monotonically_increasing_id()})
+        .withColumn("bucket", bucket).drop("ps"),
         "mix-dealt",
     )
-    left = targets.where("p > 0").select("skey", F.col("room_words").alias("left"), F.lit(None).cast(dealt.select(place().alias("x")).schema["x"].dataType).alias("start"))
-    stretches = fill(dealt.where("p > 0").select("skey", "bucket", "rank", "doc_id", "size", "nth"), materialize(left, "mix-left"))
+    drawn = odds.where("p < 1").select("skey").distinct()
+    certain = odds.where("p >= 1").groupBy("skey").agg(F.sum("words").alias("certain"))
+    start = F.lit(None).cast(dealt.select(place().alias("x")).schema["x"].dataType).alias("start")
+    left = targets.join(drawn, "skey").join(certain, "skey", "left").select("skey", (F.col("room_words") - F.coalesce("certain", F.lit(0))).alias("left"), start)
+    stretches = fill(dealt.where("rank IS NOT NULL").select("skey", "bucket", "rank", "doc_id", "size", "nth"), materialize(left, "mix-left"))
     taken = stretches.groupBy("skey").agg(F.collect_list(F.struct("start", "stop", "fits")).alias("stretches"))
 
     def inside(x: Column) -> Column:
         first = x["start"].isNull()
-        return (
-            (F.col("size") <= x["fits"]) & (first | (F.col("size") > 0))
-            & (first | (place() > x["start"])) & (x["stop"].isNull() | (place() < x["stop"]))
-        )
+        return (F.col("size") <= x["fits"]) & (first | (place() > x["start"])) & (x["stop"].isNull() | (place() < x["stop"]))
 
-    more = (F.col("p") > 0) & F.coalesce(F.exists("stretches", inside), F.lit(False))
+    more = (F.col("p") >= 1) | (F.col("rank").isNotNull() & F.coalesce(F.exists("stretches", inside), F.lit(False)))
     return (
         dealt.join(materialize(taken, "mix-taken"), "skey", "left")
         .withColumn("copies", F.col("whole") + more.cast("long"))
-        .select(*rows.columns, "source_size", "target", "copies")
+        .select(*rows.columns, "source_size", "target", "p", "copies")
     )
 
 
@@ -197,11 +235,12 @@ def mixed_documents(docs: DataFrame) -> DataFrame:
     return tagged.join(taken, tag).select(*docs.columns, F.explode(times).alias(times)).drop(times)
 
 
+#: The definition: the order is gone through one document at a time.
 ORACLE = r"""
 WITH RECURSIVE d AS (
   SELECT doc_id, source,
          coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size,
-         ('0x' || substr(md5(coalesce(doc_id::VARCHAR, '')), 1, 15))::BIGINT AS u
+         ('0x' || substr(md5(coalesce(doc_id::VARCHAR, '-' || coalesce(text, ''))), 1, 15))::BIGINT AS u
   FROM documents),
 s0 AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY source),
 s1 AS (SELECT *, row_number() OVER (ORDER BY source IS NULL, source) AS nth FROM s0),
@@ -217,21 +256,28 @@ s6 AS (SELECT source, source_size, is_full, CASE WHEN is_full THEN (2 * source_s
          ELSE (3 * total - 2 * full_words)::DOUBLE / (2 * free_weight) * weight END AS target FROM s5),
 s7 AS (SELECT *, CASE WHEN is_full OR source_size = 0 THEN 2 ELSE floor(target / greatest(source_size, 1)) END::BIGINT AS whole FROM s6),
 s AS (SELECT *, CASE WHEN is_full OR source_size = 0 THEN 0.0 ELSE target - whole * source_size END::DOUBLE AS room FROM s7),
-q0 AS (SELECT d.*, s.source_size, s.target, s.whole, s.room, s.room / greatest(s.source_size, 1) AS p,
+k0 AS (SELECT s.source, s.room, length(bin(size)) - 1 AS k, sum(size) AS words FROM d JOIN s ON d.source IS NOT DISTINCT FROM s.source
+       WHERE size > 0 AND s.room > 0 GROUP BY 1, 2, 3),
+k1 AS (SELECT *, pow(2.0::DOUBLE, -k / 2.0::DOUBLE) AS w FROM k0),
+k2 AS (SELECT *, (room - coalesce(sum(words) OVER (PARTITION BY source ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))
+         / sum(words * w) OVER (PARTITION BY source ORDER BY k ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS scale FROM k1),
+k3 AS (SELECT *, min(k) FILTER (WHERE scale * w < 1) OVER (PARTITION BY source) AS k_free FROM k2),
+p AS (SELECT a.source, a.k, a.words, CASE WHEN a.k < a.k_free THEN 1.0 ELSE b.scale * a.w END AS p
+      FROM k3 a JOIN k3 b ON a.source IS NOT DISTINCT FROM b.source AND b.k = a.k_free),
+r AS (SELECT source, sum(words) AS certain FROM p WHERE p >= 1 GROUP BY source),
+q0 AS (SELECT d.*, s.source_size, s.target, s.whole, s.room - coalesce(r.certain, 0) AS room, coalesce(p.p, 0.0) AS p,
          (d.u::DOUBLE + 0.5) / 1152921504606846976.0::DOUBLE AS v
-       FROM d JOIN s ON d.source IS NOT DISTINCT FROM s.source),
-q1 AS (SELECT *, CASE WHEN p > 0 THEN (v / (1 - v)) / (p / (1 - p)) END AS rank FROM q0),
-q2 AS (SELECT *, row_number() OVER w AS nth, sum(size) OVER w AS upto
-       FROM q1 WINDOW w AS (PARTITION BY source ORDER BY rank, doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)),
-q AS (SELECT *, p > 0 AND upto <= room AS head,
-        count(*) FILTER (WHERE p > 0 AND upto <= room) OVER (PARTITION BY source) AS n_head FROM q2),
-f(source, nth, left_words, got) AS (
-  SELECT source, max(n_head), max(room - CASE WHEN head THEN upto ELSE 0 END) FILTER (WHERE nth = greatest(n_head, 1)), false
-  FROM q WHERE p > 0 GROUP BY source
+       FROM d JOIN s ON d.source IS NOT DISTINCT FROM s.source LEFT JOIN r ON r.source IS NOT DISTINCT FROM d.source
+       LEFT JOIN p ON p.source IS NOT DISTINCT FROM d.source AND d.size > 0 AND p.k = length(bin(d.size)) - 1),
+q AS (SELECT *, row_number() OVER (PARTITION BY source ORDER BY (v / (1 - v)) / (p / (1 - p)), doc_id, size) AS nth FROM q0 WHERE p > 0 AND p < 1),
+f(source, nth, left_words, got, doc_id, size) AS (
+  SELECT source, 0::BIGINT, max(room), false, NULL::BIGINT, NULL::BIGINT FROM q GROUP BY source
   UNION ALL
-  SELECT f.source, q.nth, CASE WHEN q.size <= f.left_words THEN f.left_words - q.size ELSE f.left_words END, q.size <= f.left_words
-  FROM f JOIN q ON q.source IS NOT DISTINCT FROM f.source AND q.nth = f.nth + 1 AND q.nth <= q.n_head + 256)
-SELECT q.doc_id, q.size, q.source_size, q.target,
-       (q.size * (q.whole + CASE WHEN q.head OR coalesce(f.got, false) THEN 1 ELSE 0 END))::BIGINT AS taken
-FROM q LEFT JOIN f ON q.source IS NOT DISTINCT FROM f.source AND q.nth = f.nth AND f.nth > q.n_head
+  SELECT f.source, q.nth, CASE WHEN q.size <= f.left_words THEN f.left_words - q.size ELSE f.left_words END, q.size <= f.left_words, q.doc_id, q.size
+  FROM f JOIN q ON q.source IS NOT DISTINCT FROM f.source AND q.nth = f.nth + 1),
+g AS (SELECT source, doc_id, size, count(*) FILTER (WHERE got) AS times FROM f WHERE nth > 0 GROUP BY 1, 2, 3),
+e AS (SELECT *, row_number() OVER (PARTITION BY source, doc_id, size) AS again FROM q0)
+SELECT e.doc_id, e.size, e.source_size, e.target,
+       (e.size * (e.whole + CASE WHEN e.p >= 1 OR (e.p > 0 AND coalesce(g.times, 0) >= e.again) THEN 1 ELSE 0 END))::BIGINT AS taken
+FROM e LEFT JOIN g ON e.source IS NOT DISTINCT FROM g.source AND e.doc_id IS NOT DISTINCT FROM g.doc_id AND e.size = g.size
 """

@@ -8,8 +8,11 @@ shards are contiguous in doc_id order and differ by at most about one document.
 
 Law: ``bytes``.  Defined results: null text has size 1 and the crc of the empty
 text; null doc_ids come first; ties of doc_id are ordered by crc, size, then
-place in the input; an empty table gives an empty result.  Equal texts are not
-kept together: they lie where their doc_id puts them.
+place in the input; a text of any length counts whole, and one larger than a
+shard's part leaves shards beside it empty; further columns are not looked at,
+whatever their names; an empty table gives an empty result.  Equal texts are
+not kept together: they lie where their doc_id puts them; ``shard_groups`` tells
+of each group of equal texts over how many shards it lies.
 """
 
 from __future__ import annotations
@@ -66,7 +69,8 @@ def balanced_shards(docs: DataFrame, shards: int = 16) -> DataFrame:
             (F.col("row0") + F.col("nth")).alias("place"),
         )
     )
-    # the first place of each shard: one row per shard
+    # written, as both the first places and the rows need it; the first place of each shard: one row per shard
+    placed = materialize(placed, "shard-places")
     firsts = placed.groupBy("shard").agg(F.min("place").alias("first"))
     return placed.join(firsts, "shard").select(
         "doc_id",
@@ -77,3 +81,8 @@ def balanced_shards(docs: DataFrame, shards: int = 16) -> DataFrame:
         (F.col("place") - F.col("first")).cast("long").alias("slot"),
         F.lit(None).cast("int").alias("grown_shard"),
     )
+
+
+def shard_groups(sharded: DataFrame) -> DataFrame:
+    """(text_crc32, size, docs, shards) of each group of equal texts with more than one document; ``sharded`` of ``balanced_shards``."""
+    return sharded.groupBy("text_crc32", "size").agg(F.count("*").alias("docs"), F.countDistinct("shard").alias("shards")).where("docs > 1")

@@ -12,12 +12,15 @@ pre-tokenizer's pattern never crosses, a distinct stretch into pre-tokens by
 that pattern, and lets the tokenizers library's model encode each distinct
 pre-token; texts with special strings go to the library whole.
 
-Files are named by partition and a random part, written in full before the row
-that names them is returned: a lost executor leaves at most unnamed files.
+A task ends a file at ``FILE_BYTES`` or ``FILE_DOCS`` and begins the next, so that
+files, their tables and a writer's memory stay bounded however much a task
+gets.  Files are named by partition and a random part, written in full before
+the row that names them is returned: a lost executor leaves at most unnamed files.
 
 Defined results: null text counts as empty (its only id is the end id); null
 doc_ids come first, with no number in the file's index; ties of doc_id keep
-the input's order; an empty table gives no file and no row.
+the input's order; a text of any length is one frame; columns beside doc_id and
+text are not looked at; an empty table gives no file and no row.
 """
 
 from __future__ import annotations
@@ -27,6 +30,7 @@ import re
 import struct
 import uuid
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -51,10 +55,12 @@ PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S
 PLAIN_ENDS = frozenset(".,;:!?")
 #: Distinct stretches, and distinct pre-tokens, that a worker remembers twice over.
 MEMORY = 220_000
+#: A file ends behind the document that reaches one of these.
+FILE_BYTES, FILE_DOCS = 256 << 20, 1 << 20
 #: No document: the index entry of a null doc_id.
 NO_ID = -(1 << 63)
 
-MANIFEST = "path string, part int, docs long, tokens long"
+MANIFEST = "path string, part int, nth int, docs long, tokens long"
 ROWS = "doc_id long, start long, n_tokens long, ids_crc32 long"
 
 
@@ -134,24 +140,25 @@ class FrameWriter:
 
         self.sink, self.dtype = sink, dtype
         self.compress = zstandard.ZstdCompressor(level=1, write_content_size=True).compress
-        self.table, self.index, self.tokens = [], [], 0
+        self.table, self.index, self.tokens, self.bytes = array("I"), array("q"), 0, 0
 
     def add(self, doc_id: int | None, ids: bytes) -> None:
         import xxhash
 
         frame = self.compress(ids)
         self.sink.write(frame)
-        self.table.append((len(frame), len(ids), xxhash.xxh64_intdigest(ids) & 0xFFFFFFFF))
+        self.table.extend((len(frame), len(ids), xxhash.xxh64_intdigest(ids) & 0xFFFFFFFF))
+        self.bytes += len(frame)
         self.index.append(NO_ID if doc_id is None else doc_id)
         self.tokens += len(ids) // self.dtype.itemsize
 
     def close(self) -> None:
         index = struct.pack("<I", self.dtype.itemsize) + np.array(self.index, "<i8").tobytes()
         self.sink.write(struct.pack("<II", INDEX_MAGIC, len(index)) + index)
-        self.table.append((len(index) + 8, 0, 0))
+        self.table.extend((len(index) + 8, 0, 0))
         body = np.array(self.table, "<u4").tobytes()
         self.sink.write(struct.pack("<II", SEEK_MAGIC, len(body) + 9) + body)
-        self.sink.write(struct.pack("<IBI", len(self.table), CHECKSUM_FLAG, FOOTER_MAGIC))
+        self.sink.write(struct.pack("<IBI", len(self.table) // 3, CHECKSUM_FLAG, FOOTER_MAGIC))
         self.sink.close()
 
 
@@ -204,30 +211,40 @@ class FrameReader:
             nth = upto
 
 
-def write_token_files(docs: DataFrame, vocabulary: str, end_id: int = 0, folder: str | None = None) -> DataFrame:
-    """Write the files in ascending doc_id order; one manifest row per file (path, part, docs, tokens)."""
+def write_token_files(docs: DataFrame, vocabulary: str, end_id: int = 0, folder: str | None = None, most_bytes: int = FILE_BYTES, most_docs: int = FILE_DOCS) -> DataFrame:
+    """Write the files in ascending doc_id order; one manifest row per file (path, part, nth, docs, tokens)."""
     folder = folder or fresh_path(docs.sparkSession, "token-files")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         part = TaskContext.get().partitionId()
-        coder, writer, path = byte_bpe(vocabulary), None, f"{folder}/{part:06d}-{uuid.uuid4().hex}.ids.zst"
+        coder, writer, path, nth = byte_bpe(vocabulary), None, "", 0
         end = np.array([end_id], coder.dtype).tobytes()
+
+        def opened() -> FrameWriter:
+            nonlocal path
+            path = f"{folder}/{part:06d}-{nth:04d}-{uuid.uuid4().hex}.ids.zst"
+            files, inner = store(path)
+            files.create_dir(inner.rsplit("/", 1)[0], recursive=True)
+            return FrameWriter(files.open_output_stream(inner, compression=None), coder.dtype)
+
+        def closed(writer: FrameWriter) -> pa.RecordBatch:
+            writer.close()
+            told = (path, part, nth, len(writer.index), writer.tokens)
+            kinds = (pa.string(), pa.int32(), pa.int32(), pa.int64(), pa.int64())
+            return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(told, kinds)], names=["path", "part", "nth", "docs", "tokens"])
+
         for whole in batches:
             for batch in slices(whole):
-                if writer is None:
-                    files, inner = store(path)
-                    files.create_dir(inner.rsplit("/", 1)[0], recursive=True)
-                    writer = FrameWriter(files.open_output_stream(inner, compression=None), coder.dtype)
                 for doc_id, ids in zip(batch.column(0).to_pylist(), coder.encode_many(pc.fill_null(batch.column(1), ""))):
+                    writer = writer or opened()
                     writer.add(doc_id, ids + end)
+                    if writer.bytes >= most_bytes or len(writer.index) >= most_docs:
+                        yield closed(writer)
+                        writer, nth = None, nth + 1
         if writer is not None:
-            writer.close()
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([path]), pa.array([part], pa.int32()), pa.array([len(writer.index)], pa.int64()), pa.array([writer.tokens], pa.int64())],
-                names=["path", "part", "docs", "tokens"],
-            )
+            yield closed(writer)
 
     # the place in the input parts rows that share a doc_id, or have none
     ordered = docs.select("doc_id", "text", F.monotonically_increasing_id().alias("ord"))
@@ -237,7 +254,7 @@ def write_token_files(docs: DataFrame, vocabulary: str, end_id: int = 0, folder:
 
 def with_starts(manifest: DataFrame) -> DataFrame:
     """The manifest with start: the ids in all files before.  One row per file."""
-    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    before = Window.orderBy("part", "nth").rowsBetween(Window.unboundedPreceding, -1)
     return manifest.withColumn("start", F.coalesce(F.sum("tokens").over(before), F.lit(0)))
 
 

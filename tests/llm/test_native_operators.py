@@ -140,3 +140,38 @@ def test_runs_are_merged_at_every_level(spark):
         got = exact_dedup.merge_runs(digests, 23, fan_in, bucket_rows).collect()
         assert {bytes(r.digest): r.n for r in got} == sizes
         assert {bytes(r.digest): r.best.doc_id for r in got} == least and len(got) == len(sizes)
+
+
+def test_shards_are_near_equal_in_bytes(spark, sf):
+    """No shard is further from its part than the largest document."""
+    docs = spark.read.parquet(f"{sf}/../sf0.01/documents.parquet")
+    got = sharding.balanced_shards(docs, 16).collect()
+    total, largest, held = sum(g["size"] for g in got), max(g["size"] for g in got), Counter()
+    for g in got:
+        held[g.shard] += g["size"]
+    assert sorted(held) == list(range(16))
+    assert all(abs(x - total / 16) <= largest for x in held.values())
+
+
+def test_groups_of_equal_texts_over_shards(odd):
+    got = {(r.text_crc32, r["size"]): (r.docs, r.shards) for r in sharding.shard_groups(sharding.balanced_shards(odd, 4)).collect()}
+    sizes = Counter((zlib.crc32((r.text or "").encode()), len((r.text or "").encode()) + 1) for r in odd.collect())
+    assert {k: n for k, (n, _) in got.items()} == {k: n for k, n in sizes.items() if n > 1}
+    assert all(1 <= shards <= docs for docs, shards in got.values())
+
+
+def test_inclusion_odds_are_unequal(spark):
+    """Expected words fill the room, short documents are likelier, and many draws come near their odds."""
+    docs = spark.createDataFrame([(k, "a " * (4 << (k % 6)), "s") for k in range(4_000)], "doc_id long, text string, source string").repartition(3)
+    got = mixing.mix(mixing.sized_rows(docs)).collect()
+    room = got[0].target - sum(r["size"] for r in got)
+    assert abs(sum(r.p * r["size"] for r in got) - room) < 1e-6 * room
+    by_size = {}
+    for r in got:
+        by_size.setdefault(r["size"], []).append((r.p, r.copies - 1))
+    odds = [by_size[k][0][0] for k in sorted(by_size)]
+    assert odds == sorted(odds, reverse=True) and odds[0] > 2 * odds[-1]
+    for draws in by_size.values():
+        assert abs(sum(x for _, x in draws) / len(draws) - draws[0][0]) < 0.08
+    # the order ends when no document that it may still take fits
+    assert 0 <= got[0].target - sum(r["size"] * r.copies for r in got) < min(r["size"] for r in got if r.p < 1)

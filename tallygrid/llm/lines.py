@@ -32,7 +32,6 @@ result.
 
 from __future__ import annotations
 
-import functools
 import re
 from collections.abc import Iterator
 
@@ -52,6 +51,8 @@ KEY_WORDS, SHORT, LEFT_OUT = 4, 6, 0.3
 SIMILAR = 0.8
 LONG, FEW = 4, 3
 TILE, TEXT_TILE = 2_048, 256
+#: Kinds that pairs of neighbouring bytes are counted by.
+BAG = 128
 #: One line in so many tells which keys are shared by more than a tile.
 SAMPLED = 64
 
@@ -62,12 +63,8 @@ LINES = "tag long, doc_id long, line int, key binary, f long, blocks array<long>
 #: The same for ASCII bytes: letters to lower case, digits to 0, all else but the line end to spaces.
 ASCII = bytes(48 if chr(b).isdigit() else ord(chr(b).lower()) if chr(b).isalpha() else 10 if b == 10 else 32 for b in range(128)) + bytes(range(128, 256))
 ZEROS = re.compile(b"0+")
-
-
-@functools.cache
-def is_sign(letter: str) -> bool:
-    """Whether a sign beyond ASCII is no letter; white space is split at, whatever its kind."""
-    return not letter.isascii() and not letter.isspace() and (not letter.isalnum() or DIGITS.match(letter) is not None)
+#: Bytes of texts in ASCII and the Latin letters up to U+017F, in which only the two signs of U+00D7 and U+00F7 are no letters.
+LETTERS = bytes(range(0xC0)) + b"\xc3\xc4\xc5"
 
 
 def normalise(line: str) -> str:
@@ -76,14 +73,15 @@ def normalise(line: str) -> str:
 
 def normal_lines(text: str) -> list[str]:
     """``normalise`` of each line of a text."""
-    if not text.isascii():
-        text = text.lower()
-        if any(map(is_sign, set(text))):
-            return [normalise(x) for x in text.split("\n")]
-    plain = text.encode().translate(ASCII)
+    plain = text.encode() if text.isascii() else text.lower().encode()
+    if plain.translate(None, LETTERS) or b"\xc3\x97" in plain or b"\xc3\xb7" in plain:
+        return [normalise(x) for x in text.split("\n")]
+    plain = plain.translate(ASCII)
     if b"00" in plain:
         plain = ZEROS.sub(b"0", plain)
-    return [" ".join(x.split()) for x in plain.decode().split("\n")]
+    while b"  " in plain:
+        plain = plain.replace(b"  ", b" ")
+    return plain.replace(b" \n", b"\n").replace(b"\n ", b"\n").strip(b" ").decode().split("\n")
 
 
 def _prints(votes: np.ndarray, counts: np.ndarray) -> np.ndarray:
@@ -294,14 +292,14 @@ def clusters(lines: DataFrame, tile: int = TILE) -> DataFrame:
     )
     tiled = _tiled(blocked, "block", sizes, tile)
     # the id with a bit for the side
-    dealt = tiled.select("block", "lo", "hi", (F.col("id") * 2 + (F.col("side") == F.col("hi")).cast("long")).alias("id2"), "f")
+    pair = F.shiftleft(F.col("lo").cast("long"), 20).bitwiseOR(F.col("hi").cast("long"))
+    dealt = tiled.select("block", pair.alias("tiles"), (F.col("id") * 2 + (F.col("side") == F.col("hi")).cast("long")).alias("id2"), "f")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in _runs(batches, 3):
-            block, lo, hi, ids, f = (x.to_numpy() for x in part.columns)
-            apart = (block[1:] != block[:-1]) | (lo[1:] != lo[:-1]) | (hi[1:] != hi[:-1])
-            group = np.cumsum(np.concatenate([[0], apart]))
-            side, ids = np.where(lo == hi, -1, ids & 1), ids >> 1
+        for part in _runs(batches, 2):
+            block, pair, ids, f = (x.to_numpy() for x in part.columns)
+            group = np.cumsum(np.concatenate([[0], (block[1:] != block[:-1]) | (pair[1:] != pair[:-1])]))
+            side, ids = np.where(pair >> 20 == pair & 0xFFFFF, -1, ids & 1), ids >> 1
             i, j, _ = near_in_groups(group, f.view(np.uint64), side, RADIUS)
             groups = Groups(len(ids))
             for a, b in zip(i.tolist(), j.tolist()):
@@ -311,8 +309,7 @@ def clusters(lines: DataFrame, tile: int = TILE) -> DataFrame:
             moved = touched != roots
             yield pa.RecordBatch.from_arrays([pa.array(ids[touched[moved]]), pa.array(ids[roots[moved]])], names=["u", "v"])
 
-    keys = ("block", "lo", "hi")
-    edges = dealt.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "u long, v long")
+    edges = dealt.repartition("block", "tiles").sortWithinPartitions("block", "tiles").mapInArrow(run, "u long, v long")
     return components(edges)
 
 
@@ -348,16 +345,68 @@ def edit_distance(a: str, b: str) -> int:
     return score
 
 
+def within_by_words(a: list[str], b: list[str], allowed: int) -> bool:
+    """Whether replacing, dropping and adding whole words, found by looking a few words ahead, costs at most ``allowed`` letters.
+
+    The true distance is no more than that, so most similar pairs need no other proof.
+    """
+    i, j, cost = 0, 0, 0
+    while i < len(a) and j < len(b):
+        if a[i] == b[j]:
+            i, j = i + 1, j + 1
+            continue
+        for t in (1, 2, 3):
+            if a[i + t : i + t + 1] == [b[j]]:
+                cost += sum(map(len, a[i : i + t])) + t
+                i += t
+                break
+            if b[j + t : j + t + 1] == [a[i]]:
+                cost += sum(map(len, b[j : j + t])) + t
+                j += t
+                break
+        else:
+            cost += max(len(a[i]), len(b[j]))
+            i, j = i + 1, j + 1
+        if cost > allowed:
+            return False
+    rest = a[i:] or b[j:]
+    return cost + sum(map(len, rest)) + len(rest) <= allowed
+
+
 def similar(a: str, b: str, least: float = SIMILAR) -> bool:
     longest = max(len(a), len(b))
     allowed = int(longest * (1 - least) + 1e-9)
     if abs(len(a) - len(b)) > allowed:
         return False
-    # words replaced one by one cost no more than this; most pairs need no more
-    ours, theirs = a.split(" "), b.split(" ")
-    if len(ours) == len(theirs) and sum(max(len(x), len(y)) for x, y in zip(ours, theirs) if x != y) <= allowed:
-        return True
-    return edit_distance(a, b) <= allowed
+    return within_by_words(a.split(" "), b.split(" "), allowed) or edit_distance(a, b) <= allowed
+
+
+def maybe_similar(norms: list[str], i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """Whether pairs of lines pass two tests that similar ones pass: of length, and of pairs of neighbouring bytes.
+
+    An edit of one letter takes out, and puts in, at most as many pairs as the
+    letter has bytes, four at most, and one more.
+    """
+    bags = np.zeros((len(norms), BAG), np.int16)
+    wide = np.zeros(len(norms), np.int64)
+    for k, x in enumerate(norms):
+        raw = np.frombuffer(x.encode(), np.uint8).astype(np.int64)
+        wide[k] = len(raw) - len(x)
+        if len(raw) < 30_000:
+            bags[k] = np.bincount((raw[1:] * 31 + raw[:-1]) % BAG, minlength=BAG)
+        else:
+            wide[k] = -1  # too long for the counters: not tested
+    size = np.fromiter(map(len, norms), np.int64, len(norms))
+    allowed = (np.maximum(size[i], size[j]) * (1 - SIMILAR) + 1e-9).astype(np.int64)
+    out = np.abs(size[i] - size[j]) <= allowed
+    some = np.flatnonzero(out & (wide[i] >= 0) & (wide[j] >= 0))
+    for k in range(0, len(some), 1 << 14):
+        part = some[k : k + (1 << 14)]
+        gone = bags[i[part]] - bags[j[part]]
+        most = np.maximum(np.maximum(gone, 0).sum(axis=1), np.maximum(-gone, 0).sum(axis=1))
+        plain = (wide[i[part]] == 0) & (wide[j[part]] == 0)
+        out[part] = most <= np.where(plain, 2, 5) * allowed[part]
+    return out
 
 
 def verified(members: DataFrame, tile: int = TEXT_TILE) -> DataFrame:
@@ -372,6 +421,8 @@ def verified(members: DataFrame, tile: int = TEXT_TILE) -> DataFrame:
             keys = np.stack([root, lo, hi], axis=1)
             group = np.cumsum(np.concatenate([[0], (keys[1:] != keys[:-1]).any(axis=1)]))
             i, j, d = near_in_groups(group, f.view(np.uint64), side, RADIUS)
+            able = maybe_similar(norm, i, j)
+            i, j, d = i[able], j[able], d[able]
             groups = Groups(len(ids))
             order = np.argsort(d, kind="stable")
             i, j = i[order], j[order]

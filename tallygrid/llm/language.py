@@ -14,7 +14,9 @@ the set's largest language, score its proportion.
 Defined results: text that is null or has no letter gives ``und`` and 0.0, as
 does everything when nothing could be learned; rows without a label or doc_id
 teach nothing; ties go to the language first in code-point order; a null
-doc_id is not held out; only text is looked at in a prediction.
+doc_id is not held out; only text is looked at in a prediction; repeated rows
+are rows like others; a text of any length is read whole; columns beside doc_id,
+text and lang are not looked at; an empty table gives no row.
 """
 
 from __future__ import annotations

@@ -1,9 +1,9 @@
 """Media members in archives: a data source that reads them by byte range.
 
 ``MediaArchives`` (format ``media_archives``) writes and reads zip archives of
-stored members.  Each writing task makes one archive under a name of its own;
-the commit names the archives in a manifest, so files of failed attempts are
-never read.  Reading plans byte ranges over the archives: a task takes the
+stored members.  A writing task makes archives under names of their own, each up
+to a bound, so that an archive's directory, which its ranges read, stays small;
+the commit names them in a manifest, so files of failed attempts are never read.  Reading plans byte ranges over the archives: a task takes the
 members whose headers begin in its range, whatever their size, streams their
 payloads as Arrow batches of some megabytes, and checks each member's crc.  A
 member that fails is read again by its offset, alone, on a newly opened file;
@@ -14,7 +14,9 @@ error and no payload.
 the public PNG format (which deflates them); ``samples`` reads them back.
 
 Defined results: null text counts as empty; a null doc_id stays null; equal
-texts give equal images and features; an empty table gives no row.
+texts give equal images and features; repeated rows are members each; a text of
+any length is one member; columns beside doc_id and text are not looked at; an
+empty table gives no row.
 """
 
 from __future__ import annotations
@@ -114,13 +116,12 @@ class ByteRange(InputPartition):
 
 
 @dataclass
-class Archive(WriterCommitMessage):
-    name: str
-    members: int
+class Archives(WriterCommitMessage):
+    names: list[str]
 
 
 class MediaArchives(DataSource):
-    """Options: path; ``rangeBytes`` (bytes a task reads), ``batchBytes``, ``retries``, ``broken`` (raise or row)."""
+    """Options: path; ``rangeBytes`` (bytes a task reads), ``batchBytes``, ``retries``, ``broken`` (raise or row), ``archiveBytes``."""
 
     @classmethod
     def name(cls) -> str:
@@ -133,7 +134,7 @@ class MediaArchives(DataSource):
         return ArchiveReader(self.options)
 
     def writer(self, schema: StructType, overwrite: bool) -> DataSourceArrowWriter:
-        return ArchiveWriter(self.options["path"])
+        return ArchiveWriter(self.options)
 
 
 class ArchiveReader(DataSourceReader):
@@ -202,34 +203,42 @@ class ArchiveReader(DataSourceReader):
 
 
 class ArchiveWriter(DataSourceArrowWriter):
-    """Takes columns name and payload; one archive per task that has rows."""
+    """Takes columns name and payload; a task that has rows makes an archive, and another once one has ``archive_bytes``."""
 
-    def __init__(self, path: str) -> None:
-        self.folder = path.rstrip("/")
+    def __init__(self, options: dict[str, str]) -> None:
+        self.folder = options["path"].rstrip("/")
+        self.archive_bytes = int(options.get("archivebytes", 256 << 20))
 
-    def write(self, iterator: Iterator[pa.RecordBatch]) -> Archive:
+    def write(self, iterator: Iterator[pa.RecordBatch]) -> Archives:
         files, folder = store(self.folder)
         files.create_dir(folder, recursive=True)
-        name, members = f"{uuid.uuid4().hex}.zip", 0
-        with files.open_output_stream(f"{folder}/{name}", compression=None) as sink:
-            with zipfile.ZipFile(sink, "w", zipfile.ZIP_STORED) as z:
-                for batch in iterator:
-                    for member, payload in zip(batch.column("name"), batch.column("payload")):
-                        z.writestr(zipfile.ZipInfo(member.as_py()), payload.as_py())
-                        members += 1
-        return Archive(name, members)
-
-    def commit(self, messages: list[Archive | None]) -> None:
+        names, sink, archive = [], None, None
+        for batch in iterator:
+            for member, payload in zip(batch.column("name"), batch.column("payload")):
+                if archive is None:
+                    names.append(f"{uuid.uuid4().hex}.zip")
+                    sink = files.open_output_stream(f"{folder}/{names[-1]}", compression=None)
+                    archive = zipfile.ZipFile(sink, "w", zipfile.ZIP_STORED)
+                archive.writestr(zipfile.ZipInfo(member.as_py()), payload.as_py())
+                if sink.tell() >= self.archive_bytes:
+                    archive.close()
+                    sink.close()
+                    archive = None
+        if archive is not None:
+            archive.close()
+            sink.close()
+        return Archives(names)
+
+    def commit(self, messages: list[Archives | None]) -> None:
         files, folder = store(self.folder)
         files.create_dir(folder, recursive=True)
         with files.open_output_stream(f"{folder}/{MANIFEST}", compression=None) as f:
-            f.write(json.dumps([x.name for x in messages if x and x.members]).encode())
+            f.write(json.dumps([name for x in messages if x for name in x.names]).encode())
 
-    def abort(self, messages: list[Archive | None]) -> None:
+    def abort(self, messages: list[Archives | None]) -> None:
         files, folder = store(self.folder)
-        for x in messages:
-            if x:
-                files.delete_file(f"{folder}/{x.name}")
+        for name in (name for x in messages if x for name in x.names):
+            files.delete_file(f"{folder}/{name}")
 
 
 def store_texts(docs: DataFrame, path: str | None = None) -> str:

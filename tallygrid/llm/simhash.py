@@ -15,8 +15,9 @@ spread fingerprints); copies of a text, however many, are one fingerprint.
 
 Defined results: null text counts as empty; no word gives fingerprint zero,
 linked like any other; one or two words are one shingle; component_id is the
-least non-null doc_id reachable (null if none); repeated rows share a fate; an
-empty table gives an empty result.
+least non-null doc_id reachable (null if none); repeated rows share a fate; a
+text of any length is hashed whole; columns beside doc_id and text are not
+looked at; an empty table gives an empty result.
 """
 
 from __future__ import annotations

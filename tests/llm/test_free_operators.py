@@ -200,6 +200,99 @@ def test_media_round_trip(odd):
     assert all(len(x) == 1 for x in same.values())
 
 
+def test_media_columns_by_plain_means(odd):
+    """Stored form and features from a decoder of the test's own."""
+    import math
+    import struct
+
+    seen = {}
+    for r in odd.collect():
+        data = (r.text or "").encode()
+        image = media.gray_image(data)
+        assert image[:8] == b"\x89PNG\r\n\x1a\n"
+        at, parts = 8, {}
+        while at < len(image):
+            size, kind = struct.unpack(">I4s", image[at : at + 8])
+            parts[kind] = parts.get(kind, b"") + image[at + 8 : at + 8 + size]
+            at += size + 12
+        width, lines, depth = struct.unpack(">IIB", parts[b"IHDR"][:9])
+        raw = zlib.decompress(parts[b"IDAT"])
+        payload = b"".join(raw[k * (width + 1) + 1 : (k + 1) * (width + 1)] for k in range(lines))
+        assert (width, depth) == (64, 8) and payload == data + bytes(len(payload) - len(data))
+        n, mean = len(payload), sum(payload) / len(payload)
+        counts = Counter(payload)
+        entropy = -sum(c / n * math.log2(c / n) for c in counts.values())
+        spread = math.sqrt(max(0.0, sum(c * x * x for x, c in counts.items()) / n - mean * mean))
+        steps = sum(abs(a - b) > 32 for a, b in zip(payload, payload[1:]))
+        bins = [sum(c for x, c in counts.items() if x // 32 == k) for k in range(8)]
+        told = (mean, spread, abs(entropy), steps, bins)
+        seen.setdefault((r.doc_id, hashlib.sha256(payload).hexdigest()), (len(image), hashlib.sha256(image).hexdigest(), told))
+    for g in media.text_media(odd).collect():
+        size, sha, (mean, spread, entropy, steps, bins) = seen[g.doc_id, g.payload_sha256]
+        assert (g.media_bytes, g.media_sha256) == (size, sha)
+        got = dict(x.split("=") for x in g.feature.split(";"))
+        assert abs(float(got["mean"]) - mean) < 1e-3 and abs(float(got["std"]) - spread) < 1e-2 and abs(float(got["entropy"]) - entropy) < 1e-3
+        assert int(got["steps"]) == steps and [int(x) for x in got["hist"].split(",")] == bins
+
+
+def test_archives_and_token_files_are_cut(odd, tmp_path):
+    docs = odd.coalesce(1)
+    rows = docs.selectExpr("concat(coalesce(doc_id, -1), '_', monotonically_increasing_id()) AS name", "cast(coalesce(text, '') AS binary) AS payload")
+    spark = odd.sparkSession
+    spark.dataSource.register(media.MediaArchives)
+    rows.write.format("media_archives").option("archiveBytes", 2_000).mode("append").save(str(tmp_path / "a"))
+    assert len(list((tmp_path / "a").glob("*.zip"))) > 3
+    back = spark.read.format("media_archives").load(str(tmp_path / "a"))
+    assert Counter(bytes(r.payload) for r in back.collect()) == Counter((r.text or "").encode() for r in odd.collect())
+    vocabulary = queries.vocabulary(queries.BYTE_VOCABULARY)
+    whole = token_files.token_rows(odd, vocabulary)
+    small = token_files.write_token_files(docs, vocabulary, most_docs=7, most_bytes=3_000)
+    assert small.count() > odd.count() // 7
+    assert Counter(map(tuple, token_files.read_token_files(small).collect())) == Counter(map(tuple, whole.collect()))
+
+
+def plain_mixture(model, codes, n):
+    """Proportions of all languages by expectation-maximisation, in plain numbers."""
+    share = [1 / len(model.langs)] * len(model.langs)
+    for _ in range(language.ROUNDS):
+        new = [0.0] * len(share)
+        for c, k in zip(codes, n):
+            parts = [s * float(p[c]) for s, p in zip(share, model.p)]
+            for i, x in enumerate(parts):
+                new[i] += k * x / sum(parts)
+        share = [x / sum(n) for x in new]
+    return share
+
+
+def test_language_inference_by_plain_means(spark, sf):
+    """The chosen set and its proportions, from loops over trigrams."""
+    import math
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    model = language.learn(docs)
+    texts = [r.text for r in docs.orderBy("doc_id").limit(12).collect()]
+    texts.append(texts[0][:300] + " " + next(t for t in texts if model.predict(t)[0] != model.predict(texts[0])[0])[:300])
+    for text in texts:
+        codes, n = (x.tolist() for x in language.trigrams(text))
+        if not codes:
+            continue
+        total, every = sum(n), plain_mixture(model, codes, n)
+        fit = lambda some: language.Mixture._fit(model.p[list(some)][:, codes], np.array(n, np.float32), float(total))
+        singles = [sum(k * math.log(float(p[c])) for c, k in zip(codes, n)) for p in model.p]
+        chosen, best = [singles.index(max(singles))], max(singles)
+        for k in sorted((k for k in range(len(every)) if k != chosen[0]), key=lambda k: -every[k]):
+            if every[k] * total < 1:
+                break
+            gain = fit([*chosen, k])[1] - best
+            if gain <= language.PENALTY * 0.5 * math.log(total + 1):
+                break
+            chosen, best = [*chosen, k], best + gain
+        told = {x.split(":")[0]: float(x.split(":")[1]) for x in model.predict(text)[2].split(",")}
+        assert set(told) == {model.langs[k] for k in chosen}
+        one = language.Mixture._fit(model.p[:, codes], np.array(n, np.float32), float(total))[0]
+        assert max(abs(a - b) for a, b in zip(one.tolist(), every)) < 1e-3
+
+
 def test_ranges_cover_members_once_and_members_are_retried(odd, tmp_path, monkeypatch):
     folder = media.store_texts(odd, str(tmp_path / "archives"))
     spark = odd.sparkSession

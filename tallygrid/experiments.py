@@ -194,6 +194,32 @@ def error_by_space(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def claims(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Published orderings and whether they hold here: (claim, value, holds), from the errors of 50 runs."""
+    measured = accuracy.measures(compared(table(spark, sf_dir, "orders"), "o_orderkey"))
+    wide = measured.groupBy("space_kb").pivot("method", list(COMPARED)).agg(F.first("max_error").alias("max"), F.first("median_error").alias("median"))
+    wide = written(wide, "claims")
+    at = lambda c, kb: F.max(F.when(F.col("space_kb") == kb, F.col(c)))
+    rivals = [m for m in COMPARED if m not in ("occupancy", "multires")]
+    least = lambda kind, names: F.least(*(F.col(f"{m}_{kind}") for m in names))
+    roomy = F.col("space_kb") >= 100
+    fall = lambda m: at(f"{m}_median", 25) / at(f"{m}_median", 250)
+    better = lambda a, b: F.count_if(F.col(f"{a}_median") < F.col(f"{b}_median"))
+    told = [
+        ("25 KB: multi-resolution over the best other, maximum", at("multires_max", 25) / F.max(F.when(F.col("space_kb") == 25, least("max", [m for m in COMPARED if m != "multires"]))), lambda v: v <= 1),
+        ("25 KB: bitmap over plain registers, maximum", at("occupancy_max", 25) / at("registers_max", 25), lambda v: v > 1),
+        ("50 KB: bitmap over the best but multi-resolution, maximum", at("occupancy_max", 50) / F.max(F.when(F.col("space_kb") == 50, least("max", rivals))), lambda v: v < 1),
+        ("from 100 KB: spaces where the bitmap beats all but multi-resolution, maximum and median", F.count_if(roomy & (F.col("occupancy_max") < least("max", rivals)) & (F.col("occupancy_median") < least("median", rivals))).cast("double"), lambda v: v == 7),
+        ("fall of the median from 25 to 250 KB: bitmap over the best other", fall("occupancy") / F.greatest(*(fall(m) for m in COMPARED if m != "occupancy")), lambda v: v > 1),
+        ("truncated over plain registers, mean of medians", F.avg(F.col("registers_truncated_median") / F.col("registers_median")), lambda v: v.between(0.7, 1.1)),
+        ("averaged k-th minimum over level sample, mean of medians", F.avg(F.col("kth_min_median") / F.col("level_sample_median")), lambda v: v > 1),
+        ("spaces where the averaged geometric bitmap beats copies", better("geometric_averaged", "geometric_copies").cast("double"), lambda v: v > 5),
+    ]
+    row = wide.agg(*(value.alias(f"v{k}") for k, (_, value, _) in enumerate(told)))
+    each = F.array(*(F.struct(F.lit(name).alias("claim"), F.round(f"v{k}", 4).alias("value"), holds(F.col(f"v{k}")).alias("holds")) for k, (name, _, holds) in enumerate(told)))
+    return row.select(F.explode(each).alias("x")).select("x.*")
+
+
 def reduction_effect(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What reducing ids to 32 bits does to the comparison: theoretical errors at equal space when vectors and samples hold 32 or 256 bits."""
     rows = []

@@ -460,6 +460,7 @@ Q = {
     "stream_minima": experiments.stream_minima,
     "stream_sessions": experiments.stream_sessions,
     "reduction_effect": experiments.reduction_effect,
+    "claims": experiments.claims,
     "error_50_runs": experiments.error_50_runs,
     "error_by_space": experiments.error_by_space,
     "run_times": experiments.run_times,

@@ -71,29 +71,29 @@ x AS MATERIALIZED (SELECT run, {hashed('f.', 'id')} AS h0, ((c::HUGEINT * id + d
 z AS MATERIALIZED (SELECT *, {trail('h0')} AS t0, {trail('h1')} AS t1 FROM x),
 occ AS (SELECT kb, run, {occupancy('m', 'count(DISTINCT h0 % m)')} AS estimate FROM z, p GROUP BY kb, run, m),
 reg AS (SELECT kb, run, regs, h0 % regs AS slot, max(t1) + 1 AS rank FROM z, p GROUP BY ALL),
-loglog AS (SELECT kb, run, {ALL_REGISTERS} * regs * pow(2.0, sum(rank) / regs::DOUBLE) AS estimate FROM reg GROUP BY kb, run, regs),
+whole_regs AS (SELECT kb, run, {ALL_REGISTERS} * regs * pow(2.0, sum(rank) / regs::DOUBLE) AS estimate FROM reg GROUP BY kb, run, regs),
 ordered AS (SELECT *, row_number() OVER (PARTITION BY kb, run ORDER BY rank) + regs - count(*) OVER (PARTITION BY kb, run) AS nth, floor(0.7 * regs + 1e-9)::BIGINT AS keep FROM reg),
 small AS (SELECT kb, run, {SMALLER_REGISTERS} * keep * pow(2.0, coalesce(sum(rank) FILTER (WHERE nth <= keep), 0) / keep::DOUBLE) AS estimate FROM ordered GROUP BY kb, run, keep),
 bits AS (SELECT kb, run, geo, h0 % geo AS slot, bit_or(1::BIGINT << least(t1, 61)) AS w FROM z, p GROUP BY ALL),
-pcsa AS (SELECT kb, run, {CORRECTION} * geo * pow(2.0, sum(bit_count(xor(w, w + 1) >> 1)) / geo::DOUBLE) AS estimate FROM bits GROUP BY kb, run, geo),
+geo_avg AS (SELECT kb, run, {CORRECTION} * geo * pow(2.0, sum(bit_count(xor(w, w + 1) >> 1)) / geo::DOUBLE) AS estimate FROM bits GROUP BY kb, run, geo),
 many AS MATERIALIZED (SELECT run, k, bit_or(1::BIGINT << least({trail('h')}, 61)) AS w FROM (SELECT run, k, {hashed('g.', 'id')} AS h FROM ids, g) GROUP BY run, k),
-pc AS (SELECT kb, run, {CORRECTION} * pow(2.0, sum(bit_count(xor(w, w + 1) >> 1)) / copies::DOUBLE) AS estimate FROM many, p WHERE k < copies GROUP BY kb, run, copies),
+geo_many AS (SELECT kb, run, {CORRECTION} * pow(2.0, sum(bit_count(xor(w, w + 1) >> 1)) / copies::DOUBLE) AS estimate FROM many, p WHERE k < copies GROUP BY kb, run, copies),
 kth0 AS (SELECT kb, run, kth, kth_factor, h0 % kth AS slot, h1, row_number() OVER (PARTITION BY kb, run, h0 % kth ORDER BY h1) AS r FROM z, p),
 kth1 AS (SELECT kb, run, kth, kth_factor, slot, count(*) AS n, (max(h1) + 1)::DOUBLE / {P}.0::DOUBLE AS u FROM kth0 WHERE r <= {planning.KTH} GROUP BY ALL),
-giro AS (SELECT kb, run, CASE WHEN count(*) FILTER (WHERE n = {planning.KTH}) < kth THEN sum(CASE WHEN n < {planning.KTH} THEN n::DOUBLE ELSE ({planning.KTH} - 1) / u END)
+kth_log AS (SELECT kb, run, CASE WHEN count(*) FILTER (WHERE n = {planning.KTH}) < kth THEN sum(CASE WHEN n < {planning.KTH} THEN n::DOUBLE ELSE ({planning.KTH} - 1) / u END)
   ELSE exp(-sum(ln(u)) / kth::DOUBLE) * kth_factor END AS estimate FROM kth1 GROUP BY kb, run, kth, kth_factor),
 lev0 AS (SELECT run, t0, count(*) AS n FROM z GROUP BY run, t0),
 lev1 AS (SELECT run, t0, sum(n) OVER (PARTITION BY run ORDER BY t0 DESC) AS remain FROM lev0),
 lev2 AS (SELECT kb, run, coalesce(max(t0) FILTER (WHERE remain > kept), -1) + 1 AS level FROM lev1, p GROUP BY kb, run),
-gt AS (SELECT kb, lev2.run, sum(n) * pow(2.0, level) AS estimate FROM lev2 JOIN lev0 ON lev0.run = lev2.run AND t0 >= level GROUP BY kb, lev2.run, level),
+lev AS (SELECT kb, lev2.run, sum(n) * pow(2.0, level) AS estimate FROM lev2 JOIN lev0 ON lev0.run = lev2.run AND t0 >= level GROUP BY kb, lev2.run, level),
 mr0 AS (SELECT kb, run, least(t0, levels - 1) AS level, CASE WHEN t0 >= levels - 1 THEN mr_last ELSE mr END AS size, h1 FROM z, p),
 mr1 AS (SELECT kb, run, level, size, count(DISTINCT h1 % size) AS ones FROM mr0 GROUP BY ALL),
 mr2 AS (SELECT *, {occupancy('size', 'ones')} AS n FROM mr1),
 mr3 AS (SELECT *, sum(n) OVER w AS upto, max((ones >= size)::INT) OVER w AS full_above FROM mr2 WINDOW w AS (PARTITION BY kb, run ORDER BY level DESC)),
-mrb AS (SELECT kb, run, arg_min(upto * pow(2.0, level), {{'a': CASE WHEN full_above = 0 THEN abs(n / size - {BEST_LOAD}) ELSE 1e6 - level END, 'b': level}}) AS estimate FROM mr3 GROUP BY kb, run),
-every AS (SELECT 'occupancy' AS method, * FROM occ UNION ALL SELECT 'registers', * FROM loglog UNION ALL SELECT 'registers_truncated', * FROM small
-  UNION ALL SELECT 'geometric_averaged', * FROM pcsa UNION ALL SELECT 'geometric_copies', * FROM pc UNION ALL SELECT 'kth_min', * FROM giro
-  UNION ALL SELECT 'level_sample', * FROM gt UNION ALL SELECT 'multires', * FROM mrb)"""
+multi AS (SELECT kb, run, arg_min(upto * pow(2.0, level), {{'a': CASE WHEN full_above = 0 THEN abs(n / size - {BEST_LOAD}) ELSE 1e6 - level END, 'b': level}}) AS estimate FROM mr3 GROUP BY kb, run),
+every AS (SELECT 'occupancy' AS method, * FROM occ UNION ALL SELECT 'registers', * FROM whole_regs UNION ALL SELECT 'registers_truncated', * FROM small
+  UNION ALL SELECT 'geometric_averaged', * FROM geo_avg UNION ALL SELECT 'geometric_copies', * FROM geo_many UNION ALL SELECT 'kth_min', * FROM kth_log
+  UNION ALL SELECT 'level_sample', * FROM lev UNION ALL SELECT 'multires', * FROM multi)"""
 
 
 def error_50_runs(id_sql: str) -> str:

@@ -69,8 +69,14 @@ def test_mix_stage(stages):
     for r in mixing.mix(mixing.sized_rows(given, given["text"])).collect():
         copies[r.doc_id, r.text] += r.copies
     assert ids(got.collect()) == Counter({k: n for k, n in copies.items() if n})
-    words = lambda rows: sum(len(re.findall(r"[^\x20\x09-\x0D]+", r.text or "")) for r in rows)
-    assert words(got.collect()) == pytest.approx(1.5 * words(given.collect()), rel=0.1)
+    size = lambda r: len(re.findall(r"[^\x20\x09-\x0D]+", r.text or ""))
+    rows, taken = given.collect(), Counter()
+    for r in got.collect():
+        taken[r.source] += size(r)
+    targets = {r.source: r.target for r in mixing.mix(mixing.sized_rows(given)).collect()}
+    assert sum(targets.values()) == pytest.approx(1.5 * sum(map(size, rows)))
+    for source, target in targets.items():  # one document may be most of a source here
+        assert abs(taken[source] - target) <= max(size(r) for r in rows if r.source == source)
 
 
 def test_encode_stage(stages):

@@ -2,7 +2,8 @@
 
 A paragraph is a line of a text, or a stretch of consecutive lines with words
 that is no longer than a template can be wrapped to (a blank line ends it).
-Its features are the word 1- to 3-grams that occur in the templates; a
+Its features are the word 1- to 3-grams that occur in the templates, but for
+those made only of words that one line of the corpus in a hundred has; a
 multinomial logistic regression over the licence families and ``unknown`` gives
 probabilities; a family below ``CERTAIN`` is unknown.  ``unknown`` is trained on
 lines of the corpus, on everyday uses of legal words and on licences of no
@@ -104,7 +105,7 @@ NOTICES = {
     "bsd": ("distributed under the bsd license.", "see the bsd 3-clause license in the top directory for details of use."),
     "cc": ("except where noted, text is shared under a creative commons attribution share alike licence.", "photos: cc by-sa 3.0 by their authors."),
     "gpl": ("you may copy this manual under the gnu general public license, version 2 or later.", "parts are covered by the gnu lesser general public license."),
-    "mit": ("distributed under the terms of the mit license.", "mit license, see the file copying."),
+    "mit": ("available under the mit license, whose text follows below.", "mit license, see the file copying."),
     "mpl": ("the contents of this file are subject to the mozilla public license version 1.1.", "you may obtain a copy of the mozilla public license at its site."),
     "proprietary": ("copyright 1999 the company. all rights reserved.", "this document is proprietary and confidential and may not be copied."),
 }
@@ -123,6 +124,8 @@ OTHERS = (
     "the licensee shall not reverse engineer the software or sublicense it to any third party.",
     "you may use this font software under the open font license.",
 )
+#: Fixed texts: what stands around a licence's name, whichever it is.
+CARRIERS = ("licensed under the {}", "distributed under the terms of the {}", "see the {} for the terms", "this project uses the {} as its license", "copyright 2004 the authors, {}")
 UNKNOWN, NOTHING = "unknown", "none"
 #: Fixed texts: everyday uses of the words, which are no licence; halves as above.
 EVERYDAY = (
@@ -142,6 +145,8 @@ EVERYDAY = (
     "he reserved a table and the public garden was all theirs.",
 )
 NEGATIVES = 2_000
+#: A word in this share of the corpus lines, and in ten of them at least, tells nothing by itself.
+COMMON, COMMON_LINES = 0.01, 10
 ALTERED = 12
 CERTAIN = 0.8
 SHINGLE, CONTAINED = 5, 0.8
@@ -176,9 +181,13 @@ def _around(rng: random.Random, words: list[str], filler: list[str]) -> list[str
     return rng.choices(filler, k=rng.randint(1, 12)) + words + rng.choices(filler, k=rng.randint(0, 12))
 
 
-def _examples(rng: random.Random, negatives: list[str]) -> tuple[list[tuple[set[str], str]], list[tuple[set[str], str]]]:
-    """To train on and to calibrate on: texts as they are, and with words dropped, foreign words put in, or neighbours before and after."""
+def _examples(rng: random.Random, negatives: list[str]) -> tuple[list[tuple[set[str], str]], list[tuple[set[str], str]], dict[str, int]]:
+    """To train on, to calibrate on, and in how many corpus lines each word is: texts as they are, and with words dropped, foreign words put in, or neighbours before and after."""
     lines = [w for w in map(_words, negatives) if not _contained(w)]
+    held: dict[str, int] = {}
+    for words in lines:
+        for w in set(words):
+            held[w] = held.get(w, 0) + 1
     filler = [w for x in EVERYDAY for w in _words(x)] + [w for x in lines[:200] for w in x[:20]]
     train, calibrate = [], []
     for family, texts in TEMPLATES.items():
@@ -187,6 +196,8 @@ def _examples(rng: random.Random, negatives: list[str]) -> tuple[list[tuple[set[
             for _ in range(ALTERED):
                 kept = [w for w in words if len(words) < SHINGLE or rng.random() > 0.06] or words
                 kept = [w for x in kept for w in ([x, rng.choice(filler)] if len(words) >= SHINGLE and rng.random() < 0.03 else [x])]
+                if len(words) < SHINGLE and rng.random() < 0.5:
+                    kept = _words(rng.choice(CARRIERS).format(" ".join(words)))
                 train.append((_grams(_around(rng, kept, filler) if rng.random() < 0.5 else kept), family))
     for family, texts in NOTICES.items():
         for words in map(_words, texts):
@@ -202,22 +213,25 @@ def _examples(rng: random.Random, negatives: list[str]) -> tuple[list[tuple[set[
             lone = rng.choice(["license", "licensed", "copyright", "permission", "warranty", "public", "free", "rights"])
             into.append((_grams([*words[: len(words) // 2], lone, *words[len(words) // 2 :]]), UNKNOWN))
     rng.shuffle(train)
-    return train, calibrate
+    return train, calibrate, held
 
 
 class Regression:
     """Sparse multinomial logistic regression by stochastic gradient; a temperature from other examples calibrates it."""
 
-    def __init__(self, train: list[tuple[set[str], str]], calibrate: list[tuple[set[str], str]], rounds: int = 12, rate: float = 0.5, decay: float = 1e-4) -> None:
-        self.families = [*sorted(TEMPLATES), UNKNOWN]
+    def __init__(
+        self, train: list[tuple[set[str], str]], calibrate: list[tuple[set[str], str]], lines: dict[str, int], rounds: int = 25, rate: float = 0.5, decay: float = 1e-4
+    ) -> None:
+        self.families, self.lines = [*sorted(TEMPLATES), UNKNOWN], lines
+        common = {w for w, n in lines.items() if n >= max(COMMON_LINES, COMMON * NEGATIVES)}
         place = {f: k for k, f in enumerate(self.families)}
-        known = {g for texts in TEMPLATES.values() for x in texts for g in _grams(_words(x))}
+        known = {g for texts in TEMPLATES.values() for x in texts for g in _grams(_words(x)) if not common.issuperset(g.split(" "))}
         rows = [(sorted(grams & known), place[f]) for grams, f in train]
         held = [(sorted(grams & known), place[f]) for grams, f in calibrate]
         self.weights = {g: [0.0] * len(self.families) for g in sorted(known)}
         self.bias = [0.0] * len(self.families)
         for step in range(rounds):
-            pace = rate / (1 + step)
+            pace = rate / math.sqrt(1 + step)
             for grams, label in rows:
                 p = self.softmax(self.scores(grams))
                 scale = pace / math.sqrt(len(grams) + 1)
@@ -231,13 +245,6 @@ class Regression:
         scored = [(self.scores(g), label) for g, label in held]
         loss = lambda t: sum(-math.log(max(self.softmax([x / t for x in s])[label], 1e-12)) for s, label in scored)
         self.temperature = min((0.2 * 1.15**k for k in range(30)), key=loss)
-        # how often a word occurs where there is no licence says which word of an n-gram tells it
-        self.common: dict[str, int] = {}
-        for grams, label in rows:
-            if self.families[label] == UNKNOWN:
-                for g in grams:
-                    if " " not in g:
-                        self.common[g] = self.common.get(g, 0) + 1
 
     def probabilities(self, text: str) -> dict[str, float]:
         """By family, of one paragraph: what the scan computes, without Spark."""
@@ -254,7 +261,7 @@ class Regression:
         for g, w in self.weights.items():
             lead = max(x - w[-1] for x in w[:-1]) / self.temperature
             if lead > 0:
-                word = min(g.split(" "), key=lambda x: (self.common.get(x, 0), x))
+                word = min(g.split(" "), key=lambda x: (self.lines.get(x, 0), x))
                 out[word] = out.get(word, 0.0) + lead
         return out
 

@@ -25,7 +25,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tallygrid.llm.shared import SPACE, materialize, plain_text, with_row_tags
+from tallygrid.llm.shared import SPACE, materialize, plain_text, with_row_tags, without_keys
 
 KEY = ("digest", "proof", "length")
 #: Entries of a bucket when all runs are merged, if no text repeats.
@@ -111,8 +111,8 @@ def exact_duplicates(docs: DataFrame, fan_in: int = 16, tag: str | None = None)
 def drop_exact_duplicates(docs: DataFrame, fan_in: int = 16) -> DataFrame:
     """The documents that stay, with all their columns, each text once."""
     tagged, tag = with_row_tags(docs)
-    stay = exact_duplicates(tagged, fan_in, tag).where("kept").select(F.col("tag").alias(tag))
-    return tagged.join(stay, tag, "left_semi").select(*docs.columns)
+    gone = materialize(exact_duplicates(tagged, fan_in, tag).where("NOT kept").select(F.col("tag").alias(tag)), "exact-gone")
+    return without_keys(tagged, gone, tag).select(*docs.columns)
 
 
 ORACLE = r"""

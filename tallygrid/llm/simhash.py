@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tallygrid.llm.components import components
-from tallygrid.llm.shared import materialize, with_row_tags
+from tallygrid.llm.shared import materialize, with_row_tags, without_keys
 
 SEED = 42
 RADIUS = 3
@@ -245,5 +245,5 @@ def component_rows(docs: DataFrame, radius: int = RADIUS, tile: int = TILE) -> D
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:
     """One document of each component, with all columns of ``docs``."""
     tagged, tag = with_row_tags(docs)
-    stay = near_duplicates(tagged, tag=tag).where("tag = best.tag").select(F.col("tag").alias(tag))
-    return tagged.join(stay, tag, "left_semi").select(*docs.columns)
+    gone = materialize(near_duplicates(tagged, tag=tag).where("tag <> best.tag").select(F.col("tag").alias(tag)), "near-gone")
+    return without_keys(tagged, gone, tag).select(*docs.columns)

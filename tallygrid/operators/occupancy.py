@@ -96,6 +96,18 @@ def window_estimate(seen: DataFrame, after: Column, m: int) -> DataFrame:
     return seen.where(F.col("seen") > after).agg(F.count("*").alias("ones")).select("ones", occupancy_estimate(m, F.col("ones")).alias("estimate"))
 
 
+def net_buckets(rows: DataFrame, e: Column, delta: Column, m: int, by: Sequence[str] = (), seed: int = 1) -> DataFrame:
+    """(by, p, net): buckets with the sum of arrivals (+1) and departures (-1); sums fold and merge like words, but replays count."""
+    h = family(1, seed)[0]
+    return rows.select(*by, bucket(linear_hash(e, h), m).alias("p"), delta.cast("long").alias("d")).groupBy(*by, "p").agg(F.sum("d").alias("net"))
+
+
+def net_estimate(buckets: DataFrame, m: int, by: Sequence[str] = ()) -> DataFrame:
+    """The ids that have arrived more often than they left, from buckets in which some remain."""
+    ones = buckets.groupBy(*by).agg(F.count_if(F.col("net") > 0).alias("ones"))
+    return ones.select(*by, "ones", occupancy_estimate(m, F.col("ones")).alias("estimate"))
+
+
 def occupancy_error(m: int, n: float) -> float:
     """Theoretical standard error at n ids in m buckets."""
     rho = n / m

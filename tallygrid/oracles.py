@@ -160,6 +160,11 @@ SELECT round(count(DISTINCT o_custkey) * pow(2.0, (SELECT j FROM l)), 4) AS esti
     "multires": _MR_PICK.format(load="n"),
     "multires_cumulative": _MR_PICK.format(load="upto"),
     "multires_levels": f"{_MR} SELECT level, ones, round(n, 4) AS n FROM l",
+    "multires_split4": f"""WITH p AS (SELECT DISTINCT least({t0(h(LINE, 0, 2))} // 2, 2) AS level, {h(LINE, 1, 2)} % {M_SMALL} AS p FROM lineitem),
+l AS (SELECT level, count(*) AS ones, -{M_SMALL}::DOUBLE * ln(greatest({M_SMALL}::DOUBLE - count(*), 0.5) / {M_SMALL}) AS n FROM p GROUP BY level),
+s AS (SELECT *, sum(n) OVER (ORDER BY level DESC) AS upto, max((ones >= {M_SMALL})::INT) OVER (ORDER BY level DESC) AS full_above FROM l)
+SELECT round(upto * pow(4.0, level), 4) AS estimate FROM s ORDER BY CASE WHEN full_above = 0 THEN abs(n / {M_SMALL} - {BEST_LOAD}) ELSE 1e6 - level END, level LIMIT 1""",
+    "occupancy_net": f"SELECT {est('count(*)', M_MIDDLE)} AS estimate FROM (SELECT {h(CUST)} % {M_MIDDLE} AS p FROM orders GROUP BY p HAVING count(*) FILTER (o_orderstatus <> 'F') > 0)",
     "sampling_scaleup": f"SELECT round(count(*) / 0.1::DOUBLE, 4) AS estimate FROM {_SAMPLE}",
     "sampling_sqrt": f"SELECT round(count(*) FILTER (c = 1) * sqrt(10.0::DOUBLE) + count(*) FILTER (c > 1), 4) AS estimate FROM {_SAMPLE}",
     "sampling_frequencies": f"SELECT round(count(*) + count(*) FILTER (c = 1) * (count(*) FILTER (c = 1) - 1) / (2.0::DOUBLE * (count(*) FILTER (c = 2) + 1)), 4) AS estimate FROM {_SAMPLE}",

@@ -15,7 +15,7 @@ from tallygrid.operators.geometric import GeometricBitmap
 from tallygrid.operators.interval import KMinSample, KthMinAveraged, MinImage
 from tallygrid.operators.level_sample import LevelSample, predicate_estimate, rows_of_sampled_ids
 from tallygrid.operators.multires import MultiresBitmap
-from tallygrid.operators.occupancy import OccupancyBitmap, chunks, estimate_chunks, last_seen, merge_chunks, window_estimate
+from tallygrid.operators.occupancy import OccupancyBitmap, chunks, estimate_chunks, last_seen, merge_chunks, net_buckets, net_estimate, window_estimate
 from tallygrid.operators.registers import MaxTrail, TrailRegisters
 from tallygrid.operators.sampling import root_scale, row_sample, scale_up, singletons_doubletons
 from tallygrid.operators.sketch import Method, distinct_estimate, sketch
@@ -124,6 +124,14 @@ def occupancy_folded(spark, d):
     return shown(half.estimate(state, ()))
 
 
+def occupancy_net(spark, d):
+    """Customers with an order that is not finished: finished ones are taken out again."""
+    rows = table(spark, d, "orders").where("o_custkey IS NOT NULL").withColumn("_e", canonical_id("o_custkey"))
+    done = F.explode(F.when(F.col("o_orderstatus") == "F", F.array(F.lit(1), F.lit(-1))).otherwise(F.array(F.lit(1))))
+    moved = rows.select("_e", done.alias("delta"))
+    return shown(net_estimate(net_buckets(moved, F.col("_e"), F.col("delta"), M_MIDDLE), M_MIDDLE))
+
+
 def occupancy_json_k(spark, d):
     rows = table(spark, d, "events").withColumn("k", F.get_json_object("props", "$.k"))
     return shown(distinct_estimate(rows, "k", told(OccupancyBitmap(M_SMALL)), ["event_type"]), "event_type")
@@ -417,6 +425,8 @@ Q = {
     "multires": simple("lineitem", "l_orderkey", MultiresBitmap(M_SMALL, 4)),
     "multires_cumulative": simple("lineitem", "l_orderkey", MultiresBitmap(M_SMALL, 4, base_rule="cumulative")),
     "multires_levels": multires_levels,
+    "multires_split4": simple("lineitem", "l_orderkey", MultiresBitmap(M_SMALL, 3, split=4)),
+    "occupancy_net": occupancy_net,
     "sampling_scaleup": sampling_scaleup,
     "sampling_sqrt": sampling_sqrt,
     "sampling_frequencies": sampling_frequencies,

@@ -27,7 +27,7 @@ METHODS = [
     OccupancyBitmap(512), OccupancyBitmap(256, images=3), GeometricBitmap(), GeometricBitmap(8), GeometricBitmap(16, averaged=True), MaxTrail(),
     TrailRegisters(32), TrailRegisters(32, keep=0.7), TrailRegisters(32, cap=7), MinImage(4), MinImage(4, image="exponential"), KMinSample(scale=20),
     KMinSample(scale=20, copies=3), KthMinAveraged(4, 5), KthMinAveraged(4, 5, "sqrt"), KthMinAveraged(4, 5, "inverse"), ZeroBucketRatio(16),
-    LevelSample(scale=30), LevelSample(scale=30, signature=True), MultiresBitmap(64, 4), MultiresBitmap(64, 3, 128, "cumulative"),
+    LevelSample(scale=30), LevelSample(scale=30, signature=True), MultiresBitmap(64, 4), MultiresBitmap(64, 3, 128, "cumulative"), MultiresBitmap(64, 3, split=4), LevelSample(scale=30, copies=3),
 ]
 
 

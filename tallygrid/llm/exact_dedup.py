@@ -76,7 +76,8 @@ def merge_runs(rows: DataFrame, runs: int, fan_in: int = 16, bucket_rows: int =
         headed = merged.select("run", "bucket", "all", _heads().alias("heads"))
         held = headed.select("run", "bucket", _entries().alias("entries"))
         runs = -(-runs // fan_in)
-    return held.select(F.explode("entries").alias("x")).select("x.*")
+    # outer: the filter that Spark derives from a plain explode would repeat the whole merge for every entry
+    return held.select(F.explode_outer("entries").alias("x")).where("x IS NOT NULL").select("x.*")
 
 
 def _entries() -> Column:

@@ -44,7 +44,7 @@ END = 0x1000
 #: Texts that go the general way: special strings, and white space beyond ASCII's or that only Python's is.
 ODD = r"<\|(?:start|end)oftext\|>|[\x1c-\x1f\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}]"
 #: Distinct words a worker remembers, twice over.
-MEMORY = 120_000
+MEMORY = 50_000
 
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
@@ -279,5 +279,6 @@ def encode_decode(docs: DataFrame, vocabulary: str) -> DataFrame:
                     ],
                     names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
                 )
+            pa.default_memory_pool().release_unused()
 
     return docs.select("doc_id", "text").mapInArrow(run, SCHEMA)

@@ -216,6 +216,7 @@ SELECT round(median(n), 4) AS estimate FROM n""",
     "occupancy_benchmark": occupancy("benchmark", e("text"), M_SMALL),
     "occupancy_embeddings": occupancy("(SELECT array_to_string(list_transform(embedding, lambda x: round(x::DOUBLE * 1e6)::BIGINT), ',') AS s FROM embeddings)", e("s"), M_MIDDLE),
     "error_50_runs": run_oracles.error_50_runs(e("o_orderkey")),
+    "error_by_space": run_oracles.error_by_space(e("o_orderkey")),
     "hash_strength": run_oracles.hash_strength(e("o_orderkey")),
     "load_error": run_oracles.load_error(e("id")),
     "parallel_images": run_oracles.parallel_images(CUST),

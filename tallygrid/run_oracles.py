@@ -101,6 +101,15 @@ def error_50_runs(id_sql: str) -> str:
     return f"{comparison(id_sql)} {measured(runs, 'method, space_kb')}"
 
 
+def error_by_space(id_sql: str) -> str:
+    return f"""{comparison(id_sql)},
+m AS (SELECT method, kb AS space_kb, count(*) AS runs, max(abs(e)) AS x, quantile_cont(abs(e), 0.5) AS y FROM (SELECT *, estimate / (SELECT count(*) FROM ids) - 1 AS e FROM every) GROUP BY method, kb),
+c AS (SELECT *, x / lag(x) OVER w AS dx, y / lag(y) OVER w AS dy FROM m WINDOW w AS (PARTITION BY method ORDER BY space_kb))
+SELECT method, space_kb, runs, round(x, 6) AS max_error, round(y, 6) AS median_error, rank() OVER (PARTITION BY space_kb ORDER BY x)::INT AS rank_max,
+rank() OVER (PARTITION BY space_kb ORDER BY y)::INT AS rank_median, round(dx, 4) AS max_change, round(dy, 4) AS median_change,
+coalesce(dx > 1, false) AS max_peak, coalesce(dy > 1, false) AS median_peak FROM c"""
+
+
 def hash_strength(id_sql: str) -> str:
     parts = []
     for name, e in (("scrambled", id_sql), ("dense", f"(o_orderkey & {(1 << 60) - 1})")):

@@ -37,7 +37,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
-from tallygrid.llm.chunks import Chunked, Recent, slices
+from tallygrid.llm.chunks import Chunked, Recent, give_back, slices
 
 #: Distance of a word-ending symbol's code from that of the symbol inside words.
 END = 0x1000
@@ -279,6 +279,6 @@ def encode_decode(docs: DataFrame, vocabulary: str) -> DataFrame:
                     ],
                     names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
                 )
-            pa.default_memory_pool().release_unused()
+            give_back()
 
     return docs.select("doc_id", "text").mapInArrow(run, SCHEMA)

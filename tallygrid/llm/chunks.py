@@ -7,6 +7,7 @@ value per distinct stretch back together per text.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -17,6 +18,13 @@ import pyarrow.compute as pc
 SLICE = 4 << 20
 
 
+def give_back() -> None:
+    """Return memory that a finished batch no longer needs to the system; workers live on through many stages."""
+    pa.default_memory_pool().release_unused()
+    if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):
+        trim(0)
+
+
 class Recent(dict):
     """Values by key, made when first asked for; two generations of at most ``most`` keys bound the memory."""
 

@@ -29,6 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from tallygrid.llm.chunks import give_back
 
 SAMPLE = 2_000
 BUCKETS = 1 << 16
@@ -179,6 +180,6 @@ def keep_identified(docs: DataFrame, least_share: float = 0.35, sample: int = SA
         for batch in batches:
             out = [model.value.predict(x.as_py()) for x in batch.column(at)]
             yield batch.filter(pa.array([x[0] != NONE and x[1] >= least_share for x in out], pa.bool_()))
-            pa.default_memory_pool().release_unused()
+            give_back()
 
     return docs.mapInArrow(run, docs.schema)

@@ -59,10 +59,16 @@ def fingerprint(text: str, width: int = SHINGLE) -> int:
     else:
         shingles = [joined]
     hashes = np.fromiter(map(xxh64_intdigest, shingles, repeat(SEED)), np.uint64, len(shingles))
-    bits = np.zeros(64, np.int64)
-    for k in range(0, len(hashes), 1 << 16):
-        bits += np.unpackbits(hashes[k : k + (1 << 16)].astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * bits > len(hashes)).tobytes(), "big")
+    return majority(hashes[:, None])[0].item()
+
+
+def majority(hashes: np.ndarray) -> np.ndarray:
+    """SimHashes of the columns of 64-bit hashes: a bit is 1 if set in over half of them."""
+    votes = np.zeros(64 * hashes.shape[1], np.int64)
+    for k in range(0, len(hashes), 255):  # byte counters hold 255
+        part = hashes[k : k + 255].astype(">u8").view(np.uint8)
+        votes += np.add.reduce(np.unpackbits(part, axis=1), axis=0, dtype=np.uint8)
+    return np.packbits(2 * votes > len(hashes)).view(">u8").astype(np.uint64)
 
 
 def fingerprint_rows(docs: DataFrame, tag: str | None = None) -> DataFrame:
@@ -247,3 +253,113 @@ def drop_near_duplicates(docs: DataFrame) -> DataFrame:
     tagged, tag = with_row_tags(docs)
     gone = materialize(near_duplicates(tagged, tag=tag).where("tag <> best.tag").select(F.col("tag").alias(tag)), "near-gone")
     return without_keys(tagged, gone, tag).select(*docs.columns)
+
+
+#: Wide fingerprints: 64-bit words, and how many bits of the first and of all may differ.
+WORDS, FIRST_RADIUS, WIDE_RADIUS = 4, 22, 72
+#: Wide fingerprints of a tile at most, and comparisons held in memory at once.
+WIDE_TILE, WIDE_BLOCK = 1 << 17, 1 << 17
+
+
+def wide_fingerprint(hashes: np.ndarray) -> np.ndarray:
+    """Four SimHashes of distinct shingles' hashes: of the hashes themselves, and of three mixings of them."""
+    mixed = hashes[:, None] + np.arange(WORDS, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    mixed[:, 1:] ^= mixed[:, 1:] >> np.uint64(30)
+    mixed[:, 1:] *= np.uint64(0xBF58476D1CE4E5B9)
+    mixed[:, 1:] ^= mixed[:, 1:] >> np.uint64(27)
+    mixed[:, 1:] *= np.uint64(0x94D049BB133111EB)
+    mixed[:, 1:] ^= mixed[:, 1:] >> np.uint64(31)
+    return majority(mixed)
+
+
+def wide_links(a: np.ndarray, a_sizes: np.ndarray, b: np.ndarray | None, b_sizes: np.ndarray | None, least: float) -> tuple[np.ndarray, np.ndarray]:
+    """Spanning stars (member, root: places in a, then b) of wide fingerprints within the radii whose sizes, in rising order, have a ratio of ``least`` or more."""
+    shift = 0 if b is None else len(a)
+    right, sizes = (a, a_sizes) if b is None else (b, b_sizes)
+    groups = Groups(len(a) + (0 if b is None else len(b)))
+    from_first = np.searchsorted(sizes, least * a_sizes - 1e-9, "left")
+    to_last = np.searchsorted(sizes, a_sizes / least + 1e-9, "right")
+    first, others = np.ascontiguousarray(a[:, 0]), np.ascontiguousarray(right[:, 0])
+    k = 0
+    while k < len(a):
+        begin = max(from_first[k], k) if b is None else from_first[k]
+        upto = min(len(a), k + max(1, int(WIDE_BLOCK // max(1, to_last[k] - begin))))
+        end = to_last[upto - 1]
+        if end > begin:
+            near = np.flatnonzero(np.bitwise_count(first[k:upto, None] ^ others[None, begin:end]) <= FIRST_RADIUS)
+            i, j = np.divmod(near, end - begin)
+            i, j = i + k, j + begin
+            fits = np.minimum(a_sizes[i], sizes[j]) >= least * np.maximum(a_sizes[i], sizes[j]) - 1e-9
+            if b is None:
+                fits &= i < j
+            i, j = i[fits], j[fits]
+            close = np.bitwise_count(a[i] ^ right[j]).sum(axis=1) <= WIDE_RADIUS
+            groups.link(i[close], j[close] + shift)
+        k = upto
+    member = np.flatnonzero(groups.label != np.arange(len(groups.label)))
+    return member, groups.label[member]
+
+
+def size_tiles(prints: DataFrame, most: int = WIDE_TILE) -> DataFrame:
+    """(tile, lo, hi, ids, sizes, prints): tiles of a written table id, size, print, in order of size."""
+    count = prints.count()
+    tile = tile_size(count, most)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        at, held = TaskContext.get().partitionId() << 32, pa.table({"id": pa.array([], pa.int64()), "size": pa.array([], pa.int32()), "print": pa.array([], pa.binary())})
+
+        def made(now: pa.Table) -> pa.RecordBatch:
+            ids, sizes = now["id"].to_numpy(), now["size"].to_numpy()
+            row = {
+                "tile": pa.array([at]), "lo": pa.array([sizes[0].item()], pa.int32()), "hi": pa.array([sizes[-1].item()], pa.int32()),
+                "ids": pa.array([ids.tobytes()], pa.binary()), "sizes": pa.array([sizes.tobytes()], pa.binary()),
+                "prints": pa.array([b"".join(now["print"].to_pylist())], pa.binary()),
+            }
+            return pa.RecordBatch.from_arrays(list(row.values()), names=list(row))
+
+        for batch in batches:
+            held = pa.concat_tables([held, pa.Table.from_arrays(list(batch.columns), names=["id", "size", "print"])])
+            while held.num_rows >= tile:
+                yield made(held.slice(0, tile))
+                held, at = held.slice(tile), at + 1
+        if held.num_rows:
+            yield made(held)
+
+    parts = max(1, -(-count // tile))
+    ranged = prints.select("id", "size", "print").repartitionByRange(parts, "size", "id").sortWithinPartitions("size", "id").coalesce(parts)
+    return ranged.mapInArrow(run, "tile long, lo int, hi int, ids binary, sizes binary, prints binary")
+
+
+def wide_edges(prints: DataFrame, least: float, tile: int = WIDE_TILE) -> DataFrame:
+    """Edges (u, v) of ids whose components are those of all links of wide fingerprints; ``prints``: a written table id, size, print.
+
+    Exact as ``near_edges`` is: every pair of tiles whose sizes come within the ratio is compared.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for row in range(batch.num_rows):
+                ids, sizes, words = [], [], []
+                for side in (0, 3):
+                    if batch.column(side)[row].is_valid:
+                        ids.append(np.frombuffer(batch.column(side)[row].as_py(), np.int64))
+                        sizes.append(np.frombuffer(batch.column(side + 1)[row].as_py(), np.int32).astype(np.int64))
+                        words.append(np.frombuffer(batch.column(side + 2)[row].as_py(), np.uint64).reshape(-1, WORDS))
+                both = len(ids) > 1
+                u, v = wide_links(words[0], sizes[0], words[1] if both else None, sizes[1] if both else None, least)
+                nodes = np.concatenate(ids)
+                yield pa.RecordBatch.from_arrays([pa.array(nodes[u]), pa.array(nodes[v])], names=["u", "v"])
+
+    tiles = materialize(size_tiles(prints, tile), "size-tiles")
+    held = ("ids", "sizes", "prints")
+    one = tiles.select(F.col("tile").alias("a"), F.col("lo").alias("a_lo"), F.col("hi").alias("a_hi"))
+    two = tiles.select(F.col("tile").alias("b"), F.col("lo").alias("b_lo"), F.col("hi").alias("b_hi"))
+    reach = (F.col("a_hi") >= F.col("b_lo") * least - 1e-9) & (F.col("b_hi") >= F.col("a_lo") * least - 1e-9)
+    pairs = materialize(one.join(two, (F.col("a") <= F.col("b")) & reach).select("a", "b"), "size-tile-pairs")
+    left = tiles.select(F.col("tile").alias("a"), *(F.col(c).alias(f"l_{c}") for c in held))
+    right = tiles.select(F.col("tile").alias("b"), *(F.col(c).alias(f"r_{c}") for c in held))
+    work = pairs.join(left, "a").join(right, "b")
+    work = work.select(*(f"l_{c}" for c in held), *(F.when(F.col("a") != F.col("b"), F.col(f"r_{c}")).alias(f"r_{c}") for c in held))
+    return work.repartition(max(1, pairs.count())).mapInArrow(run, "u long, v long")

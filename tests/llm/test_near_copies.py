@@ -4,8 +4,12 @@ from __future__ import annotations
 
 import random
 
+import numpy as np
+import xxhash
+
 import corpus_pipeline
-from tallygrid.llm import near_copies
+from tallygrid.llm import bpe, near_copies, queries, simhash
+from tallygrid.llm.components import components
 
 
 def plain_set(text):
@@ -67,3 +71,45 @@ def test_large_cluster_goes_through_tiles(spark):
 
 def test_no_rows(empty):
     assert near_copies.drop_near_copies(empty).count() == 0
+
+
+def test_wide_fingerprints_link_all_within_the_radii(spark):
+    rng = np.random.default_rng(4)
+    base = rng.integers(0, 1 << 64, (30, simhash.WORDS), np.uint64)
+    rows = []
+    for k in range(240):
+        bits = rng.random((simhash.WORDS, 64)) < rng.choice([0.02, 0.1, 0.2])
+        rows.append((k, int(rng.integers(10, 40)), base[k % 30] ^ np.packbits(bits, axis=1).view(">u8").ravel().astype(np.uint64)))
+    up = list(range(len(rows)))
+    root = lambda x: x if up[x] == x else root(up[x])
+    for j, m, b in rows:
+        for i, n, a in rows[:j]:
+            apart = [int(x ^ y).bit_count() for x, y in zip(a, b)]
+            if apart[0] <= simhash.FIRST_RADIUS and sum(apart) <= simhash.WIDE_RADIUS and 5 * min(m, n) >= 4 * max(m, n):
+                up[max(root(i), root(j))] = min(root(i), root(j))
+    want = [root(k) for k in range(len(rows))]
+    df = spark.createDataFrame([(k, n, x.tobytes()) for k, n, x in rows], "id long, size int, print binary").repartition(3).localCheckpoint()
+    for tile in (16, simhash.WIDE_TILE):
+        found = {r.u: r.v for r in components(simhash.wide_edges(df, 0.8, tile)).collect()}
+        assert [found.get(k, k) for k in range(len(rows))] == want
+    assert 30 < len(set(want)) < 200
+
+
+def test_the_stage_links_by_simhash(spark, monkeypatch):
+    """The named method: without SimHash links nothing is dropped but equal shingle sets."""
+    words = [f"w{k}" for k in range(100)]
+    texts = [" ".join(words), " ".join([*words, "more"]), " ".join(words).upper()]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    stage = corpus_pipeline.STAGES[2][1]
+    assert [r.doc_id for r in stage(spark, df, "").collect()] == [0]
+    print64 = simhash.wide_fingerprint(near_copies.shingle_set(texts[0]))[0]
+    sets = np.array([[xxhash.xxh64_intdigest(x, 42) >> b & 1 for b in range(63, -1, -1)] for x in plain_set(texts[0])])
+    assert int(print64) == int("".join(map(str, (2 * sets.sum(axis=0) > len(sets)).astype(int))), 2)
+    monkeypatch.setattr(near_copies.simhash, "wide_edges", lambda sets, least: sets.selectExpr("id AS u", "id AS v").limit(0))
+    assert sorted(r.doc_id for r in stage(spark, df, "").collect()) == [0, 1]
+
+
+def test_smaller_parts_encode_the_same(odd):
+    path = queries.vocabulary(queries.WORD_VOCABULARY)
+    few, all_at_once = (sorted(map(str, df.collect())) for df in (bpe.encode_decode(odd, path, 100), bpe.encode_decode(odd, path)))
+    assert few == all_at_once

@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+from collections import Counter
+
 import pytest
 
 from tallygrid.plans import planning as p
+from tallygrid.queries import Q
 
 
 def test_published_operating_points():
@@ -48,3 +51,14 @@ def test_bounds():
         params = p.params_for_space(method, 25 * 1024)
         assert p.space_bits(method, **params) <= 25 * 8192
     assert p.params_for_space("geometric_copies", 25_000) == {"copies": 1250}
+
+
+@pytest.mark.parametrize("name", ["space_table"])
+def test_closed_forms_follow_the_given_tables(spark, sf, tmp_path, name):
+    """Twice the orders and users, of other keys, change what the tables' sizes decide."""
+    for kind in ("orders", "events"):
+        rows = spark.read.parquet(f"{sf}/{kind}.parquet")
+        again = rows.withColumns({c: rows[c] + 10_000_000 for c in ("o_orderkey", "o_custkey", "user_id") if c in rows.columns})
+        rows.unionByName(again).write.parquet(str(tmp_path / f"{kind}.parquet"))
+    once, twice = (Counter(map(str, Q[name](spark, d).collect())) for d in (sf, str(tmp_path)))
+    assert once.total() == twice.total() and once != twice

@@ -53,7 +53,7 @@ def test_bounds():
     assert p.params_for_space("geometric_copies", 25_000) == {"copies": 1250}
 
 
-@pytest.mark.parametrize("name", ["space_table", "reduction_effect", "multires_degenerates"])
+@pytest.mark.parametrize("name", ["space_table", "reduction_effect", "multires_degenerates", "load_error"])
 def test_closed_forms_follow_the_given_tables(spark, sf, tmp_path, name):
     """Twice the orders and users, of other keys, change what the tables' sizes decide."""
     for kind in ("orders", "events"):

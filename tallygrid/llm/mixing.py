@@ -32,7 +32,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tallygrid.llm.shared import NOT_SPACE, free_name, materialize, plain_text, with_row_tags
+from tallygrid.llm.shared import NOT_SPACE, materialize, plain_text
 
 #: Fixed values of the mix: weights by source order, share of all words, most copies.
 WEIGHTS = (5, 2, 1)
@@ -185,54 +185,67 @@ def fill(dealt: DataFrame, left: DataFrame) -> DataFrame:
     return (left.selectExpr("skey", "start", "start AS stop", "left AS fits").limit(0) if found is None else found.select("skey", "start", "stop", "fits"))
 
 
+class Rule:
+    """What the mix takes, found from ``rows`` (of ``sized_rows``, written, with nth: a number per row), as a few rows per source."""
+
+    def __init__(self, rows: DataFrame) -> None:
+        # the tables of sources and of their classes are written: a few rows that all rounds share
+        self.targets = materialize(source_targets(rows), "mix-targets")
+        odds = materialize(class_odds(rows, self.targets), "mix-odds")
+        by_class = odds.groupBy("skey").agg(F.map_from_entries(F.collect_list(F.struct("k", "p"))).alias("ps"))
+        self.known = materialize(self.targets.join(by_class, "skey", "left"), "mix-known")
+        drawn = odds.where("p < 1").select("skey").distinct()
+        certain = odds.where("p >= 1").groupBy("skey").agg(F.sum("words").alias("certain"))
+        # r / (1 + r) of the rank r, in whole buckets
+        within = F.col("rank") / (1 + F.col("rank"))
+        bucket = F.least(F.floor(within * F.col("buckets")), F.col("buckets") - 1)
+        dealt = self.ranked(rows.select("doc_id", "size", "u", "skey", "nth")).where("rank IS NOT NULL").withColumn("bucket", bucket)
+        dealt = materialize(dealt.select("skey", "bucket", "rank", "doc_id", "size", "nth"), "mix-dealt")
+        start = F.lit(None).cast(dealt.select(place().alias("x")).schema["x"].dataType).alias("start")
+        left = self.targets.join(drawn, "skey").join(certain, "skey", "left").select("skey", (F.col("room_words") - F.coalesce("certain", F.lit(0))).alias("left"), start)
+        stretches = fill(dealt, materialize(left, "mix-left"))
+        self.taken = materialize(stretches.groupBy("skey").agg(F.collect_list(F.struct("start", "stop", "fits")).alias("stretches")), "mix-taken")
+
+    def ranked(self, rows: DataFrame) -> DataFrame:
+        """``rows`` with what is known of their sources, p and rank; the rank is the same whenever it is computed."""
+        p = F.when(F.col("size") > 0, F.coalesce(F.try_element_at("ps", size_class()), F.lit(0.0))).otherwise(0.0)
+        joined = rows.join(F.broadcast(self.known), "skey").withColumn("p", p).drop("ps")
+        return joined.withColumn("rank", F.when((F.col("p") > 0) & (F.col("p") < 1), pareto_rank()))
+
+    def copies(self, rows: DataFrame) -> DataFrame:
+        """``rows`` with source_size, target, p and copies: the sources' rows are joined, the rows themselves stay where they are."""
+
+        def inside(x: Column) -> Column:
+            first = x["start"].isNull()
+            return (F.col("size") <= x["fits"]) & (first | (place() > x["start"])) & (x["stop"].isNull() | (place() < x["stop"]))
+
+        more = (F.col("p") >= 1) | (F.col("rank").isNotNull() & F.coalesce(F.exists("stretches", inside), F.lit(False)))
+        joined = self.ranked(rows).join(F.broadcast(self.taken), "skey", "left").withColumn("copies", F.col("whole") + more.cast("long"))
+        return joined.select(*rows.columns, "source_size", "target", "p", "copies")
+
+
 def mix(rows: DataFrame) -> DataFrame:
     """``rows`` (of ``sized_rows``) with source_size, target, p and copies."""
-    # the tables of sources and of their classes are written: a few rows that all rounds share
-    targets = materialize(source_targets(rows), "mix-targets")
-    odds = materialize(class_odds(rows, targets), "mix-odds")
-    known = F.broadcast(targets.join(odds.groupBy("skey").agg(F.map_from_entries(F.collect_list(F.struct("k", "p"))).alias("ps")), "skey", "left"))
-    p = F.when(F.col("size") > 0, F.coalesce(F.try_element_at("ps", size_class()), F.lit(0.0))).otherwise(0.0)
-    # r / (1 + r) of the rank r, in whole buckets
-    within = F.col("rank") / (1 + F.col("rank"))
-    bucket = F.least(F.floor(within * F.col("buckets")), F.col("buckets") - 1)
-    dealt = materialize(
-        rows.join(known, "skey").withColumn("p", p)
-        .withColumns({"rank": F.when((F.col("p") > 0) & (F.col("p") < 1), pareto_rank()), "nth": F.monotonically_increasing_id()})
-        .withColumn("bucket", bucket).drop("ps"),
-        "mix-dealt",
-    )
-    drawn = odds.where("p < 1").select("skey").distinct()
-    certain = odds.where("p >= 1").groupBy("skey").agg(F.sum("words").alias("certain"))
-    start = F.lit(None).cast(dealt.select(place().alias("x")).schema["x"].dataType).alias("start")
-    left = targets.join(drawn, "skey").join(certain, "skey", "left").select("skey", (F.col("room_words") - F.coalesce("certain", F.lit(0))).alias("left"), start)
-    stretches = fill(dealt.where("rank IS NOT NULL").select("skey", "bucket", "rank", "doc_id", "size", "nth"), materialize(left, "mix-left"))
-    taken = stretches.groupBy("skey").agg(F.collect_list(F.struct("start", "stop", "fits")).alias("stretches"))
-
-    def inside(x: Column) -> Column:
-        first = x["start"].isNull()
-        return (F.col("size") <= x["fits"]) & (first | (place() > x["start"])) & (x["stop"].isNull() | (place() < x["stop"]))
-
-    more = (F.col("p") >= 1) | (F.col("rank").isNotNull() & F.coalesce(F.exists("stretches", inside), F.lit(False)))
-    return (
-        dealt.join(materialize(taken, "mix-taken"), "skey", "left")
-        .withColumn("copies", F.col("whole") + more.cast("long"))
-        .select(*rows.columns, "source_size", "target", "p", "copies")
-    )
+    numbered = materialize(rows.withColumn("nth", F.monotonically_increasing_id()), "mix-rows")
+    return Rule(numbered).copies(numbered).select(*rows.columns, "source_size", "target", "p", "copies")
 
 
 def mixed_sizes(docs: DataFrame) -> DataFrame:
     """doc_id, size, source_size, target, taken per document."""
-    rows = materialize(sized_rows(docs), "mix-rows")
-    return mix(rows).select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"))
+    return mix(sized_rows(docs)).select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"))
 
 
 def mixed_documents(docs: DataFrame) -> DataFrame:
-    """The mix itself: each document as often as it is taken, with the columns of ``docs``."""
-    tagged, tag = with_row_tags(docs)
-    rows = materialize(sized_rows(tagged, F.col(tag).alias("tag")), "mix-rows")
-    times = free_name(tagged, "times")
-    taken = mix(rows).where("copies > 0").select(F.col("tag").alias(tag), F.array_repeat(F.lit(0), F.col("copies").cast("int")).alias(times))
-    return tagged.join(taken, tag).select(*docs.columns, F.explode(times).alias(times)).drop(times)
+    """The mix itself: each document as often as it is taken, with the columns of ``docs``.
+
+    Sizes and numbers are written beside the documents, so that no text is shuffled.
+    """
+    document = F.struct(*(F.col(c) for c in docs.columns)).alias("document")
+    rows = materialize(sized_rows(docs, document).withColumn("nth", F.monotonically_increasing_id()), "mix-rows")
+    rule = Rule(rows.drop("document"))
+    times = F.array_repeat(F.lit(0), F.col("copies").cast("int"))
+    taken = rule.copies(rows).where("copies > 0").select("document", F.explode(times))
+    return taken.select("document.*")
 
 
 #: The definition: the order is gone through one document at a time.

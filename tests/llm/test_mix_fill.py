@@ -21,3 +21,10 @@ def test_long_document_at_the_edge(spark):
     left = got[0].target - sum(r.taken for r in got)
     assert 0 <= left < 10
     assert next(r.taken for r in got if r.doc_id == long) == 6_000
+
+
+def test_texts_are_not_shuffled(spark, odd):
+    mixed = mixing.mixed_documents(odd)
+    plan = mixed._jdf.queryExecution().executedPlan().toString()
+    assert "hashpartitioning" not in plan and "SortMergeJoin" not in plan
+    assert mixed.columns == odd.columns

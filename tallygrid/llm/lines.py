@@ -41,9 +41,9 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tallygrid.llm.chunks import Chunked, slices
+from tallygrid.llm.chunks import slices
 from tallygrid.llm.components import components
-from tallygrid.llm.shared import free_name, materialize, only_maybe, with_row_tags
+from tallygrid.llm.shared import free_name, marked, materialize, only_maybe, with_row_tags
 
 RADIUS, BLOCKS = 14, 8
 #: Words a key has at least, words up to which single ones are left out, and the share of a line such a word may have.
@@ -53,6 +53,8 @@ LONG, FEW = 4, 3
 TILE, TEXT_TILE = 2_048, 256
 #: Kinds that pairs of neighbouring bytes are counted by.
 BAG = 128
+#: Text bytes whose words are looked up together: the more, the fewer are new.
+SLICE = 8 << 20
 #: One line in so many tells which keys are shared by more than a tile.
 SAMPLED = 64
 
@@ -100,15 +102,18 @@ def simhashes(norms: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(fingerprint of each non-empty normalised line, line of each key, key): all unsigned 64-bit numbers but the lines."""
     import xxhash
 
-    words = Chunked(pc.split_pattern(pa.array(norms, pa.string()), " "))
-    digests = np.frombuffer(b"".join(xxhash.xxh3_128_digest(x) for x in words.distinct), np.uint8).reshape(-1, 16)
+    words = pc.split_pattern(pa.array(norms, pa.string()), " ")
+    encoded = words.values.dictionary_encode()
+    codes = encoded.indices.to_numpy()
+    distinct = encoded.dictionary.cast(pa.binary()).to_numpy(zero_copy_only=False)
+    digests = np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, distinct)), np.uint8).reshape(-1, 16)
     votes, block = np.unpackbits(digests[:, :8], axis=1), (digests[:, 8] % BLOCKS).astype(np.int64)
-    letters = np.fromiter(map(len, words.distinct), np.int64, len(words.distinct))
-    long = (letters >= LONG)[words.codes]
-    of_line = np.repeat(np.arange(len(norms)), np.diff(words.offsets))
-    few = np.bincount(of_line, weights=long, minlength=len(norms)) < FEW
-    kept = long | few[of_line]
-    codes, of_line = words.codes[kept], of_line[kept]
+    letters = pc.utf8_length(encoded.dictionary).to_numpy().astype(np.int64)
+    long = (letters >= LONG)[codes]
+    of_line = np.repeat(np.arange(len(norms)), np.diff(words.offsets.to_numpy()))
+    few = np.bincount(of_line[long], minlength=len(norms)) < FEW
+    kept = np.flatnonzero(long | few[of_line])
+    codes, of_line = codes[kept].astype(np.int64), of_line[kept]
     counts = np.bincount(of_line, minlength=len(norms))
     most = LEFT_OUT * np.fromiter(map(len, norms), np.int64, len(norms))
     starts = np.concatenate([[0], np.cumsum(counts)])
@@ -170,7 +175,7 @@ def line_rows(docs: DataFrame, tag: str | None = None) -> DataFrame:
         import xxhash
 
         for whole in batches:
-            for batch in slices(whole, 2):
+            for batch in slices(whole, 2, SLICE):
                 lines = [normal_lines(x.as_py() or "") for x in batch.column(2)]
                 sizes = np.fromiter(map(len, lines), np.int64, len(lines))
                 norms = [x for part in lines for x in part]
@@ -473,7 +478,8 @@ def repeated_lines(rows: DataFrame, tile: int = TILE, text_tile: int = TEXT_TILE
     label = materialize(labelled(links, "id", "label"), "line-labels")
     heads = materialize(only_maybe(distinct, label, "id").join(label, "id").groupBy("label").agg(F.min("first").alias("head")), "line-heads")
     headed = materialize(label.join(heads, "label").select("id", "head"), "line-heads")
-    joined = distinct.join(headed, "id", "left").where("n > 1 OR head IS NOT NULL")
+    some = marked(distinct, headed, "id").where("n > 1 OR _maybe").drop("_maybe")  # most lines are neither, and are not shuffled
+    joined = some.join(headed, "id", "left").where("n > 1 OR head IS NOT NULL")
     return materialize(joined.select("key", F.coalesce("head", "first").alias("first")), "lines-repeated")
 
 

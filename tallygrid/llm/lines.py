@@ -55,6 +55,8 @@ TILE, TEXT_TILE = 2_048, 256
 BAG = 128
 #: Text bytes whose words are looked up together: the more, the fewer are new.
 SLICE = 8 << 20
+#: Keys of lines that a task gets on average when they are dealt out.
+DEALT = 1 << 18
 #: One line in so many tells which keys are shared by more than a tile.
 SAMPLED = 64
 
@@ -301,25 +303,33 @@ def clusters(lines: DataFrame, tile: int = TILE) -> DataFrame:
     dealt = tiled.select("block", pair.alias("tiles"), (F.col("id") * 2 + (F.col("side") == F.col("hi")).cast("long")).alias("id2"), "f")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in _runs(batches, 2):
-            block, pair, ids, f = (x.to_numpy() for x in part.columns)
-            group = np.cumsum(np.concatenate([[0], (block[1:] != block[:-1]) | (pair[1:] != pair[:-1])]))
-            side, ids = np.where(pair >> 20 == pair & 0xFFFFF, -1, ids & 1), ids >> 1
-            i, j, _ = near_in_groups(group, f.view(np.uint64), side, RADIUS)
-            groups = Groups(len(ids))
-            for a, b in zip(i.tolist(), j.tolist()):
-                groups.join(a, b)
-            touched = np.unique(np.concatenate([i, j]))
-            roots = np.array([groups.root(k) for k in touched.tolist()], np.int64)
-            moved = touched != roots
-            yield pa.RecordBatch.from_arrays([pa.array(ids[touched[moved]]), pa.array(ids[roots[moved]])], names=["u", "v"])
-
-    edges = dealt.repartition("block", "tiles").sortWithinPartitions("block", "tiles").mapInArrow(run, "u long, v long")
-    return components(edges)
-
-
-def edit_distance(a: str, b: str) -> int:
-    """Levenshtein distance, a column of the table as the bits of one number."""
+        held = [x for x in batches if x.num_rows]
+        if not held:
+            return
+        block, pair, ids, f = (x.to_numpy() for x in pa.Table.from_batches(held).columns)
+        del held
+        order = np.lexsort((pair, block)) if pair.any() else np.argsort(block)
+        block, pair = block[order], pair[order]
+        first = np.concatenate([[True], (block[1:] != block[:-1]) | (pair[1:] != pair[:-1])])
+        some = np.flatnonzero(~(first & np.append(first[1:], True)))  # most keys have one row
+        group, pair, ids, f = np.cumsum(first)[some], pair[some], ids[order[some]], f[order[some]]
+        side, ids = np.where(pair >> 20 == pair & 0xFFFFF, -1, ids & 1), ids >> 1
+        i, j, _ = near_in_groups(group, f.view(np.uint64), side, RADIUS)
+        groups = Groups(len(ids))
+        for a, b in zip(i.tolist(), j.tolist()):
+            groups.join(a, b)
+        touched = np.unique(np.concatenate([i, j]))
+        roots = np.array([groups.root(k) for k in touched.tolist()], np.int64)
+        moved = touched != roots
+        yield pa.RecordBatch.from_arrays([pa.array(ids[touched[moved]]), pa.array(ids[roots[moved]])], names=["u", "v"])
+
+    # so many tasks that each holds its rows at once, as four numbers, and sorts them there
+    tasks = lines.count() * BLOCKS // DEALT + 1
+    return components(dealt.repartition(tasks, "block", "tiles").mapInArrow(run, "u long, v long"))
+
+
+def edit_distance(a: str, b: str, most: int = 1 << 62) -> int:
+    """Levenshtein distance, a column of the table as the bits of one number; above ``most``, some number between the two."""
     lead = 0
     for x, y in zip(a, b):
         if x != y:
@@ -338,13 +348,17 @@ def edit_distance(a: str, b: str) -> int:
     for k, x in enumerate(a):
         places[x] = places.get(x, 0) | 1 << k
     full, top = (1 << len(a)) - 1, 1 << (len(a) - 1)
-    up, down, score = full, 0, len(a)
+    # the last row's value less the letters of b to come: it only grows
+    up, down, score = full, 0, len(a) - len(b)
     for y in b:
         same = places.get(y, 0)
         flat = same | down
         across = (((same & up) + up) ^ up) | same
         rise, fall = down | (full & ~(across | up)), up & across
-        score += bool(rise & top) - bool(fall & top)
+        if not fall & top:
+            score += 2 if rise & top else 1
+            if score > most:
+                break
         rise, fall = (rise << 1 | 1) & full, fall << 1 & full
         up, down = fall | (full & ~(flat | rise)), rise & flat
     return score
@@ -383,7 +397,7 @@ def similar(a: str, b: str, least: float = SIMILAR) -> bool:
     allowed = int(longest * (1 - least) + 1e-9)
     if abs(len(a) - len(b)) > allowed:
         return False
-    return within_by_words(a.split(" "), b.split(" "), allowed) or edit_distance(a, b) <= allowed
+    return within_by_words(a.split(" "), b.split(" "), allowed) or edit_distance(a, b, allowed) <= allowed
 
 
 def maybe_similar(norms: list[str], i: np.ndarray, j: np.ndarray) -> np.ndarray:

@@ -22,6 +22,7 @@ looked at; an empty table gives an empty result.
 
 from __future__ import annotations
 
+from bisect import bisect_right
 from collections.abc import Iterator
 from itertools import repeat
 
@@ -30,6 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tallygrid.llm.chunks import give_back
 from tallygrid.llm.components import components
 from tallygrid.llm.shared import materialize, with_row_tags, without_keys
 
@@ -91,8 +93,8 @@ def _counts(fps: np.ndarray) -> np.ndarray:
     return np.stack([np.bitwise_count((fps >> np.uint64(16 * k)) & np.uint64(0xFFFF)) for k in range(4)], axis=1).astype(np.int16)
 
 
-def tile_size(count: int, most: int = TILE) -> int:
-    return min(most, max(LEAST_TILE, -(-count // 32)))
+def tile_size(count: int, most: int = TILE, parts: int = 32) -> int:
+    return min(most, max(LEAST_TILE, -(-count // parts)))
 
 
 def cut_tiles(fps: DataFrame, most: int = TILE) -> DataFrame:
@@ -257,8 +259,8 @@ def drop_near_duplicates(docs: DataFrame) -> DataFrame:
 
 #: Wide fingerprints: 64-bit words, and how many bits of the first and of all may differ.
 WORDS, FIRST_RADIUS, WIDE_RADIUS = 4, 22, 72
-#: Wide fingerprints of a tile at most, and comparisons held in memory at once.
-WIDE_TILE, WIDE_BLOCK = 1 << 17, 1 << 17
+#: Wide fingerprints of a tile: a sixteenth part of all, and so many (2.9 MB) at most; comparisons held in memory at once.
+WIDE_PARTS, WIDE_TILE, WIDE_BLOCK = 16, 1 << 16, 1 << 17
 
 
 def wide_fingerprint(hashes: np.ndarray) -> np.ndarray:
@@ -283,7 +285,9 @@ def wide_links(a: np.ndarray, a_sizes: np.ndarray, b: np.ndarray | None, b_sizes
     k = 0
     while k < len(a):
         begin = max(from_first[k], k) if b is None else from_first[k]
-        upto = min(len(a), k + max(1, int(WIDE_BLOCK // max(1, to_last[k] - begin))))
+        # rows as many as fit with the reach of the last one: the first may reach next to none of those that it reaches
+        most = min(len(a) - k, max(1, int(WIDE_BLOCK // max(1, to_last[k] - begin))))
+        upto = k + max(1, bisect_right(range(1, most + 1), WIDE_BLOCK, key=lambda m: m * (to_last[k + m - 1] - begin)))  # noqa: B023
         end = to_last[upto - 1]
         if end > begin:
             near = np.flatnonzero(np.bitwise_count(first[k:upto, None] ^ others[None, begin:end]) <= FIRST_RADIUS)
@@ -303,7 +307,7 @@ def wide_links(a: np.ndarray, a_sizes: np.ndarray, b: np.ndarray | None, b_sizes
 def size_tiles(prints: DataFrame, most: int = WIDE_TILE) -> DataFrame:
     """(tile, lo, hi, ids, sizes, prints): tiles of a written table id, size, print, in order of size."""
     count = prints.count()
-    tile = tile_size(count, most)
+    tile = tile_size(count, most, WIDE_PARTS)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -336,30 +340,36 @@ def wide_edges(prints: DataFrame, least: float, tile: int = WIDE_TILE) -> DataFr
     """Edges (u, v) of ids whose components are those of all links of wide fingerprints; ``prints``: a written table id, size, print.
 
     Exact as ``near_edges`` is: every pair of tiles whose sizes come within the ratio is compared.
+    A pair of tiles is a partition of its own, so a task holds two tiles at a time, on either side of the pipe.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        waiting: dict[int, tuple[np.ndarray, ...]] = {}
         for batch in batches:
             for row in range(batch.num_rows):
-                ids, sizes, words = [], [], []
-                for side in (0, 3):
-                    if batch.column(side)[row].is_valid:
-                        ids.append(np.frombuffer(batch.column(side)[row].as_py(), np.int64))
-                        sizes.append(np.frombuffer(batch.column(side + 1)[row].as_py(), np.int32).astype(np.int64))
-                        words.append(np.frombuffer(batch.column(side + 2)[row].as_py(), np.uint64).reshape(-1, WORDS))
-                both = len(ids) > 1
-                u, v = wide_links(words[0], sizes[0], words[1] if both else None, sizes[1] if both else None, least)
-                nodes = np.concatenate(ids)
-                yield pa.RecordBatch.from_arrays([pa.array(nodes[u]), pa.array(nodes[v])], names=["u", "v"])
+                pair, alone = batch.column(0)[row].as_py(), batch.column(1)[row].as_py()
+                raw = [batch.column(k)[row].as_buffer() for k in (2, 3, 4)]
+                ids, sizes, words = np.frombuffer(raw[0], np.int64), np.frombuffer(raw[1], np.int32).astype(np.int64), np.frombuffer(raw[2], np.uint64).reshape(-1, WORDS)
+                if alone:
+                    u, v = wide_links(words, sizes, None, None, least)
+                elif pair in waiting:
+                    first, first_sizes, first_words = waiting.pop(pair)
+                    u, v = wide_links(first_words, first_sizes, words, sizes, least)
+                    ids = np.concatenate([first, ids])
+                else:
+                    waiting[pair] = ids, sizes, words
+                    continue
+                yield pa.RecordBatch.from_arrays([pa.array(ids[u]), pa.array(ids[v])], names=["u", "v"])
+        del waiting
+        give_back()
 
     tiles = materialize(size_tiles(prints, tile), "size-tiles")
-    held = ("ids", "sizes", "prints")
     one = tiles.select(F.col("tile").alias("a"), F.col("lo").alias("a_lo"), F.col("hi").alias("a_hi"))
     two = tiles.select(F.col("tile").alias("b"), F.col("lo").alias("b_lo"), F.col("hi").alias("b_hi"))
     reach = (F.col("a_hi") >= F.col("b_lo") * least - 1e-9) & (F.col("b_hi") >= F.col("a_lo") * least - 1e-9)
-    pairs = materialize(one.join(two, (F.col("a") <= F.col("b")) & reach).select("a", "b"), "size-tile-pairs")
-    left = tiles.select(F.col("tile").alias("a"), *(F.col(c).alias(f"l_{c}") for c in held))
-    right = tiles.select(F.col("tile").alias("b"), *(F.col(c).alias(f"r_{c}") for c in held))
-    work = pairs.join(left, "a").join(right, "b")
-    work = work.select(*(f"l_{c}" for c in held), *(F.when(F.col("a") != F.col("b"), F.col(f"r_{c}")).alias(f"r_{c}") for c in held))
-    return work.repartition(max(1, pairs.count())).mapInArrow(run, "u long, v long")
+    # a few rows for each tile; in one partition the numbers have no gaps
+    pairs = one.join(two, (F.col("a") <= F.col("b")) & reach).select("a", "b").coalesce(1)
+    pairs = materialize(pairs.withColumn("pair", F.monotonically_increasing_id().cast("int")), "size-tile-pairs")
+    sides = pairs.select("pair", (F.col("a") == F.col("b")).alias("alone"), F.explode(F.array_distinct(F.array("a", "b"))).alias("tile"))
+    work = tiles.join(F.broadcast(sides), "tile").select("pair", "alone", "ids", "sizes", "prints")
+    return work.repartitionById(max(1, pairs.count()), "pair").mapInArrow(run, "u long, v long")

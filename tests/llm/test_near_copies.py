@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import random
+import tracemalloc
 
 import numpy as np
 import xxhash
@@ -113,3 +114,17 @@ def test_smaller_parts_encode_the_same(odd):
     path = queries.vocabulary(queries.WORD_VOCABULARY)
     few, all_at_once = (sorted(map(str, df.collect())) for df in (bpe.encode_decode(odd, path, 100), bpe.encode_decode(odd, path)))
     assert few == all_at_once
+
+
+def test_comparisons_held_at_once_are_bounded():
+    """A row that reaches one other one must not let all the next ones, which reach all, into its block."""
+    n = 4_000
+    prints = np.random.default_rng(2).integers(0, 1 << 64, (2 * n + 2, simhash.WORDS), np.uint64)
+    prints[n] = prints[2 * n + 1]
+    a, b = prints[: n + 1], prints[n + 1 :]
+    tracemalloc.start()
+    u, v = simhash.wide_links(a, np.array([80, *[100] * n]), b, np.array([100, *[125] * n]), 0.8)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert (u.tolist(), v.tolist()) == ([2 * n + 1], [n])
+    assert peak < 20e6
